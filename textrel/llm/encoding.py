@@ -14,10 +14,10 @@ from itertools import chain
 
 import numpy as np
 
-#: Distinct pieces a worker remembers before it starts afresh.
-CACHE_PIECES = 300_000
+#: Distinct pieces a worker keeps for good, and those it keeps until as many newer ones came.
+CACHE_PIECES, RECENT_PIECES = 300_000, 100_000
 #: Missing pieces encoded by one call of the library.
-CALL_PIECES = 4_000
+CALL_PIECES = 1_000
 
 
 def _kind(path: str) -> str:
@@ -34,6 +34,20 @@ def _kind(path: str) -> str:
     return "whole"
 
 
+class Seen(dict):
+    """Ids by piece: the first pieces met stay, later ones live in ``recent`` for a while."""
+
+    def __init__(self, most: int):
+        super().__init__()
+        self.most, self.recent = most, {}
+
+    def __missing__(self, piece):
+        return self.recent[piece]
+
+    def learn(self, ids) -> None:
+        (self if len(self) < self.most else self.recent).update(ids)
+
+
 class Encoder:
     """Encodes texts to packed little-endian ids of ``width`` bytes each."""
 
@@ -45,7 +59,7 @@ class Encoder:
         self.library.encode_special_tokens = True  # their strings in a text are ordinary text
         self.width = 2 if self.library.get_vocab_size() <= 1 << 16 else 4
         self.dtype = np.dtype(f"<u{self.width}")
-        self.kind, self.limit, self.seen = _kind(path), cache, {}
+        self.kind, self.seen = _kind(path), Seen(cache)
         self.newline, self.bar = self._plain("\n"), self._plain("|")
         if self.kind == "byte" and len(self.newline) != 1 or self.kind == "word" and len(self.bar) != 1:
             self.kind = "whole"
@@ -59,10 +73,9 @@ class Encoder:
             return [self._plain(t).tobytes() for t in texts]
         # a line's first piece keeps its line end; any other stands for blank + piece
         split = [("\n" + t).replace("\n", " \n").split(" ")[1:] for t in texts] if self.kind == "byte" else [t.replace("\n", " ").split(" ") for t in texts]
-        missing = set(chain.from_iterable(split)).difference(self.seen)
-        if len(self.seen) + len(missing) > self.limit:
-            self.seen = {}
-            missing = set(chain.from_iterable(split))
+        if len(self.seen.recent) > RECENT_PIECES:
+            self.seen.recent = {}
+        missing = set(chain.from_iterable(split)).difference(self.seen).difference(self.seen.recent)
         (self._learn_byte if self.kind == "byte" else self._learn_word)(missing)
         seen, out = self.seen, []
         for text, pieces in zip(texts, split):
@@ -80,16 +93,16 @@ class Encoder:
             cuts = np.flatnonzero(ids == mark)
             if len(cuts) == len(some) - 1:
                 lo, hi, flat, w = [0, *(cuts + 1).tolist()], [*cuts.tolist(), len(ids)], ids.tobytes(), self.width
-                self.seen.update((k, before + flat[a * w : b * w]) for k, a, b in zip(some, lo, hi))
+                self.seen.learn((k, before + flat[a * w : b * w]) for k, a, b in zip(some, lo, hi))
             else:
-                self.seen.update((k, before + self._plain(t).tobytes()) for k, t in zip(some, texts))
+                self.seen.learn((k, before + self._plain(t).tobytes()) for k, t in zip(some, texts))
 
     def _learn_byte(self, missing: set[str]) -> None:
         inner, first = [], []
         for p in missing:
             body = p[1:] if p[:1] == "\n" else p
             if not body or body.split() != [body]:
-                self.seen[p] = None
+                self.seen.learn({p: None})
             else:
                 (inner if body is p else first).append(p)
         self._learn(inner, [" " + p for p in inner], "\n", int(self.newline[0]), b"")
@@ -98,7 +111,7 @@ class Encoder:
     def _learn_word(self, missing: set[str]) -> None:
         joined = [p for p in missing if p and "|" not in p]
         self._learn(joined, joined, " | ", int(self.bar[0]), b"")
-        self.seen.update((p, self._plain(p).tobytes()) for p in missing if not p or "|" in p)
+        self.seen.learn((p, self._plain(p).tobytes()) for p in missing if not p or "|" in p)
 
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -111,7 +124,7 @@ def encoder(path: str) -> Encoder:
     return _ENCODERS[path]
 
 
-def in_batches(texts: list[str], size: int = 4 << 20):
+def in_batches(texts: list[str], size: int = 2 << 20):
     """Yield ``(first, texts)`` runs of about ``size`` characters."""
     first, chars = 0, 0
     for i, t in enumerate(texts):

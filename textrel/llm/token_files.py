@@ -31,7 +31,7 @@ MARK = b"TRELEF01"
 HEADER = struct.Struct("<8sBxxxxxxxQQQqQQ")  # mark, id width, documents, null keys, ids, least key, bytes of both sequences
 SAMPLE = 128
 #: Ids in a block at most, unless one document is longer.
-BLOCK_IDS = 8 << 20
+BLOCK_IDS = 4 << 20
 
 
 class EliasFano:
