@@ -14,10 +14,22 @@ from itertools import chain
 
 import numpy as np
 
-#: Distinct pieces a worker keeps for good, and those it keeps until as many newer ones came.
-CACHE_PIECES, RECENT_PIECES = 300_000, 100_000
+#: Distinct pieces a worker keeps for good, and newer ones it keeps until it has so many.
+CACHE_PIECES, RECENT_PIECES = 400_000, 150_000
 #: Missing pieces encoded by one call of the library.
 CALL_PIECES = 1_000
+#: Marks that may follow a word; they are a token group of their own in both kinds.
+MARKS = ".,;:!?"
+
+
+def _byte_letters() -> dict[int, str]:
+    """Return the byte-level alphabet: printable bytes stand for themselves, the rest for letters from 256 on."""
+    printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in printable]
+    return {b: chr(b) for b in printable} | {b: chr(256 + k) for k, b in enumerate(rest)}
+
+
+_LETTERS = _byte_letters()
 
 
 def _kind(path: str) -> str:
@@ -35,7 +47,7 @@ def _kind(path: str) -> str:
 
 
 class Seen(dict):
-    """Ids by piece: the first pieces met stay, later ones live in ``recent`` for a while."""
+    """Ids by piece: what two runs of texts had stays, what one had lives in ``recent`` for a while."""
 
     def __init__(self, most: int):
         super().__init__()
@@ -44,8 +56,15 @@ class Seen(dict):
     def __missing__(self, piece):
         return self.recent[piece]
 
-    def learn(self, ids) -> None:
-        (self if len(self) < self.most else self.recent).update(ids)
+    def unknown(self, pieces: set[str]) -> set[str]:
+        """Return the pieces without ids; keep those met before."""
+        if len(self.recent) > RECENT_PIECES:
+            self.recent = {}
+        fresh = pieces.difference(self)
+        again = fresh.intersection(self.recent)
+        if len(self) < self.most:
+            self.update((p, self.recent.pop(p)) for p in again)
+        return fresh.difference(again)
 
 
 class Encoder:
@@ -59,6 +78,7 @@ class Encoder:
         self.library.encode_special_tokens = True  # their strings in a text are ordinary text
         self.width = 2 if self.library.get_vocab_size() <= 1 << 16 else 4
         self.dtype = np.dtype(f"<u{self.width}")
+        self.model, self.marks = self.library.model, {"": b""}
         self.kind, self.seen = _kind(path), Seen(cache)
         self.newline, self.bar = self._plain("\n"), self._plain("|")
         if self.kind == "byte" and len(self.newline) != 1 or self.kind == "word" and len(self.bar) != 1:
@@ -73,19 +93,46 @@ class Encoder:
             return [self._plain(t).tobytes() for t in texts]
         # a line's first piece keeps its line end; any other stands for blank + piece
         split = [("\n" + t).replace("\n", " \n").split(" ")[1:] for t in texts] if self.kind == "byte" else [t.replace("\n", " ").split(" ") for t in texts]
-        if len(self.seen.recent) > RECENT_PIECES:
-            self.seen.recent = {}
-        missing = set(chain.from_iterable(split)).difference(self.seen).difference(self.seen.recent)
+        missing = self.seen.unknown(set(chain.from_iterable(split)))
         (self._learn_byte if self.kind == "byte" else self._learn_word)(missing)
-        seen, out = self.seen, []
+        look, out = self.seen.__getitem__, []
         for text, pieces in zip(texts, split):
             try:
-                ids = b"".join([seen[p] for p in pieces])
+                ids = b"".join(map(look, pieces))
                 out.append(ids[self.width :] if self.kind == "byte" else ids)
             except TypeError:  # a piece of doubtful edges
                 out.append(self._plain(text).tobytes())
         return out
 
+    def _word(self, piece: str) -> bytes | None:
+        """Encode a word of Latin letters and marks after it by the library's model alone, else return None."""
+        first = piece[:1] == "\n"
+        core = piece.rstrip(MARKS)
+        body = core[1:] if first else core
+        if not body.isalpha() or not body.isascii() and max(body) > "\xff":
+            return None
+        ids = self.seen.get(core) or self.seen.recent.get(core)
+        if ids is None:
+            word = body.lower() if self.kind == "word" else body if first else " " + body
+            word = word.replace(" ", _LETTERS[32]) if word.isascii() else "".join(map(_LETTERS.__getitem__, word.encode()))
+            ids = np.array([t.id for t in self.model.tokenize(word)], self.dtype).tobytes()
+            self.seen.recent[core] = ids = self.newline.tobytes() + ids if first else ids
+        tail = piece[len(core) :]
+        if tail not in self.marks:
+            self.marks[tail] = self._plain(tail).tobytes()
+        return ids + self.marks[tail]
+
+    def _words(self, missing: set[str]) -> list[str]:
+        """Learn the plain words among pieces and return the others."""
+        rest, recent = [], self.seen.recent
+        for p in missing:
+            ids = self._word(p)
+            if ids is None:
+                rest.append(p)
+            else:
+                recent[p] = ids
+        return rest
+
     def _learn(self, keys: list[str], pieces: list[str], joint: str, mark: int, before: bytes) -> None:
         for at in range(0, len(keys), CALL_PIECES):
             some, texts = keys[at : at + CALL_PIECES], pieces[at : at + CALL_PIECES]
@@ -93,25 +140,26 @@ class Encoder:
             cuts = np.flatnonzero(ids == mark)
             if len(cuts) == len(some) - 1:
                 lo, hi, flat, w = [0, *(cuts + 1).tolist()], [*cuts.tolist(), len(ids)], ids.tobytes(), self.width
-                self.seen.learn((k, before + flat[a * w : b * w]) for k, a, b in zip(some, lo, hi))
+                self.seen.recent.update((k, before + flat[a * w : b * w]) for k, a, b in zip(some, lo, hi))
             else:
-                self.seen.learn((k, before + self._plain(t).tobytes()) for k, t in zip(some, texts))
+                self.seen.recent.update((k, before + self._plain(t).tobytes()) for k, t in zip(some, texts))
 
     def _learn_byte(self, missing: set[str]) -> None:
         inner, first = [], []
-        for p in missing:
+        for p in self._words(missing):
             body = p[1:] if p[:1] == "\n" else p
             if not body or body.split() != [body]:
-                self.seen.learn({p: None})
+                self.seen.recent.update({p: None})
             else:
                 (inner if body is p else first).append(p)
         self._learn(inner, [" " + p for p in inner], "\n", int(self.newline[0]), b"")
         self._learn(first, [p[1:] for p in first], "\n", int(self.newline[0]), self.newline.tobytes())
 
     def _learn_word(self, missing: set[str]) -> None:
+        missing = self._words(missing)
         joined = [p for p in missing if p and "|" not in p]
         self._learn(joined, joined, " | ", int(self.bar[0]), b"")
-        self.seen.learn((p, self._plain(p).tobytes()) for p in missing if not p or "|" in p)
+        self.seen.recent.update((p, self._plain(p).tobytes()) for p in missing if not p or "|" in p)
 
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -124,7 +172,7 @@ def encoder(path: str) -> Encoder:
     return _ENCODERS[path]
 
 
-def in_batches(texts: list[str], size: int = 2 << 20):
+def in_batches(texts: list[str], size: int = 3 << 20):
     """Yield ``(first, texts)`` runs of about ``size`` characters."""
     first, chars = 0, 0
     for i, t in enumerate(texts):

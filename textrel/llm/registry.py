@@ -5,7 +5,7 @@ from __future__ import annotations
 from textrel import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from textrel.llm import decontaminate, packing, simhash, token_files
+from textrel.llm import decontaminate, packing, repeats, simhash, token_files, toxicity
 from textrel.session import ship
 
 #: Vocabulary files; any file that ``tokenizers`` reads will do.
@@ -25,6 +25,10 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(_read(spark, sf_dir, "documents"), WORD_BPE, end_id=1, window=2048)
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.repeated_windows(_read(spark, sf_dir, "documents"), size=13)
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.components_report(_read(spark, sf_dir, "documents"), size=4, budget=4)
 
@@ -33,11 +37,17 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"), size=10)
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
+
+
 QUERIES = {
     "op1_token_files": op1_token_files,
+    "op5_substring_dedup": op5_substring_dedup,
     "op6_simhash": op6_simhash,
     "op8_packing": op8_packing,
     "op9_decontamination": op9_decontamination,
+    "op10_toxicity": op10_toxicity,
 }
 
 ORACLES: dict[str, str] = {}
