@@ -5,7 +5,7 @@ from __future__ import annotations
 from textrel import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from textrel.llm import decontaminate, packing, repeats, simhash, token_files, toxicity
+from textrel.llm import decontaminate, packing, repeats, simhash, sql, token_files, toxicity, vectors
 from textrel.session import ship
 
 #: Vocabulary files; any file that ``tokenizers`` reads will do.
@@ -25,6 +25,10 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(_read(spark, sf_dir, "documents"), WORD_BPE, end_id=1, window=2048)
 
 
+def op2_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.near_vectors(_read(spark, sf_dir, "embeddings"), threshold=0.95)
+
+
 def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeats.repeated_windows(_read(spark, sf_dir, "documents"), size=13)
 
@@ -43,6 +47,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_token_files": op1_token_files,
+    "op2_embedding_dedup": op2_embedding_dedup,
     "op5_substring_dedup": op5_substring_dedup,
     "op6_simhash": op6_simhash,
     "op8_packing": op8_packing,
@@ -50,4 +55,4 @@ QUERIES = {
     "op10_toxicity": op10_toxicity,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op2_embedding_dedup": sql.NEAR_VECTORS}
