@@ -5,7 +5,7 @@ from __future__ import annotations
 from textrel import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from textrel.llm import decontaminate, packing, repeats, simhash, sql, token_files, toxicity, vectors
+from textrel.llm import decontaminate, packing, repeats, secret_scan, simhash, sql, token_files, toxicity, vectors
 from textrel.session import ship
 
 #: Vocabulary files; any file that ``tokenizers`` reads will do.
@@ -29,6 +29,10 @@ def op2_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vectors.near_vectors(_read(spark, sf_dir, "embeddings"), threshold=0.95)
 
 
+def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.report(_read(spark, sf_dir, "documents"))
+
+
 def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeats.repeated_windows(_read(spark, sf_dir, "documents"), size=13)
 
@@ -48,6 +52,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_token_files": op1_token_files,
     "op2_embedding_dedup": op2_embedding_dedup,
+    "op4_secret_scan": op4_secret_scan,
     "op5_substring_dedup": op5_substring_dedup,
     "op6_simhash": op6_simhash,
     "op8_packing": op8_packing,
@@ -55,4 +60,7 @@ QUERIES = {
     "op10_toxicity": op10_toxicity,
 }
 
-ORACLES: dict[str, str] = {"op2_embedding_dedup": sql.NEAR_VECTORS}
+ORACLES: dict[str, str] = {
+    "op2_embedding_dedup": sql.NEAR_VECTORS,
+    "op4_secret_scan": sql.SECRETS,
+}

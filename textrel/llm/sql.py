@@ -25,3 +25,37 @@ counts AS (SELECT x, count(*) AS n FROM links GROUP BY x)
 SELECT e.vec_id, CAST(coalesce(c.n, 0) AS BIGINT) AS n_links, l.component_id, e.vec_id = l.component_id AS kept
 FROM embeddings e JOIN least l ON l.x = e.vec_id LEFT JOIN counts c ON c.x = e.vec_id
 """
+
+_ASSIGN = r"""([pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])["'']?\x20*[:=]\x20*["'']?([A-Za-z0-9+/_.=-]+)"""
+
+
+def _kind(name: str, rule: int, pattern: str, group: int, least: int) -> str:
+    return f"""
+  SELECT doc_id, {rule} AS rule, '{name}' AS kind, s AS start, s + length(w[i]) AS stop
+  FROM (
+    SELECT doc_id, w, g, i, CAST(list_sum(list_transform(p[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(w[1:i - 1], lambda x: length(x))), 0) AS BIGINT) AS s
+    FROM (
+      SELECT doc_id, regexp_extract_all(t, '{pattern}', 0) AS w, regexp_extract_all(t, '{pattern}', {group}) AS g, string_split_regex(t, '{pattern}') AS p
+      FROM texts
+    ), LATERAL (SELECT unnest(generate_series(1, len(w))) AS i)
+    WHERE length(g[i]) >= {least}
+  )"""
+
+
+#: Every rule's regex over every whole text, without an index.
+SECRETS = f"""
+WITH texts AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+found AS ({_kind("assign", 0, _ASSIGN, 2, 6)}
+  UNION ALL {_kind("access", 1, "AKIA[A-Z0-9]+", 0, 20)}
+  UNION ALL {_kind("hex", 2, "[0-9a-f]+", 0, 24)}
+),
+listed AS (
+  SELECT doc_id,
+    count(*) FILTER (rule = 0) AS n_assign, count(*) FILTER (rule = 1) AS n_access, count(*) FILTER (rule = 2) AS n_hex,
+    string_agg(kind || ':' || start || ':' || stop, ',' ORDER BY start, rule) AS spans
+  FROM found GROUP BY doc_id
+)
+SELECT d.doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex,
+  sha256(coalesce(spans, '')) AS base_sha256, coalesce(spans, '') AS spans
+FROM documents d LEFT JOIN listed l ON l.doc_id = d.doc_id
+"""
