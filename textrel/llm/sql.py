@@ -59,3 +59,19 @@ SELECT d.doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_a
   sha256(coalesce(spans, '')) AS base_sha256, coalesce(spans, '') AS spans
 FROM documents d LEFT JOIN listed l ON l.doc_id = d.doc_id
 """
+
+#: Conversations as lists of turns, compared prefix by prefix.
+CONVERSATIONS = """
+WITH turns AS (
+  SELECT conv_id, coalesce(role, '') AS role, coalesce(text, '') AS text, turn FROM conversations
+),
+lists AS (
+  SELECT conv_id, list('<|im_start|>' || role || chr(10) || text || '<|im_end|>' || chr(10) ORDER BY turn, role, text) AS said FROM turns GROUP BY conv_id
+)
+SELECT a.conv_id, CAST(len(a.said) AS BIGINT) AS n_turns, array_to_string(a.said, '') AS rendered
+FROM lists a
+WHERE NOT EXISTS (
+  SELECT 1 FROM lists b
+  WHERE b.conv_id <> a.conv_id AND b.said[1:len(a.said)] = a.said AND (len(b.said) > len(a.said) OR b.conv_id < a.conv_id)
+)
+"""
