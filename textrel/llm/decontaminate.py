@@ -139,17 +139,18 @@ def _blocks(benchmark: DataFrame, item: str, text: str, block_bytes: int) -> lis
     return blocks
 
 
-def find_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", block_bytes: int = BLOCK_BYTES, shard_words: int = SHARD_WORDS) -> DataFrame:
+def find_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", block_bytes: int = BLOCK_BYTES, shard_words: int = SHARD_WORDS, cut: bool = False) -> DataFrame:
     """Return ``docs``' columns and n_words, spans (of words) and items (ids found), one row per document.
 
-    Columns of ``docs`` with those three names are dropped first.
+    With ``cut`` the spans are taken out of the text. Columns of ``docs`` with
+    those three names are dropped first.
     """
     spark, docs = docs.sparkSession, docs.drop("n_words", "spans", "items")
     item_type = benchmark.schema[item].dataType.simpleString()
     hidden = docs.withColumns({"__n": F.lit(0).cast("long"), "__spans": F.lit(None).cast(SPANS), "__items": F.lit(None).cast(f"array<{item_type}>")})
     at = docs.columns.index(text)
 
-    def one_pass(block):
+    def one_pass(block, cutting):
         shared = spark.sparkContext.broadcast(Phrases(block, size))
 
         def rows(batches):
@@ -165,15 +166,19 @@ def find_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10, key: s
                     if (old := part.column(batch.num_columns - 2)).null_count < len(part):
                         spans = [merge(s + [(x["start"], x["stop"]) for x in o or []]) for s, o in zip(spans, old.to_pylist())]
                         items = [sorted({*i, *(o or [])}) for i, o in zip(items, part.column(batch.num_columns - 1).to_pylist())]
+                    columns = part.columns[:-3]
+                    if cutting and any(spans):
+                        columns[at] = pa.array([without(t, s) if s else t for t, s in zip(columns[at].to_pylist(), spans)], columns[at].type)
                     yield pa.RecordBatch.from_arrays(
-                        [*part.columns[:-3], pa.array(counts), pa.array([[{"start": a, "stop": b} for a, b in s] for s in spans], old.type), pa.array(items, part.column(batch.num_columns - 1).type)],
+                        [*columns, pa.array(counts), pa.array([[{"start": a, "stop": b} for a, b in s] for s in spans], old.type), pa.array(items, part.column(batch.num_columns - 1).type)],
                         schema=part.schema,
                     )
 
         return rows
 
-    for block in _blocks(benchmark, item, item_text, block_bytes):
-        hidden = hidden.mapInArrow(one_pass(block), hidden.schema)
+    blocks = _blocks(benchmark, item, item_text, block_bytes)
+    for block in blocks:
+        hidden = hidden.mapInArrow(one_pass(block, cut and block is blocks[-1]), hidden.schema)
     return hidden.withColumnsRenamed({"__n": "n_words", "__spans": "spans", "__items": "items"})
 
 

@@ -151,16 +151,27 @@ def near_edges(nodes: DataFrame, budget: int, count: int, lead_errors: int = 1,
     return tasks.groupBy("part", "low", "high").applyInArrow(edges, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, size: int = 4, budget: int = 4, key: str = "doc_id", text: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, size: int = 4, budget: int = 4, key: str = "doc_id", text: str = "text", lead_errors: int = 1, node_size: int = NODE_SIZE) -> DataFrame:
     """Return key, fp and component (least key reachable over links) of every document."""
     scratch = Scratch(docs.sparkSession, "simhash")
     prints = scratch.table(fingerprints(docs, size, key, text), "prints")
     nodes = scratch.table(prints.where("key is not null").groupBy("fp").agg(F.min("key").alias("id")), "nodes")
-    roots = connected_components(near_edges(nodes, budget, nodes.count()), scratch)
+    roots = connected_components(near_edges(nodes, budget, nodes.count(), lead_errors, node_size), scratch)
     of_print = nodes.join(roots, nodes["id"] == roots["node"], "left").select("fp", F.coalesce("root", "id").alias("component"))
     return prints.join(of_print, "fp", "left").select(F.col("key").alias(key), "fp", "component")
 
 
+def one_of_each(docs: DataFrame, size: int, budget: int, lead_errors: int = 1, node_size: int = NODE_SIZE, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Keep the least key of every group of near-duplicates; rows that repeat a key are one document."""
+    found = Scratch(docs.sparkSession, "simhash-kept").table(near_duplicates(docs, size, budget, key, text, lead_errors, node_size), "found")
+    others = found.where(F.col(key) != F.col("component")).select(key).distinct()
+    kept = docs.join(others, key, "left_anti")
+    again = found.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").select(key)
+    if again.isEmpty():
+        return kept
+    return kept.join(again, key, "left_anti").unionByName(kept.join(again, key, "left_semi").dropDuplicates([key]))
+
+
 def components_report(docs: DataFrame, size: int = 4, budget: int = 4) -> DataFrame:
     """Report doc_id, fingerprint (hex) and component_id of every document."""
     found = near_duplicates(docs.select("doc_id", "text"), size, budget)
