@@ -8,14 +8,16 @@ A text for which that is not certain goes to the library whole.
 
 from __future__ import annotations
 
+import ctypes
 import json
 import os
 from itertools import chain
 
 import numpy as np
+import pyarrow as pa
 
 #: Distinct pieces a worker keeps for good, and newer ones it keeps until it has so many.
-CACHE_PIECES, RECENT_PIECES = 400_000, 150_000
+CACHE_PIECES, RECENT_PIECES = 300_000, 100_000
 #: Missing pieces encoded by one call of the library.
 CALL_PIECES = 1_000
 #: Marks that may follow a word; they are a token group of their own in both kinds.
@@ -172,7 +174,16 @@ def encoder(path: str) -> Encoder:
     return _ENCODERS[path]
 
 
-def in_batches(texts: list[str], size: int = 3 << 20):
+def release() -> None:
+    """Give memory that Arrow and the allocator hold free back to the system, before a worker idles."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not this C library
+        return
+
+
+def in_batches(texts: list[str], size: int = 2 << 20):
     """Yield ``(first, texts)`` runs of about ``size`` characters."""
     first, chars = 0, 0
     for i, t in enumerate(texts):

@@ -21,7 +21,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from textrel.llm.encoding import encoder, in_batches
+from textrel.llm.encoding import encoder, in_batches, release
 
 #: Sequences a task may number before it would reach the next task's numbers.
 PER_TASK = 1 << 36
@@ -128,6 +128,7 @@ def pack_documents(docs: DataFrame, tokenizer: str, end_id: int, window: int = 2
                 yield from flush(packer)
         packer.finish()
         yield from flush(packer)
+        release()
 
     def flush(packer):
         if packer.out:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from textrel.llm.encoding import encoder, in_batches
+from textrel.llm.encoding import encoder, in_batches, release
 from textrel.scratch import Scratch
 
 #: Ids of a block.
@@ -42,6 +42,7 @@ def write_flat_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, ke
                     del held[: block_ids * width]
         if held:
             yield pa.RecordBatch.from_pydict({"value": pa.array([bytes(held)], pa.binary())})
+        release()
 
     ordered = docs.select(F.col(key).alias("k"), F.coalesce(F.col(text), F.lit("")).alias("t")).repartitionByRange("k").sortWithinPartitions("k", "t")
     ordered.select("t").mapInArrow(blocks, "value binary").select(F.col("value").cast("string").alias("value")).write.mode("overwrite").text(path)

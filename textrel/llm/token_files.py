@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from textrel.llm.encoding import encoder, in_batches
+from textrel.llm.encoding import encoder, in_batches, release
 from textrel.scratch import Scratch
 
 #: Fixed values of the file format: mark, header layout, ones per select sample.
@@ -139,8 +139,11 @@ def write_token_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, k
                     if held >= block_ids:
                         yield pa.RecordBatch.from_pydict({"value": pa.array([pack_block(keys, ids, enc.width)], pa.binary())})
                         keys, ids, held = [], [], 0
+            del batch, names, texts
         if keys:
             yield pa.RecordBatch.from_pydict({"value": pa.array([pack_block(keys, ids, enc.width)], pa.binary())})
+            del keys, ids
+        release()
 
     ordered = docs.select(F.col(key).cast("long").alias("k"), F.coalesce(F.col(text), F.lit("")).alias("t")).repartitionByRange("k").sortWithinPartitions("k", "t")
     ordered.mapInArrow(blocks, "value binary").select(F.col("value").cast("string").alias("value")).write.mode("overwrite").text(path)
