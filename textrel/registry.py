@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from textrel.queries import soft
+
+QUERIES: dict = {**soft.QUERIES}
+ORACLES: dict = {**soft.ORACLES}
