@@ -25,8 +25,8 @@ from textrel.scratch import Scratch
 BLOCK_IDS = 1 << 20
 
 
-def write_flat_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, key: str = "doc_id", text: str = "text", block_ids: int = BLOCK_IDS) -> int:
-    """Write every text's ids and ``end_id`` in key order, without an index; return the bytes of an id."""
+def write_flat_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, text: str = "text", block_ids: int = BLOCK_IDS) -> int:
+    """Write every text's ids and ``end_id`` in scan order, without an index or a shuffle; return the bytes of an id."""
     width = encoder(tokenizer).width
 
     def blocks(batches):
@@ -44,8 +44,7 @@ def write_flat_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, ke
             yield pa.RecordBatch.from_pydict({"value": pa.array([bytes(held)], pa.binary())})
         release()
 
-    ordered = docs.select(F.col(key).alias("k"), F.coalesce(F.col(text), F.lit("")).alias("t")).repartitionByRange("k").sortWithinPartitions("k", "t")
-    ordered.select("t").mapInArrow(blocks, "value binary").select(F.col("value").cast("string").alias("value")).write.mode("overwrite").text(path)
+    docs.select(F.coalesce(F.col(text), F.lit(""))).mapInArrow(blocks, "value binary").select(F.col("value").cast("string").alias("value")).write.mode("overwrite").text(path)
     return width
 
 
@@ -75,7 +74,7 @@ def scan_blocks(spark: SparkSession, path: str, end_id: int, width: int, block_i
 
 
 def count_tokens(spark: SparkSession, path: str, end_id: int, width: int, block_ids: int = BLOCK_IDS) -> DataFrame:
-    """Return doc_no, start, n_tokens (with the end id) and complete for every document of flat files."""
+    """Return doc_no (in file order), start, n_tokens (with the end id) and complete for every document."""
     found = Scratch(spark, "separators").table(scan_blocks(spark, path, end_id, width, block_ids), "found")
     blocks = found.groupBy("file", "block").agg(F.first("ids").alias("ids"), (F.count("*") - 1).alias("docs"), (F.max("place") + 1).alias("open"))
     inside = Window.partitionBy("file").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
