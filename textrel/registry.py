@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from textrel.queries import soft
+from textrel.queries import relational, soft, streams
 
-QUERIES: dict = {**soft.QUERIES}
-ORACLES: dict = {**soft.ORACLES}
+QUERIES: dict = {**soft.QUERIES, **relational.QUERIES, **streams.QUERIES}
+ORACLES: dict = {**soft.ORACLES, **relational.ORACLES, **streams.ORACLES}
