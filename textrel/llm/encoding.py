@@ -11,6 +11,8 @@ from __future__ import annotations
 import ctypes
 import json
 import os
+import sys
+from array import array
 from itertools import chain
 
 import numpy as np
@@ -32,6 +34,7 @@ def _byte_letters() -> dict[int, str]:
 
 
 _LETTERS = _byte_letters()
+_BLANK = _LETTERS[32]
 
 
 def _kind(path: str) -> str:
@@ -83,6 +86,7 @@ class Encoder:
         self.model, self.marks = self.library.model, {"": b""}
         self.kind, self.seen = _kind(path), Seen(cache)
         self.newline, self.bar = self._plain("\n"), self._plain("|")
+        self.line = self.newline.tobytes()
         if self.kind == "byte" and len(self.newline) != 1 or self.kind == "word" and len(self.bar) != 1:
             self.kind = "whole"
 
@@ -115,10 +119,15 @@ class Encoder:
             return None
         ids = self.seen.get(core) or self.seen.recent.get(core)
         if ids is None:
-            word = body.lower() if self.kind == "word" else body if first else " " + body
-            word = word.replace(" ", _LETTERS[32]) if word.isascii() else "".join(map(_LETTERS.__getitem__, word.encode()))
-            ids = np.array([t.id for t in self.model.tokenize(word)], self.dtype).tobytes()
-            self.seen.recent[core] = ids = self.newline.tobytes() + ids if first else ids
+            word = body.lower() if self.kind == "word" else body
+            if not word.isascii():
+                word = word.encode().decode("latin-1").translate(_LETTERS)
+            if self.kind == "byte" and not first:
+                word = _BLANK + word
+            packed = array("H" if self.width == 2 else "I", [t.id for t in self.model.tokenize(word)])
+            if sys.byteorder == "big":
+                packed.byteswap()
+            self.seen.recent[core] = ids = self.line + packed.tobytes() if first else packed.tobytes()
         tail = piece[len(core) :]
         if tail not in self.marks:
             self.marks[tail] = self._plain(tail).tobytes()

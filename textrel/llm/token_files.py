@@ -20,7 +20,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from textrel.llm.encoding import encoder, in_batches, release
@@ -122,6 +122,30 @@ def unpack_blocks(data: bytes):
         yield [*[None] * nulls, *keys.tolist()], bounds, ids
 
 
+def _halve(lo: Column, hi: Column, edges: Column) -> Column:
+    middle = F.floor((lo + hi) / 2).cast("int")
+    below = (lo < hi) & (F.get(edges, middle) < F.col("k"))
+    return F.struct(F.when(below, middle + 1).otherwise(lo).alias("lo"), F.when(below | (lo >= hi), hi).otherwise(middle).alias("hi"))
+
+
+def _by_range(docs: DataFrame) -> DataFrame:
+    """Deal rows to partitions by ranges of k, nulls first, from quantiles of k alone: no text is read for them."""
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    shares = [i / parts for i in range(1, parts)]
+    bounds = docs.agg(F.percentile_approx("k", shares, 20 * parts)).first()[0] if shares else None
+    if not bounds:
+        return docs.repartition(1)
+    edges = sorted(set(bounds))
+    held = F.lit(edges).cast("array<bigint>")
+    halved = F.aggregate(  # the number of edges below k, by bisection
+        F.sequence(F.lit(1), F.lit(len(edges).bit_length())),
+        F.struct(F.lit(0).alias("lo"), F.lit(len(edges)).alias("hi")),
+        lambda s, _: _halve(s["lo"], s["hi"], held),
+        lambda s: s["lo"],
+    )
+    return docs.repartitionById(parts, F.when(F.col("k").isNull(), 0).otherwise(halved))
+
+
 def write_token_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, key: str = "doc_id", text: str = "text", block_ids: int = BLOCK_IDS) -> None:
     """Encode every text, append ``end_id`` to each, and write files in key order."""
 
@@ -145,7 +169,7 @@ def write_token_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, k
             del keys, ids
         release()
 
-    ordered = docs.select(F.col(key).cast("long").alias("k"), F.coalesce(F.col(text), F.lit("")).alias("t")).repartitionByRange("k").sortWithinPartitions("k", "t")
+    ordered = _by_range(docs.select(F.col(key).cast("long").alias("k"), F.coalesce(F.col(text), F.lit("")).alias("t"))).sortWithinPartitions("k", "t")
     ordered.mapInArrow(blocks, "value binary").select(F.col("value").cast("string").alias("value")).write.mode("overwrite").text(path)
 
 
