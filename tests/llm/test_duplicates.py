@@ -79,11 +79,11 @@ def test_trie_links_all(seed, shape):
 
 def test_simhash_empty(spark):
     assert simhash.near_duplicates(edge.empty(spark), 4, 4).count() == 0
-    assert simhash.one_of_each(edge.empty(spark), 4, 4).count() == 0
+    assert simhash.one_of_each(edge.empty(spark), simhash.wide_near_duplicates(edge.empty(spark))).count() == 0
 
 
 def test_one_of_each(spark):
-    kept = simhash.one_of_each(edge.frame(spark), 4, 0)
+    kept = simhash.one_of_each(edge.frame(spark), simhash.near_duplicates(edge.frame(spark), 4, 0))
     ids = [r.doc_id for r in kept.collect()]
     assert kept.columns == edge.frame(spark).columns
     assert 3 in ids and 40 not in ids and 41 not in ids and ids.count(5) == 1 and ids.count(None) == 2
@@ -147,3 +147,25 @@ def test_recall_on_the_given_vectors(spark, sf):
     x /= np.linalg.norm(x, axis=1)[:, None]
     exact = int((x @ x.T >= 0.95).sum()) - len(x)
     assert exact * 0.98 <= found <= exact
+
+
+def test_wide_simhash(spark):
+    """Copies with a few words changed link, unrelated texts do not."""
+    rng = random.Random(8)
+    fresh = lambda n: " ".join(f"w{rng.randrange(5000)}" for _ in range(n))
+    rows, group = [], {}
+    for g in range(40):
+        text = fresh(120)
+        for k in range(1 + g % 4):
+            words = text.split()
+            for at in rng.sample(range(120), k and 2):  # at most ten of about 116 shingles: similarity above 0.8
+                words[at] = "new"
+            group[len(rows)] = g
+            rows.append((len(rows), " ".join(words)))
+    rows += [(1000 + n, t) for n, t in enumerate(["a b", "a", "b c d", "", None])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for node in (1 << 18, 8):
+        got = {r.doc_id: r.component for r in simhash.wide_near_duplicates(docs, miss=1e-6, node_size=node).collect()}
+        for d, g in group.items():
+            assert got[d] == min(x for x, y in group.items() if y == g)
+        assert [got[1000 + n] for n in range(5)] == [1000, 1001, 1002, 1003, 1003]

@@ -15,6 +15,8 @@ repeated or null key keep their own row; a group's id is its least key.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -28,6 +30,8 @@ SEED = 42
 BITS = 64
 #: Fingerprints a node of the cut trie holds on average.
 NODE_SIZE = 4096
+#: 64-bit words of a wide fingerprint, and wide fingerprints a node of the cut trie holds on average.
+WIDE_WORDS, WIDE_NODE = 8, 1 << 18
 #: Node pairs expanded at once, and rows up to which a pair is compared directly.
 CHUNK, DIRECT = 1 << 19, 32
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -66,11 +70,13 @@ def fingerprints(docs: DataFrame, size: int, key: str = "doc_id", text: str = "t
     return docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary")).mapInArrow(rows, "key long, fp long")
 
 
-def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int, budget: int, union: LocalUnion) -> None:
+def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int, budget: int, union: LocalUnion, wide: np.ndarray | None = None) -> None:
     """Link all rows within ``budget`` bits in ``union``.
 
     ``rows`` is sorted inside [0, split) and inside [split, n), which are two
-    nodes at ``depth``, or one node if split is 0 or n.
+    nodes at ``depth``, or one node if split is 0 or n. With ``wide`` the rows
+    are only ``part`` bits that lead the way, and the budget is that of the
+    wide fingerprints (a matrix of words) of pairs within ``share``.
     """
     n, one = len(rows), np.uint64(1)
     ones = {}
@@ -81,13 +87,31 @@ def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int,
         return high - (ones[d][high] - ones[d][low])
 
     def compare(al, ah, bl, bh):
-        wide, tall = ah - al, bh - bl
-        size = wide * tall
+        size = (ah - al) * (bh - bl)
+        for k in np.flatnonzero(size > CHUNK).tolist():  # one pair of large nodes, by rows of the first
+            step = max(1, CHUNK // int(bh[k] - bl[k]))
+            for at in range(int(al[k]), int(ah[k]), step):
+                cross(*np.array([[at], [min(at + step, int(ah[k]))], [bl[k]], [bh[k]]]))
+        some = np.flatnonzero(size <= CHUNK)
+        cuts = np.searchsorted(np.cumsum(size[some]), np.arange(CHUNK, int(size[some].sum()) + CHUNK, CHUNK))
+        for k in np.split(some, np.unique(cuts)):
+            if len(k):
+                cross(al[k], ah[k], bl[k], bh[k])
+
+    def cross(al, ah, bl, bh):
+        wide_a, tall = ah - al, bh - bl
+        size = wide_a * tall
         at = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
         t = np.repeat(tall, size)
         i, j = np.repeat(al, size) + at // t, np.repeat(bl, size) + at % t
-        near = (np.bitwise_count(rows[i] ^ rows[j]) <= budget) & (i != j)
-        union.link(i[near], j[near])
+        near = (np.bitwise_count(rows[i] ^ rows[j]) <= (budget if wide is None else share)) & (i != j)
+        i, j = i[near], j[near]
+        if wide is not None:
+            apart = union.label[i] != union.label[j]
+            i, j = i[apart], j[apart]
+            near = np.bitwise_count(wide[i] ^ wide[j]).sum(axis=1) <= budget
+            i, j = i[near], j[near]
+        union.link(i, j)
 
     first = np.array([0]), np.array([split or n]), np.array([split if 0 < split < n else 0]), np.array([n]), np.array([0])
     if 0 < split < n and depth:
@@ -96,7 +120,7 @@ def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int,
     while stack:
         d, (al, ah, bl, bh, used) = stack.pop()
         live = ~union.joined(al, ah, bl, bh)
-        small = live & ((ah - al) * (bh - bl) <= DIRECT) if d < BITS else live
+        small = live & ((ah - al) * (bh - bl) <= DIRECT) if d < (BITS if wide is None else part) else live
         if small.any():
             compare(al[small], ah[small], bl[small], bh[small])
         live &= ~small
@@ -104,13 +128,13 @@ def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int,
             continue
         al, ah, bl, bh, used = al[live], ah[live], bl[live], bh[live], used[live]
         am, bm = halves(d, al, ah), halves(d, bl, bh)
-        cross = al != bl  # of one node, only one of both mixed pairs
+        mixed = al != bl  # of one node, only one of both mixed pairs
         al, ah, bl, bh, used = (
-            np.concatenate((al, am, al, am[cross])),
-            np.concatenate((am, ah, am, ah[cross])),
-            np.concatenate((bl, bm, bm, bl[cross])),
-            np.concatenate((bm, bh, bh, bm[cross])),
-            np.concatenate((used, used, used + 1, used[cross] + 1)),
+            np.concatenate((al, am, al, am[mixed])),
+            np.concatenate((am, ah, am, ah[mixed])),
+            np.concatenate((bl, bm, bm, bl[mixed])),
+            np.concatenate((bm, bh, bh, bm[mixed])),
+            np.concatenate((used, used, used + 1, used[mixed] + 1)),
         )
         kept = (al < ah) & (bl < bh) & (used <= (share if d < part else budget)) & ~((al == bl) & (ah - al == 1))
         al, ah, bl, bh, used = al[kept], ah[kept], bl[kept], bh[kept], used[kept]
@@ -123,34 +147,107 @@ def near_edges(nodes: DataFrame, budget: int, count: int, lead_errors: int = 1,
     parts = budget // (lead_errors + 1) + 1
     width = [BITS // parts + (p < BITS % parts) for p in range(parts)]
     turns = [sum(width[:p]) for p in range(parts)]
-    depth = min(min(width) - 1, max(0, (max(count, 1) // node_size).bit_length()))
-    masks = [m for m in range(1 << depth) if m.bit_count() <= lead_errors]
 
     def turned(by):
         fp = F.col("fp")
         return fp if not by else F.shiftleft(fp, by).bitwiseOR(F.shiftrightunsigned(fp, BITS - by))
 
     led = nodes.select("id", F.explode(F.array(*[F.struct(F.lit(p).alias("part"), turned(t).alias("fp")) for p, t in enumerate(turns)])).alias("e")).select("id", "e.*")
+    return _trie_tasks(led, width, lead_errors, budget, count, node_size)
+
+
+def _trie_tasks(led: DataFrame, width: list[int], share: int, budget: int, count: int, node_size: int) -> DataFrame:
+    """Join each part's trie with itself: ``led`` is (id, part, fp[, wide]) with the part's bits leading fp."""
+    depth = min(min(width) - 1, max(0, (max(count, 1) // node_size).bit_length()))
+    masks = [m for m in range(1 << depth) if m.bit_count() <= share]
+    more = [c for c in led.columns if c == "wide"]
     node = F.shiftrightunsigned("fp", BITS - depth) if depth else F.lit(0).cast("long")
-    tasks = led.withColumn("own", node).select("id", "fp", "part", "own", F.explode(F.transform(F.array(*[F.lit(m).cast("long") for m in masks]), lambda m: F.col("own").bitwiseXOR(m))).alias("other"))
-    tasks = tasks.select("id", "fp", "part", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"))
+    tasks = led.withColumn("own", node).select("id", "fp", "part", "own", *more, F.explode(F.transform(F.array(*[F.lit(m).cast("long") for m in masks]), lambda m: F.col("own").bitwiseXOR(m))).alias("other"))
+    tasks = tasks.select("id", "fp", "part", *more, F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"))
 
     def edges(key, table):
         part, ids = key[0].as_py(), table.column("id").to_numpy()
         rows = table.column("fp").to_numpy().view(np.uint64)
         order = np.argsort(rows, kind="stable")
+        wide = np.frombuffer(b"".join(table.column("wide").to_pylist()), np.uint64).reshape(len(ids), -1)[order] if more else None
         ids, rows = ids[order], rows[order]
         low, high = key[1].as_py(), key[2].as_py()
         split = int(np.searchsorted(rows, np.uint64(high << BITS - depth))) if low != high else 0
         union = LocalUnion(len(rows))
         if low == high or 0 < split < len(rows):
-            trie_pairs(rows, split, depth, width[part], lead_errors, budget, union)
+            trie_pairs(rows, split, depth, width[part], share, budget, union, wide)
         a, b = union.edges()
         return pa.table({"a": ids[a], "b": ids[b]})
 
     return tasks.groupBy("part", "low", "high").applyInArrow(edges, "a long, b long")
 
 
+def wide_fingerprint(text: bytes | None, size: int, words: int = WIDE_WORDS) -> bytes:
+    """Return majority bits of ``words`` times 64 derived hashes of each shingle."""
+    found = (text or b"").translate(LOWER).split()
+    if not found:
+        return bytes(8 * words)
+    joined, starts, ends = shingle_spans(found, size)
+    digest, seen = xxhash.xxh64_intdigest, np.zeros(2048 * words, np.int64)
+    places, salts = np.arange(8 * words) * 256, np.arange(1, words + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    for at in range(0, len(starts), 1 << 15):
+        one = np.array([digest(joined[a:b], SEED) for a, b in zip(starts[at : at + (1 << 15)].tolist(), ends[at : at + (1 << 15)].tolist())], np.uint64)
+        z = one[:, None] + salts
+        for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            z = (z ^ z >> np.uint64(shift)) * np.uint64(factor)
+        z = z ^ z >> np.uint64(31)
+        seen += np.bincount((z.view(np.uint8).reshape(len(one), -1) + places).ravel(), minlength=2048 * words)
+    return np.packbits((seen.reshape(-1, 256) @ _BYTE_BITS).ravel() * 2 > len(starts), bitorder="little").tobytes()
+
+
+def wide_shape(count: int, budget: int, share: int, miss: float, words: int = WIDE_WORDS) -> tuple[int, int]:
+    """Return the leading bits of a table and the number of tables for so many nodes.
+
+    A table finds a pair if at most ``share`` of its leading bits differ; the
+    tables together miss a pair of nine tenths of the budget with ``miss``.
+    """
+    lead = min(40, max(12, (max(count, 1) - 1).bit_length() + 2))
+    p = 0.9 * budget / (64 * words)
+    found = sum(math.comb(lead, e) * p**e * (1 - p) ** (lead - e) for e in range(share + 1))
+    return lead, math.ceil(math.log(miss) / math.log(1 - found))
+
+
+def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share: int = 2, miss: float = 0.01, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE) -> DataFrame:
+    """Return key, fp (512 bits) and component of every document, linked at ``budget`` bits of 512.
+
+    Shingle sets of Jaccard similarity 0.8 differ in 77 bits or so; 98 holds
+    nearly all of them. Several tries, each over its own choice of leading
+    bits, take the place of the exact split that small budgets allow.
+    """
+    scratch = Scratch(docs.sparkSession, "simhash-wide")
+
+    def rows(batches):
+        for batch in batches:
+            prints = [wide_fingerprint(t, size) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.binary())], ["key", "fp"])
+
+    prints = scratch.table(docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary")).mapInArrow(rows, "key long, fp binary"), "prints")
+    nodes = scratch.table(prints.where("key is not null").groupBy("fp").agg(F.min("key").alias("id")), "nodes")
+    count = nodes.count()
+    lead, tables = wide_shape(count, budget, share, miss)
+    chosen = [np.random.default_rng([SEED, t]).permutation(64 * WIDE_WORDS)[:lead] for t in range(tables)]
+
+    def leading(batches):
+        for batch in batches:
+            bits = np.unpackbits(np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint8).reshape(len(batch), -1), axis=1, bitorder="little")
+            for t, at in enumerate(chosen):
+                lifted = np.zeros((len(batch), 8), np.uint8)
+                packed = np.packbits(bits[:, at], axis=1)
+                lifted[:, : packed.shape[1]] = packed
+                fp = lifted.view(">u8").ravel().astype(np.uint64).view(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(np.full(len(batch), t, np.int32)), pa.array(fp), batch.column(0)], ["id", "part", "fp", "wide"])
+
+    led = nodes.select("fp", "id").mapInArrow(leading, "id long, part int, fp long, wide binary")
+    roots = connected_components(_trie_tasks(led, [lead] * tables, share, budget, count, node_size), scratch)
+    of_print = nodes.join(roots, nodes["id"] == roots["node"], "left").select("fp", F.coalesce("root", "id").alias("component"))
+    return prints.join(of_print, "fp", "left").select(F.col("key").alias(key), "fp", "component")
+
+
 def near_duplicates(docs: DataFrame, size: int = 4, budget: int = 4, key: str = "doc_id", text: str = "text", lead_errors: int = 1, node_size: int = NODE_SIZE) -> DataFrame:
     """Return key, fp and component (least key reachable over links) of every document."""
     scratch = Scratch(docs.sparkSession, "simhash")
@@ -161,9 +258,9 @@ def near_duplicates(docs: DataFrame, size: int = 4, budget: int = 4, key: str =
     return prints.join(of_print, "fp", "left").select(F.col("key").alias(key), "fp", "component")
 
 
-def one_of_each(docs: DataFrame, size: int, budget: int, lead_errors: int = 1, node_size: int = NODE_SIZE, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Keep the least key of every group of near-duplicates; rows that repeat a key are one document."""
-    found = Scratch(docs.sparkSession, "simhash-kept").table(near_duplicates(docs, size, budget, key, text, lead_errors, node_size), "found")
+def one_of_each(docs: DataFrame, found: DataFrame, key: str = "doc_id") -> DataFrame:
+    """Keep the least key of every group of ``found`` (key, component); rows that repeat a key are one document."""
+    found = Scratch(docs.sparkSession, "simhash-kept").table(found.select(key, "component"), "found")
     others = found.where(F.col(key) != F.col("component")).select(key).distinct()
     kept = docs.join(others, key, "left_anti")
     again = found.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").select(key)
