@@ -47,11 +47,11 @@ def test_stream_pieces(spark, tmp_path):
 
     rows = [(1, "2024-01-01 00:00:00"), (2, "2024-01-01 01:00:00"), (3, "2024-01-10 00:00:00")]
     late = [(4, "2024-01-01 00:30:00"), (5, "2024-01-20 00:00:00"), (6, "2024-01-21 00:00:00")]
-    for n, part in enumerate((rows, late)):
+    for n, part in enumerate((rows, [(7, "2024-01-11 00:00:00")], late)):
         spark.createDataFrame(part, "event_id long, at string").select("event_id", F.col("at").cast("timestamp").alias("ts")).coalesce(1).write.parquet(f"{tmp_path}/in/{n}")
     stream = S.file_stream(spark, f"{tmp_path}/in/*", "event_id long, ts timestamp", per_batch=1)
     seen = S.drain(S.late_counts(stream, "1 day", "1 day"))
-    assert sorted((r.start.day, r.n) for r in seen.collect()) == [(1, 2), (10, 1)]  # row 4 came too late, the last days are still open
+    assert sorted((r.start.day, r.n) for r in seen.collect()) == [(1, 2), (10, 1), (11, 1)]  # row 4 came too late, the last days are still open
 
 
 def test_running_best(spark, tmp_path):

@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 from textrel.functions.porter import stem
 
@@ -25,7 +26,7 @@ def phrases(terms: Column | str, n: int) -> Column:
     return F.transform(starts, lambda i: F.array_join(F.slice(terms, i, n), " "))
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(StringType())
 def _stems(terms: pd.Series) -> pd.Series:
     return terms.map(stem)
 

@@ -9,18 +9,18 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructType
+from pyspark.sql.types import DoubleType, StructType
 
 from textrel.functions.tokens import WORD
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def noisy_or_grouped(scores: pd.Series) -> float:
     """Noisy-or as a grouped aggregate over Arrow batches; equal to the native product."""
     return float(1 - np.prod(1 - scores.to_numpy()))
 
 
-@F.udtf(returnType="pos int, term string")
+@F.udtf(returnType=StructType().add("pos", "integer").add("term", "string"))
 class Tokenize:
     """Table function: the words of a text with their places."""
 

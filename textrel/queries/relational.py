@@ -213,39 +213,39 @@ add("agg_sorted", lambda t, s, d: t("documents").groupBy("lang").agg(F.max("sour
 
 # ---- windows
 
-_PRICE = Window.partitionBy("o_orderstatus").orderBy("o_totalprice", "o_orderkey")
-_SIZE = Window.partitionBy("p_brand").orderBy("p_size")
+_price = lambda: Window.partitionBy("o_orderstatus").orderBy("o_totalprice", "o_orderkey")
+_size = lambda: Window.partitionBy("p_brand").orderBy("p_size")
 _ranks = {
-    "win_row_number": ("orders", "o_orderkey", F.row_number().over(_PRICE), "row_number() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey)", "long", "BIGINT"),
-    "win_rank": ("part", "p_partkey", F.rank().over(_SIZE), "rank() OVER (PARTITION BY p_brand ORDER BY p_size)", "long", "BIGINT"),
-    "win_dense_rank": ("part", "p_partkey", F.dense_rank().over(_SIZE), "dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size)", "long", "BIGINT"),
-    "win_percent_rank": ("part", "p_partkey", r6(F.percent_rank().over(_SIZE)), "round(percent_rank() OVER (PARTITION BY p_brand ORDER BY p_size), 6)", "double", DEC),
-    "win_cume_dist": ("part", "p_partkey", r6(F.cume_dist().over(_SIZE)), "round(cume_dist() OVER (PARTITION BY p_brand ORDER BY p_size), 6)", "double", DEC),
-    "win_ntile": ("orders", "o_orderkey", F.ntile(7).over(_PRICE), "ntile(7) OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey)", "long", "BIGINT"),
+    "win_row_number": ("orders", "o_orderkey", lambda: F.row_number().over(_price()), "row_number() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey)", "long", "BIGINT"),
+    "win_rank": ("part", "p_partkey", lambda: F.rank().over(_size()), "rank() OVER (PARTITION BY p_brand ORDER BY p_size)", "long", "BIGINT"),
+    "win_dense_rank": ("part", "p_partkey", lambda: F.dense_rank().over(_size()), "dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size)", "long", "BIGINT"),
+    "win_percent_rank": ("part", "p_partkey", lambda: r6(F.percent_rank().over(_size())), "round(percent_rank() OVER (PARTITION BY p_brand ORDER BY p_size), 6)", "double", DEC),
+    "win_cume_dist": ("part", "p_partkey", lambda: r6(F.cume_dist().over(_size())), "round(cume_dist() OVER (PARTITION BY p_brand ORDER BY p_size), 6)", "double", DEC),
+    "win_ntile": ("orders", "o_orderkey", lambda: F.ntile(7).over(_price()), "ntile(7) OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey)", "long", "BIGINT"),
 }
 for _name, (_table, _key, _col, _sql, _type, _sqltype) in _ranks.items():
-    add(_name, lambda t, s, d, a=_table, k=_key, x=_col, y=_type: t(a).select(k, x.cast(y).alias("v")), f"SELECT {_key}, CAST({_sql} AS {_sqltype}) AS v FROM {_table}")
-_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    add(_name, lambda t, s, d, a=_table, k=_key, x=_col, y=_type: t(a).select(k, x().cast(y).alias("v")), f"SELECT {_key}, CAST({_sql} AS {_sqltype}) AS v FROM {_table}")
+_user = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
 _USERSQL = "OVER (PARTITION BY user_id ORDER BY ts, event_id)"
 _analytic = {
-    "win_lag": (F.lag("event_id").over(_USER), f"lag(event_id) {_USERSQL}"),
-    "win_lead": (F.lead("event_id", 2).over(_USER), f"lead(event_id, 2) {_USERSQL}"),
-    "win_nth": (F.nth_value("event_id", 3).over(_USER.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)), "nth_value(event_id, 3) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)"),
-    "win_first_last": (F.last("event_id").over(_USER.rowsBetween(0, Window.unboundedFollowing)) - F.first("event_id").over(_USER), f"last_value(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) - first_value(event_id) {_USERSQL}"),
-    "win_running_sum": (r6(F.sum("value").over(_USER.rowsBetween(Window.unboundedPreceding, 0))), "round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 6)"),
-    "win_moving_avg": (r6(F.avg("value").over(_USER.rowsBetween(-2, 0))), "round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6)"),
-    "win_suffix_sum": (r6(F.sum("value").over(_USER.rowsBetween(0, Window.unboundedFollowing))), "round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING), 6)"),
-    "win_range_frame": (F.count("*").over(Window.partitionBy("user_id").orderBy(micros()).rangeBetween(-86_400_000_000, 0)), "count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW)"),
-    "win_total_share": (r6(c("value") / F.sum("value").over(Window.partitionBy("event_type"))), "round(value / sum(value) OVER (PARTITION BY event_type), 6)"),
+    "win_lag": (lambda: F.lag("event_id").over(_user()), f"lag(event_id) {_USERSQL}"),
+    "win_lead": (lambda: F.lead("event_id", 2).over(_user()), f"lead(event_id, 2) {_USERSQL}"),
+    "win_nth": (lambda: F.nth_value("event_id", 3).over(_user().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)), "nth_value(event_id, 3) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)"),
+    "win_first_last": (lambda: F.last("event_id").over(_user().rowsBetween(0, Window.unboundedFollowing)) - F.first("event_id").over(_user()), f"last_value(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) - first_value(event_id) {_USERSQL}"),
+    "win_running_sum": (lambda: r6(F.sum("value").over(_user().rowsBetween(Window.unboundedPreceding, 0))), "round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 6)"),
+    "win_moving_avg": (lambda: r6(F.avg("value").over(_user().rowsBetween(-2, 0))), "round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6)"),
+    "win_suffix_sum": (lambda: r6(F.sum("value").over(_user().rowsBetween(0, Window.unboundedFollowing))), "round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING), 6)"),
+    "win_range_frame": (lambda: F.count("*").over(Window.partitionBy("user_id").orderBy(micros()).rangeBetween(-86_400_000_000, 0)), "count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW)"),
+    "win_total_share": (lambda: r6(c("value") / F.sum("value").over(Window.partitionBy("event_type"))), "round(value / sum(value) OVER (PARTITION BY event_type), 6)"),
 }
 for _name, (_col, _sql) in _analytic.items():
-    add(_name, lambda t, s, d, x=_col: t("events").select("event_id", x.alias("v")), f"SELECT event_id, {_sql} AS v FROM events")
+    add(_name, lambda t, s, d, x=_col: t("events").select("event_id", x().alias("v")), f"SELECT event_id, {_sql} AS v FROM events")
 
 
 def _sessions(t, s, d) -> DataFrame:
-    gap = micros() - F.lag(micros()).over(_USER)
+    gap = micros() - F.lag(micros()).over(_user())
     fresh = t("events").select("event_id", "user_id", "ts", F.when(gap <= 3_600_000_000, 0).otherwise(1).alias("fresh"))
-    return fresh.select("event_id", F.sum("fresh").over(_USER.rowsBetween(Window.unboundedPreceding, 0)).alias("session"))
+    return fresh.select("event_id", F.sum("fresh").over(_user().rowsBetween(Window.unboundedPreceding, 0)).alias("session"))
 
 
 add("win_sessionise", _sessions, f"SELECT event_id, CAST(sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS session FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) {_USERSQL} <= 3600000000 THEN 0 ELSE 1 END AS fresh FROM events)")
@@ -267,37 +267,37 @@ for _name, (_call, _sql) in _SETS.items():
 # ---- scalar functions: key, Spark columns, SQL columns
 
 _SCALAR = {
-    "fn_string_case": ("part", "p_partkey", {"u": (F.upper("p_name"), "upper(p_name)"), "l": (F.lower("p_type"), "lower(p_type)"), "n": (F.length("p_name").cast("long"), "length(p_name)")}),
-    "fn_string_trim_pad": ("part", "p_partkey", {"t": (F.trim(F.concat(lit("  "), "p_name", lit(" "))), "trim('  ' || p_name || ' ')"), "p": (F.lpad("p_brand", 12, "*"), "lpad(p_brand, 12, '*')"), "q": (F.rpad("p_brand", 12, "-"), "rpad(p_brand, 12, '-')")}),
-    "fn_string_slice": ("part", "p_partkey", {"a": (F.substring("p_name", 2, 3), "substr(p_name, 2, 3)"), "b": (F.left("p_name", lit(4)), "left(p_name, 4)"), "c": (F.right("p_name", lit(4)), "right(p_name, 4)")}),
-    "fn_string_split": ("part", "p_partkey", {"a": (F.split_part("p_name", lit(" "), lit(1)), "split_part(p_name, ' ', 1)"), "n": (F.size(F.split("p_name", " ")).cast("long"), "len(string_split(p_name, ' '))")}),
-    "fn_string_regex": ("documents", "doc_id", {"a": (F.regexp_extract("text", "([A-Z][a-z]+)", 1), "regexp_extract(text, '([A-Z][a-z]+)', 1)"), "n": (F.regexp_count("text", lit("[0-9]+")).cast("long"), "len(regexp_extract_all(text, '[0-9]+'))"), "m": (F.md5(F.regexp_replace("text", "[aeiou]", "")), "md5(regexp_replace(text, '[aeiou]', '', 'g'))")}),
-    "fn_string_translate": ("part", "p_partkey", {"a": (F.translate("p_name", "aeiou", "12345"), "translate(p_name, 'aeiou', '12345')"), "b": (F.replace("p_name", lit("e"), lit("EE")), "replace(p_name, 'e', 'EE')"), "r": (F.reverse("p_name"), "reverse(p_name)")}),
-    "fn_string_distance": ("part", "p_partkey", {"d": (F.levenshtein("p_name", "p_type").cast("long"), "levenshtein(p_name, p_type)")}),
-    "fn_string_hash": ("documents", "doc_id", {"a": (F.md5("text"), "md5(text)"), "b": (F.sha2("text", 256), "sha256(text)")}),
-    "fn_date_parts": ("orders", "o_orderkey", {"y": (F.year("o_orderdate").cast("long"), "year(o_orderdate)"), "q": (F.quarter("o_orderdate").cast("long"), "quarter(o_orderdate)"), "m": (F.month("o_orderdate").cast("long"), "month(o_orderdate)"), "w": ((F.dayofweek("o_orderdate") - 1).cast("long"), "dayofweek(o_orderdate)")}),
-    "fn_date_trunc": ("orders", "o_orderkey", {"m": (F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd"), "strftime(date_trunc('month', o_orderdate), '%Y-%m-%d')"), "q": (F.date_format(F.date_trunc("quarter", "o_orderdate"), "yyyy-MM-dd"), "strftime(date_trunc('quarter', o_orderdate), '%Y-%m-%d')")}),
-    "fn_date_diff": ("orders", "o_orderkey", {"n": (F.datediff(F.to_date("o_orderdate"), lit("1995-01-01").cast("date")).cast("long"), "date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE))")}),
-    "fn_date_add": ("orders", "o_orderkey", {"a": (F.add_months(F.to_date("o_orderdate"), 2).cast("string"), "CAST(CAST(CAST(o_orderdate AS DATE) + INTERVAL 2 MONTH AS DATE) AS VARCHAR)"), "b": (F.date_add(F.to_date("o_orderdate"), 45).cast("string"), "CAST(CAST(o_orderdate AS DATE) + 45 AS VARCHAR)")}),
-    "fn_date_format": ("orders", "o_orderkey", {"f": (F.date_format("o_orderdate", "dd/MM/yyyy HH:mm"), "strftime(o_orderdate, '%d/%m/%Y %H:%M')")}),
-    "fn_math_log": ("lineitem", "l_orderkey, l_linenumber", {"a": (r6(F.log("l_extendedprice")), "round(ln(l_extendedprice), 6)"), "b": (r6(F.exp(c("l_discount"))), "round(exp(l_discount), 6)"), "s": (r6(F.sqrt("l_quantity")), "round(sqrt(l_quantity), 6)"), "p": (r6(F.pow(c("l_quantity"), lit(1.5))), "round(pow(l_quantity, 1.5), 6)")}),
-    "fn_math_round": ("lineitem", "l_orderkey, l_linenumber", {"a": (F.floor("l_extendedprice").cast("long"), "CAST(floor(l_extendedprice) AS BIGINT)"), "b": (F.ceil("l_extendedprice").cast("long"), "CAST(ceil(l_extendedprice) AS BIGINT)")}),
-    "fn_math_mod": ("lineitem", "l_orderkey, l_linenumber", {"m": (c("l_orderkey") % 7, "l_orderkey % 7"), "s": (F.signum(c("l_quantity") - 25).cast("int"), "CAST(sign(l_quantity - 25) AS INTEGER)"), "a": (F.abs(c("l_quantity") - 25), "abs(l_quantity - 25)")}),
-    "fn_math_greatest": ("lineitem", "l_orderkey, l_linenumber", {"g": (F.greatest("l_discount", "l_tax"), "greatest(l_discount, l_tax)"), "l": (F.least("l_discount", "l_tax"), "least(l_discount, l_tax)")}),
-    "fn_math_trig": ("lineitem", "l_orderkey, l_linenumber", {"s": (r6(F.sin("l_quantity")), "round(sin(l_quantity), 6)"), "a": (r6(F.atan2("l_tax", "l_quantity")), "round(atan2(l_tax, l_quantity), 6)")}),
-    "fn_struct_access": ("benchmark", "item_id", {"n": (F.struct(F.length("text").alias("n"))["n"].cast("long"), "struct_pack(n := length(text)).n")}),
-    "fn_json_get": ("events", "event_id", {"k": (F.get_json_object("props", "$.k"), "json_extract_string(props, '$.k')")}),
-    "fn_json_struct": ("events", "event_id", {"k": (F.from_json("props", "k long")["k"], "CAST(json_extract_string(props, '$.k') AS BIGINT)")}),
-    "fn_json_variant": ("events", "event_id", {"k": (F.variant_get(F.parse_json("props"), "$.k", "long"), "CAST(json_extract_string(props, '$.k') AS BIGINT)")}),
-    "fn_json_out": ("nation", "n_nationkey", {"j": (F.to_json(F.struct(c("n_nationkey").alias("a"), c("n_name").alias("b"))), """'{"a":' || n_nationkey || ',"b":"' || n_name || '"}'""")}),
-    "fn_array_sort": ("benchmark", "item_id", {"a": (F.array_sort(F.array_distinct(tokens.words("text"))), f"list_sort(list_distinct({WORDS.format('text')}))")}),
-    "fn_array_slice": ("benchmark", "item_id", {"a": (F.slice(tokens.words("text"), 2, 3), f"({WORDS.format('text')})[2:4]"), "n": (F.size(tokens.words("text")).cast("long"), f"len({WORDS.format('text')})")}),
-    "fn_array_hof": ("benchmark", "item_id", {"a": (F.transform(F.filter(tokens.words("text"), lambda w: F.length(w) > 6), lambda w: F.concat(w, lit('!'))), f"list_transform(list_filter({WORDS.format('text')}, lambda w: length(w) > 6), lambda w: w || '!')"), "n": (F.aggregate(tokens.words("text"), lit(0), lambda a, w: a + F.length(w)).cast("long"), f"CAST(list_sum(list_transform({WORDS.format('text')}, lambda w: length(w))) AS BIGINT)")}),
-    "fn_array_sets": ("benchmark", "item_id", {"n": (F.size(F.array_intersect(tokens.words("text"), F.array(lit("the"), lit("idiot"), lit("de")))).cast("long"), f"len(list_intersect({WORDS.format('text')}, ['the', 'idiot', 'de']))")}),
-    "fn_map_lookup": ("nation", "n_nationkey", {"v": (F.create_map(lit(0), lit("zero"), lit(1), lit("one"))[F.pmod("n_nationkey", lit(3))], "CASE n_nationkey % 3 WHEN 0 THEN 'zero' WHEN 1 THEN 'one' END")}),
+    "fn_string_case": ("part", "p_partkey", {"u": (lambda: F.upper("p_name"), "upper(p_name)"), "l": (lambda: F.lower("p_type"), "lower(p_type)"), "n": (lambda: F.length("p_name").cast("long"), "length(p_name)")}),
+    "fn_string_trim_pad": ("part", "p_partkey", {"t": (lambda: F.trim(F.concat(lit("  "), "p_name", lit(" "))), "trim('  ' || p_name || ' ')"), "p": (lambda: F.lpad("p_brand", 12, "*"), "lpad(p_brand, 12, '*')"), "q": (lambda: F.rpad("p_brand", 12, "-"), "rpad(p_brand, 12, '-')")}),
+    "fn_string_slice": ("part", "p_partkey", {"a": (lambda: F.substring("p_name", 2, 3), "substr(p_name, 2, 3)"), "b": (lambda: F.left("p_name", lit(4)), "left(p_name, 4)"), "c": (lambda: F.right("p_name", lit(4)), "right(p_name, 4)")}),
+    "fn_string_split": ("part", "p_partkey", {"a": (lambda: F.split_part("p_name", lit(" "), lit(1)), "split_part(p_name, ' ', 1)"), "n": (lambda: F.size(F.split("p_name", " ")).cast("long"), "len(string_split(p_name, ' '))")}),
+    "fn_string_regex": ("documents", "doc_id", {"a": (lambda: F.regexp_extract("text", "([A-Z][a-z]+)", 1), "regexp_extract(text, '([A-Z][a-z]+)', 1)"), "n": (lambda: F.regexp_count("text", lit("[0-9]+")).cast("long"), "len(regexp_extract_all(text, '[0-9]+'))"), "m": (lambda: F.md5(F.regexp_replace("text", "[aeiou]", "")), "md5(regexp_replace(text, '[aeiou]', '', 'g'))")}),
+    "fn_string_translate": ("part", "p_partkey", {"a": (lambda: F.translate("p_name", "aeiou", "12345"), "translate(p_name, 'aeiou', '12345')"), "b": (lambda: F.replace("p_name", lit("e"), lit("EE")), "replace(p_name, 'e', 'EE')"), "r": (lambda: F.reverse("p_name"), "reverse(p_name)")}),
+    "fn_string_distance": ("part", "p_partkey", {"d": (lambda: F.levenshtein("p_name", "p_type").cast("long"), "levenshtein(p_name, p_type)")}),
+    "fn_string_hash": ("documents", "doc_id", {"a": (lambda: F.md5("text"), "md5(text)"), "b": (lambda: F.sha2("text", 256), "sha256(text)")}),
+    "fn_date_parts": ("orders", "o_orderkey", {"y": (lambda: F.year("o_orderdate").cast("long"), "year(o_orderdate)"), "q": (lambda: F.quarter("o_orderdate").cast("long"), "quarter(o_orderdate)"), "m": (lambda: F.month("o_orderdate").cast("long"), "month(o_orderdate)"), "w": (lambda: (F.dayofweek("o_orderdate") - 1).cast("long"), "dayofweek(o_orderdate)")}),
+    "fn_date_trunc": ("orders", "o_orderkey", {"m": (lambda: F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd"), "strftime(date_trunc('month', o_orderdate), '%Y-%m-%d')"), "q": (lambda: F.date_format(F.date_trunc("quarter", "o_orderdate"), "yyyy-MM-dd"), "strftime(date_trunc('quarter', o_orderdate), '%Y-%m-%d')")}),
+    "fn_date_diff": ("orders", "o_orderkey", {"n": (lambda: F.datediff(F.to_date("o_orderdate"), lit("1995-01-01").cast("date")).cast("long"), "date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE))")}),
+    "fn_date_add": ("orders", "o_orderkey", {"a": (lambda: F.add_months(F.to_date("o_orderdate"), 2).cast("string"), "CAST(CAST(CAST(o_orderdate AS DATE) + INTERVAL 2 MONTH AS DATE) AS VARCHAR)"), "b": (lambda: F.date_add(F.to_date("o_orderdate"), 45).cast("string"), "CAST(CAST(o_orderdate AS DATE) + 45 AS VARCHAR)")}),
+    "fn_date_format": ("orders", "o_orderkey", {"f": (lambda: F.date_format("o_orderdate", "dd/MM/yyyy HH:mm"), "strftime(o_orderdate, '%d/%m/%Y %H:%M')")}),
+    "fn_math_log": ("lineitem", "l_orderkey, l_linenumber", {"a": (lambda: r6(F.log("l_extendedprice")), "round(ln(l_extendedprice), 6)"), "b": (lambda: r6(F.exp(c("l_discount"))), "round(exp(l_discount), 6)"), "s": (lambda: r6(F.sqrt("l_quantity")), "round(sqrt(l_quantity), 6)"), "p": (lambda: r6(F.pow(c("l_quantity"), lit(1.5))), "round(pow(l_quantity, 1.5), 6)")}),
+    "fn_math_round": ("lineitem", "l_orderkey, l_linenumber", {"a": (lambda: F.floor("l_extendedprice").cast("long"), "CAST(floor(l_extendedprice) AS BIGINT)"), "b": (lambda: F.ceil("l_extendedprice").cast("long"), "CAST(ceil(l_extendedprice) AS BIGINT)")}),
+    "fn_math_mod": ("lineitem", "l_orderkey, l_linenumber", {"m": (lambda: c("l_orderkey") % 7, "l_orderkey % 7"), "s": (lambda: F.signum(c("l_quantity") - 25).cast("int"), "CAST(sign(l_quantity - 25) AS INTEGER)"), "a": (lambda: F.abs(c("l_quantity") - 25), "abs(l_quantity - 25)")}),
+    "fn_math_greatest": ("lineitem", "l_orderkey, l_linenumber", {"g": (lambda: F.greatest("l_discount", "l_tax"), "greatest(l_discount, l_tax)"), "l": (lambda: F.least("l_discount", "l_tax"), "least(l_discount, l_tax)")}),
+    "fn_math_trig": ("lineitem", "l_orderkey, l_linenumber", {"s": (lambda: r6(F.sin("l_quantity")), "round(sin(l_quantity), 6)"), "a": (lambda: r6(F.atan2("l_tax", "l_quantity")), "round(atan2(l_tax, l_quantity), 6)")}),
+    "fn_struct_access": ("benchmark", "item_id", {"n": (lambda: F.struct(F.length("text").alias("n"))["n"].cast("long"), "struct_pack(n := length(text)).n")}),
+    "fn_json_get": ("events", "event_id", {"k": (lambda: F.get_json_object("props", "$.k"), "json_extract_string(props, '$.k')")}),
+    "fn_json_struct": ("events", "event_id", {"k": (lambda: F.from_json("props", "k long")["k"], "CAST(json_extract_string(props, '$.k') AS BIGINT)")}),
+    "fn_json_variant": ("events", "event_id", {"k": (lambda: F.variant_get(F.parse_json("props"), "$.k", "long"), "CAST(json_extract_string(props, '$.k') AS BIGINT)")}),
+    "fn_json_out": ("nation", "n_nationkey", {"j": (lambda: F.to_json(F.struct(c("n_nationkey").alias("a"), c("n_name").alias("b"))), """'{"a":' || n_nationkey || ',"b":"' || n_name || '"}'""")}),
+    "fn_array_sort": ("benchmark", "item_id", {"a": (lambda: F.array_sort(F.array_distinct(tokens.words("text"))), f"list_sort(list_distinct({WORDS.format('text')}))")}),
+    "fn_array_slice": ("benchmark", "item_id", {"a": (lambda: F.slice(tokens.words("text"), 2, 3), f"({WORDS.format('text')})[2:4]"), "n": (lambda: F.size(tokens.words("text")).cast("long"), f"len({WORDS.format('text')})")}),
+    "fn_array_hof": ("benchmark", "item_id", {"a": (lambda: F.transform(F.filter(tokens.words("text"), lambda w: F.length(w) > 6), lambda w: F.concat(w, lit('!'))), f"list_transform(list_filter({WORDS.format('text')}, lambda w: length(w) > 6), lambda w: w || '!')"), "n": (lambda: F.aggregate(tokens.words("text"), lit(0), lambda a, w: a + F.length(w)).cast("long"), f"CAST(list_sum(list_transform({WORDS.format('text')}, lambda w: length(w))) AS BIGINT)")}),
+    "fn_array_sets": ("benchmark", "item_id", {"n": (lambda: F.size(F.array_intersect(tokens.words("text"), F.array(lit("the"), lit("idiot"), lit("de")))).cast("long"), f"len(list_intersect({WORDS.format('text')}, ['the', 'idiot', 'de']))")}),
+    "fn_map_lookup": ("nation", "n_nationkey", {"v": (lambda: F.create_map(lit(0), lit("zero"), lit(1), lit("one"))[F.pmod("n_nationkey", lit(3))], "CASE n_nationkey % 3 WHEN 0 THEN 'zero' WHEN 1 THEN 'one' END")}),
 }
 for _name, (_table, _keys, _cols) in _SCALAR.items():
-    add(_name, lambda t, s, d, a=_table, k=_keys, x=_cols: t(a).select(*k.split(", "), *[v.alias(n) for n, (v, _) in x.items()]), f"SELECT {_keys}, " + ", ".join(f"{q} AS {n}" for n, (_, q) in _cols.items()) + f" FROM {_table}")
+    add(_name, lambda t, s, d, a=_table, k=_keys, x=_cols: t(a).select(*k.split(", "), *[v().alias(n) for n, (v, _) in x.items()]), f"SELECT {_keys}, " + ", ".join(f"{q} AS {n}" for n, (_, q) in _cols.items()) + f" FROM {_table}")
 add("fn_array_explode", lambda t, s, d: t("benchmark").select("item_id", F.explode(tokens.words("text")).alias("w")).groupBy("w").agg(F.count("*").alias("n")), f"SELECT w, count(*) AS n FROM (SELECT unnest({WORDS.format('text')}) AS w FROM benchmark) GROUP BY w")
 add("fn_array_posexplode", lambda t, s, d: t("benchmark").select("item_id", F.posexplode(tokens.words("text")).alias("pos", "w")).where("pos < 3").select("item_id", c("pos").cast("long").alias("pos"), "w"),
     f"SELECT item_id, i - 1 AS pos, w[i] AS w FROM (SELECT item_id, {WORDS.format('text')} AS w FROM benchmark), LATERAL (SELECT unnest(generate_series(1, least(3, len(w)))) AS i)")
