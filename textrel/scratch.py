@@ -12,6 +12,10 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: Rows of a key and a few flags that every executor may hold at once (some tens of MB).
+BROADCAST_ROWS = 1_000_000
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -27,6 +31,11 @@ def shared_root(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+def bounded(small: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """Mark a narrow stored frame for broadcast if a count shows it to be within bounds; else a shuffled join is left."""
+    return F.broadcast(small) if small.count() <= rows else small
+
+
 class Scratch:
     """A folder of staged tables for one run of one operator."""
 
@@ -42,6 +51,11 @@ class Scratch:
         df.write.mode("overwrite").parquet(self.path(name))
         return self.spark.read.schema(df.schema).parquet(self.path(name))
 
+    def kept(self, df: DataFrame, name: str) -> DataFrame:
+        """Stage ``df`` unless it is nothing but a stored table already."""
+        stored = df._jdf.queryExecution().analyzed().getClass().getSimpleName() == "LogicalRelation"
+        return df if stored else self.table(df, name)
+
     def drop(self, name: str) -> None:
         """Delete a staged table that no later frame reads."""
         jvm = self.spark._jvm
