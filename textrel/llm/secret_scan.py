@@ -24,6 +24,8 @@ from operator import and_, or_
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from textrel.scratch import Scratch, bounded
+
 #: Literal alternatives, and characters of a class, followed before a part counts as open.
 MOST_STRINGS, MOST_CLASS = 256, 4
 
@@ -141,7 +143,8 @@ def _with_candidates(docs: DataFrame, rules, key: str, text: str) -> tuple[DataF
     if not _grams(rules):
         return docs.withColumn("__rules", F.lit(None).cast("array<string>")), {r.kind: F.lit(True) for r in rules}
     found = candidates(postings(docs.select(F.col(key), body.alias(text)), rules, key, text), rules).withColumnRenamed("rules", "__rules")
-    joined = docs.join(found, docs[key].eqNullSafe(found["key"]), "left").select(*[docs[c] for c in docs.columns], "__rules")
+    found = Scratch(docs.sparkSession, "secrets").table(found, "candidates")
+    joined = docs.join(bounded(found), docs[key].eqNullSafe(found["key"]), "left").select(*[docs[c] for c in docs.columns], "__rules")
     scan = {r.kind: F.coalesce(F.array_contains("__rules", r.kind), F.lit(False)) if trigram_query(r.pattern) else F.lit(True) for r in rules}
     return joined, scan
 

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from textrel.llm.components import LocalUnion, connected_components
-from textrel.scratch import Scratch
+from textrel.scratch import Scratch, bounded
 
 SEED = 42
 BITS = 64
@@ -176,8 +176,10 @@ def _trie_tasks(led: DataFrame, width: list[int], share: int, budget: int, count
         union = LocalUnion(len(rows))
         if low == high or 0 < split < len(rows):
             trie_pairs(rows, split, depth, width[part], share, budget, union, wide)
-        a, b = union.edges()
-        return pa.table({"a": ids[a], "b": ids[b]})
+        least = np.full(len(ids), np.iinfo(np.int64).max)
+        np.minimum.at(least, union.label, ids)  # tasks that find the same group then agree on its centre
+        ends = least[union.label]
+        return pa.table({"a": ids[ids != ends], "b": ends[ids != ends]})
 
     return tasks.groupBy("part", "low", "high").applyInArrow(edges, "a long, b long")
 
@@ -262,7 +264,7 @@ def one_of_each(docs: DataFrame, found: DataFrame, key: str = "doc_id") -> DataF
     """Keep the least key of every group of ``found`` (key, component); rows that repeat a key are one document."""
     found = Scratch(docs.sparkSession, "simhash-kept").table(found.select(key, "component"), "found")
     others = found.where(F.col(key) != F.col("component")).select(key).distinct()
-    kept = docs.join(others, key, "left_anti")
+    kept = docs.join(bounded(others), key, "left_anti")
     again = found.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").select(key)
     if again.isEmpty():
         return kept
