@@ -9,6 +9,8 @@ from textrel.functions.similarity import all_pairs, as_maps, dot, verify
 from textrel.functions.tokens import words
 from textrel.operators.index import column_stats, impact_order
 from textrel.operators.rank import top_r
+from textrel.operators.search_batch import reached
+from textrel.scratch import Scratch
 
 #: Rows of a side beyond which scoring the whole cross product is refused.
 CROSS_ROWS = 20_000
@@ -24,20 +26,28 @@ def naive(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
     return top_r(_best_per_left(all_pairs(left, right), r), r, ["l", "r"])
 
 
-def maxscore_probes(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
-    """Return the probes that per-text pruning opens: those whose bound reaches the text's own r-th score."""
+def _floors(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
+    """Return all probes with ``floor``, the r-th best score that their text's first probe alone finds."""
     probes = impact_order(left, column_stats(right))
     seeds = probes.where("j = 1").select(F.col("id").alias("l"), "term").join(right.select(F.col("id").alias("r"), "term"), "term").select("l", "r")
     own = _best_per_left(verify(seeds, left, right), r).groupBy("l").agg(F.count("*").alias("n"), F.min("score").alias("s"))
     floor = own.select(F.col("l").alias("id"), F.when(F.col("n") >= r, F.col("s")).otherwise(0.0).alias("floor"))
-    return probes.join(floor, "id").where(F.col("bound") >= F.col("floor") - 1e-8).drop("floor")
+    return probes.join(floor, "id")
+
+
+_OPENS = "bound >= floor - 1e-8"
+
+
+def maxscore_probes(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
+    """Return the probes that per-text pruning opens: those whose bound reaches the text's own r-th score."""
+    return _floors(left, right, r).where(_OPENS).drop("floor")
 
 
 def maxscore(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
     """Rank the right column for every left text, opening no term that cannot change its list, and merge."""
-    opened = maxscore_probes(left, right, r).select(F.col("id").alias("l"), "term")
-    pairs = opened.join(right.select(F.col("id").alias("r"), "term"), "term").select("l", "r").distinct()
-    return top_r(_best_per_left(verify(pairs, left, right), r), r, ["l", "r"])
+    probes = Scratch(left.sparkSession, "maxscore").table(_floors(left, right, r), "probes")
+    scored = reached(probes, F.expr(_OPENS), left, right, lambda most: most >= F.col("floor") - 1e-8)
+    return top_r(_best_per_left(scored, r), r, ["l", "r"])
 
 
 def cross(left: DataFrame, right: DataFrame, r: int) -> DataFrame:

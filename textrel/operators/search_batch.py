@@ -14,6 +14,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from textrel.functions.scores import clamp
 from textrel.functions.similarity import verify
 from textrel.operators.index import column_stats, impact_order
 from textrel.operators.rank import top_r
@@ -35,10 +36,12 @@ class SearchLog:
 
     @property
     def probes(self) -> int:
-        return sum(p for _, p, _ in self.rounds)
+        """Probes of the last round, which holds those of the rounds before."""
+        return self.rounds[-1][1]
 
     @property
     def postings(self) -> int:
+        """Postings read, counted again for each round that read them."""
         return sum(n for _, _, n in self.rounds)
 
 
@@ -47,6 +50,24 @@ def _pairs(probes: DataFrame, right: DataFrame, keep) -> DataFrame:
     return (met if keep is None else met.where(keep)).distinct()
 
 
+def reached(probes: DataFrame, opens, left: DataFrame, right: DataFrame, reaches, keep=None) -> DataFrame:
+    """Return (l, r, score) of the pairs that opened probes find and that can reach their threshold.
+
+    ``opens`` is a condition on probes. ``reaches`` is a condition on l's row of
+    ``probes`` columns, ``part`` (what the opened probes of a pair add up to) and
+    ``rest`` (what l's other probes can still add).
+    """
+    more = [c for c in probes.columns if c not in ("id", "j", "term", "w", "df", "impact", "bound")]
+    opened = probes.where(opens).select(F.col("id").alias("l"), "term", F.col("w").alias("wl"), *more)
+    met = opened.join(right.select(F.col("id").alias("r"), "term", F.col("w").alias("wr")), "term")
+    met = met if keep is None else met.where(keep)
+    parts = met.groupBy("l", "r", *more).agg(F.sum(F.col("wl") * F.col("wr")).alias("part"))
+    rest = probes.where(~opens).groupBy(F.col("id").alias("l")).agg(F.max("bound").alias("rest"))
+    found = parts.join(rest, "l", "left").where(reaches(F.col("part") + F.coalesce("rest", F.lit(0.0))))
+    whole = found.where("rest IS NULL").select("l", "r", clamp(F.col("part")).alias("score"))
+    return whole.unionByName(verify(found.where("rest IS NOT NULL").select("l", "r"), left, right))
+
+
 def _rth(scored: DataFrame, r: int) -> float:
     """Return the r-th best score, or 0 if there are fewer; r doubles at most reach the driver's one row."""
     row = scored.orderBy(F.desc("score")).limit(r).agg(F.count("*").alias("n"), F.min("score").alias("s")).first()
@@ -60,24 +81,27 @@ def sim_join(left: DataFrame, right: DataFrame, r: int, keep=None, seed: bool =
     search may stop early: every score is within a factor 1 + e of the exact one.
     """
     scratch, log = Scratch(left.sparkSession, "sim-join"), SearchLog()
-    left, right = scratch.table(left, "left"), scratch.table(right, "right")
+    left, right = scratch.kept(left, "left"), scratch.kept(right, "right")
     probes = scratch.table(impact_order(left, column_stats(right), cap), "probes")
     tau = 0.0
     if seed:
         first = probes.where("j = 1").orderBy(F.desc("bound"), "df", "id").limit(max(4 * r, 200)).where(F.col("df") <= 50 + r)
         tau = log.seeded = _rth(verify(_pairs(first, right, keep), left, right), r)
-    cost = probes.where(F.col("bound") >= tau - SLACK).agg(F.coalesce(F.sum("df"), F.lit(0)).alias("n")).first()["n"]
-    steps = BANDS if cost > ONE_PASS else (1.0,)
-    top, best = float("inf"), None
+    opens = F.col("bound") >= tau - SLACK
+    work = probes.where(opens).agg(F.count("*").alias("p"), F.coalesce(F.sum("df"), F.lit(0)).alias("n")).first()
+    steps = BANDS if work["n"] > ONE_PASS else (1.0,)
+    best = None
     for k, share in enumerate(steps):
-        low = max(tau, 1 - share * (1 - tau)) if share < 1 else tau
-        band = probes.where((F.col("bound") >= low * (1 + slack) - SLACK) & (F.col("bound") < top))
-        opened = band.agg(F.count("*").alias("p"), F.coalesce(F.sum("df"), F.lit(0)).alias("n")).first()
-        log.rounds.append((low, opened["p"], opened["n"]))
-        found = verify(_pairs(band, right, keep), left, right).orderBy(F.desc(F.round("score", 9)), "l", "r").limit(r)
-        best = scratch.table(found if best is None else best.unionByName(found).distinct(), f"best-{k}")
-        tau, top = max(tau, _rth(best, r)), low * (1 + slack) - SLACK
-        if tau * (1 + slack) - SLACK >= top:
+        low = max(tau, 1 - share * (1 - tau)) * (1 + slack)
+        opens = F.col("bound") >= low - SLACK
+        if len(steps) > 1:
+            work = probes.where(opens).agg(F.count("*").alias("p"), F.coalesce(F.sum("df"), F.lit(0)).alias("n")).first()
+        log.rounds.append((low, work["p"], work["n"]))
+        floor = tau
+        found = reached(probes, opens, left, right, lambda most: most >= floor - SLACK, keep).orderBy(F.desc(F.round("score", 9)), "l", "r").limit(r)
+        best = scratch.table(found, f"best-{k}")
+        tau = max(tau, _rth(best, r))
+        if tau * (1 + slack) >= low:
             break
     log.threshold = tau
     return top_r(best, r, ["l", "r"]), log
@@ -89,5 +113,5 @@ def similar(bounds: DataFrame, probes: DataFrame, left: DataFrame, right: DataFr
     ``bounds`` gives each bound text l the best score ``s`` of a partial answer
     that holds it; a probe is opened if that score times its bound is enough.
     """
-    opened = probes.join(bounds, probes["id"] == bounds["l"]).where(F.col("s") * F.col("bound") >= tau - SLACK).select("id", "term")
-    return verify(_pairs(opened, right, None), left, right)
+    own = probes.join(bounds.withColumnRenamed("l", "id"), "id")
+    return reached(own, F.col("s") * F.col("bound") >= tau - SLACK, left, right, lambda most: F.col("s") * most >= tau - SLACK)

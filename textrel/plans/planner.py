@@ -15,13 +15,13 @@ from textrel.operators.search_batch import SLACK, similar
 from textrel.plans.query import SoftQuery, owner
 from textrel.scratch import Scratch
 
-#: Thresholds tried in turn until r answers reach one.
-GUESSES = (0.9, 0.7, 0.5, 0.3, 0.1, 0.0)
+#: Partial answers kept at each step of the greedy pass that finds a first threshold.
+BEAM = 200
 
 
 @dataclass
 class PlanLog:
-    """The start of each component, the literals in their order, and the thresholds tried."""
+    """The start of each component, the literals in their order, and each component's threshold."""
 
     starts: list[str] = field(default_factory=list)
     steps: list[tuple[str, str]] = field(default_factory=list)
@@ -39,6 +39,7 @@ class Planner:
         self.sizes = {a: rel.frame.count() for a, rel in query.relations.items()}
         self._vectors: dict = {}
         self._probes: dict = {}
+        self.runs = 0
 
     def vectors(self, end: str) -> DataFrame:
         """Return a variable's column vectors, or a constant's with weights borrowed from the first column it meets."""
@@ -89,8 +90,12 @@ class Planner:
         rows = self.query.relations[alias].rows()
         return frontier.join(rows, frontier[alias] == rows["id"]).withColumn("score", F.col("score") * F.col("s")).drop("id", "s")
 
-    def run(self, start: str, steps: list[tuple[str, str, str]], tau: float) -> DataFrame:
-        """Return a component's bindings of at least ``tau`` (all of positive score at 0)."""
+    def run(self, start: str, steps: list[tuple[str, str, str]], tau: float, beam: int | None = None) -> DataFrame:
+        """Return a component's bindings of at least ``tau`` (all of positive score at 0).
+
+        With ``beam`` only so many best partial answers go on from each step.
+        """
+        self.runs += 1
         spark = self.scratch.spark
         if start.startswith("$"):
             now = spark.createDataFrame([(0, 1.0)], f"`{start}` long, score double")
@@ -116,6 +121,9 @@ class Planner:
                 now = self.bind(now, v)
             bound |= {u, v}
             now = now.where(keep)
+            if beam:
+                now = now.orderBy(F.desc("score"), *[F.col(f"`{x}`") for x in sorted(bound)]).limit(beam)
+            now = self.scratch.table(now, f"run-{self.runs}-{len(bound)}-{kind}-{a}-{b}".replace("$", "_"))
         return now
 
     def _equal(self, now: DataFrame, a: str, b: str, bound: set[str]) -> DataFrame:
@@ -136,16 +144,16 @@ class Planner:
         tops = []
         for n, (start, steps) in enumerate(parts):
             own = [a for a in aliases if a == start or a in {owner(e) for _, x, y in steps for e in (x, y)}]
-            guesses = (0.0,) if r is None and min_score is None else (min_score,) if r is None else (0.0,) if not steps else GUESSES
-            for tau in guesses:
-                self.log.thresholds.append(tau)
-                found = self.run(start, steps, tau if len(parts) == 1 or r is not None else 0.0).select(*own, "score")
-                if r is not None:
-                    found = found.orderBy(F.desc(F.round("score", 9)), *own).limit(r)
-                found = self.scratch.table(found, f"answers-{n}-{tau}")
-                # the r-th score must reach the threshold, else an unseen binding might beat it
-                if r is None or tau == 0 or found.count() == r:
-                    break
+            tau = min_score if r is None and min_score is not None and len(parts) == 1 else 0.0
+            if r is not None and steps:
+                greedy = self.run(start, steps, 0.0, max(BEAM, 2 * r))
+                row = greedy.orderBy(F.desc("score")).limit(r).agg(F.count("*").alias("n"), F.min("score").alias("s")).first()
+                tau = row["s"] if row["n"] == r else 0.0  # any r answers bound the r-th score from below
+            self.log.thresholds.append(tau)
+            found = self.run(start, steps, tau).select(*own, "score")
+            if r is not None:
+                found = found.orderBy(F.desc(F.round("score", 9)), *own).limit(r)
+            found = self.scratch.table(found, f"answers-{n}")
             tops.append(found)
         out = tops[0]
         for other in tops[1:]:  # r rows by r rows, or the caller asked for the whole product
