@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from textrel.llm.encoding import release
 from textrel.llm.fm_index import FMIndex
 
 #: Bytes of benchmark text that one pass carries.
@@ -173,6 +174,7 @@ def find_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10, key: s
                         [*columns, pa.array(counts), pa.array([[{"start": a, "stop": b} for a, b in s] for s in spans], old.type), pa.array(items, part.column(batch.num_columns - 1).type)],
                         schema=part.schema,
                     )
+            release()
 
         return rows
 

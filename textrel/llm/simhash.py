@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from textrel.llm.components import LocalUnion, connected_components
+from textrel.llm.encoding import release
 from textrel.scratch import Scratch, bounded
 
 SEED = 42
@@ -66,6 +67,7 @@ def fingerprints(docs: DataFrame, size: int, key: str = "doc_id", text: str = "t
         for batch in batches:
             prints = np.array([fingerprint(t, size) for t in batch.column(1).to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints.view(np.int64))], ["key", "fp"])
+        release()
 
     return docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary")).mapInArrow(rows, "key long, fp long")
 
@@ -176,6 +178,8 @@ def _trie_tasks(led: DataFrame, width: list[int], share: int, budget: int, count
         union = LocalUnion(len(rows))
         if low == high or 0 < split < len(rows):
             trie_pairs(rows, split, depth, width[part], share, budget, union, wide)
+        if len(ids) > NODE_SIZE:
+            release()
         least = np.full(len(ids), np.iinfo(np.int64).max)
         np.minimum.at(least, union.label, ids)  # tasks that find the same group then agree on its centre
         ends = least[union.label]
@@ -227,6 +231,7 @@ def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share
         for batch in batches:
             prints = [wide_fingerprint(t, size) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.binary())], ["key", "fp"])
+        release()
 
     prints = scratch.table(docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary")).mapInArrow(rows, "key long, fp binary"), "prints")
     nodes = scratch.table(prints.where("key is not null").groupBy("fp").agg(F.min("key").alias("id")), "nodes")
@@ -243,6 +248,7 @@ def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share
                 lifted[:, : packed.shape[1]] = packed
                 fp = lifted.view(">u8").ravel().astype(np.uint64).view(np.int64)
                 yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(np.full(len(batch), t, np.int32)), pa.array(fp), batch.column(0)], ["id", "part", "fp", "wide"])
+        release()
 
     led = nodes.select("fp", "id").mapInArrow(leading, "id long, part int, fp long, wide binary")
     roots = connected_components(_trie_tasks(led, [lead] * tables, share, budget, count, node_size), scratch)

@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from textrel.llm.encoding import release
+
 PER_CLASS, SAMPLE_BYTES = 4000, 48 << 20
 #: Lengths of word beginnings that serve as features beside whole words.
 STEMS = (4, 5, 6, 7)
@@ -171,6 +173,7 @@ def score_documents(docs: DataFrame, model: SentenceModel, key: str = "doc_id",
             found = [model.score(t or "", known) for t in batch.column(at).to_pylist()]
             guilty = pa.array([[{"start": a, "stop": b, "score": s} for a, b, s in g] for _, g in found], batch.schema.types[-1])
             yield pa.RecordBatch.from_arrays([*batch.columns[:-2], pa.array([s for s, _ in found], pa.float64()), guilty], schema=batch.schema)
+        release()
 
     return out.mapInArrow(rows, out.schema)
 
