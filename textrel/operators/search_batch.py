@@ -74,15 +74,16 @@ def _rth(scored: DataFrame, r: int) -> float:
     return row["s"] if row["n"] == r else 0.0
 
 
-def sim_join(left: DataFrame, right: DataFrame, r: int, keep=None, seed: bool = True, slack: float = 0.0, cap: bool = True) -> tuple[DataFrame, SearchLog]:
+def sim_join(left: DataFrame, right: DataFrame, r: int, keep=None, seed: bool = True, slack: float = 0.0, cap: bool = True, stats: DataFrame | None = None) -> tuple[DataFrame, SearchLog]:
     """Return the r most similar pairs (l, r, score, rank) of two columns' unit vectors, and the log.
 
     ``keep`` is a condition on l and r (for a self-join). With ``slack`` e the
     search may stop early: every score is within a factor 1 + e of the exact one.
+    ``stats`` are the right column's statistics, if they are kept with its index.
     """
     scratch, log = Scratch(left.sparkSession, "sim-join"), SearchLog()
     left, right = scratch.kept(left, "left"), scratch.kept(right, "right")
-    probes = scratch.table(impact_order(left, column_stats(right), cap), "probes")
+    probes = scratch.table(impact_order(left, column_stats(right) if stats is None else stats, cap), "probes")
     tau = 0.0
     if seed:
         first = probes.where("j = 1").orderBy(F.desc("bound"), "df", "id").limit(max(4 * r, 200)).where(F.col("df") <= 50 + r)
