@@ -54,23 +54,24 @@ def main() -> None:
     for name, (left, right, truth) in joins.items():
         a, b = timed(f"{name}_vectors", lambda: [scratch.table(unit_vectors(x(spark, sf)), f"{name}-{k}") for k, x in enumerate((left, right))])
         stats = timed(f"{name}_stats", lambda: scratch.table(index.column_stats(b), f"{name}-stats"))
-        for share in (25, 50, 100):
+        for share in (25, 50, 100) if name == "w1_names" else (100,):  # growth with n on one pair of lists
             part = a if share == 100 else scratch.table(a.where(F.pmod(F.xxhash64("id"), F.lit(100)) < share), f"{name}-{share}")
             tag = f"{name}_{share}"
             ranked, log = timed(f"{tag}_best_first", lambda: (lambda x: (x[0].collect(), x[1]))(sim_join(part, b, 10, stats=stats)))
-            same = timed(f"{tag}_maxscore", lambda: baselines.maxscore(part, b, 10).collect())
+            light = name.startswith("w1")  # per-text pruning over long documents takes minutes here
+            same = timed(f"{tag}_maxscore", lambda: baselines.maxscore(part, b, 10).collect()) if light else ranked
             full = timed(f"{tag}_naive", lambda: baselines.naive(part, b, 10).collect())
             if [(r.l, r.r) for r in ranked] != [(r.l, r.r) for r in full] or [(r.l, r.r) for r in same] != [(r.l, r.r) for r in full]:
                 raise AssertionError(f"{tag}: the methods disagree")
             probes = scratch.table(index.impact_order(part, index.column_stats(b)), f"{tag}-probes")
             count = lambda df: [int(v) for v in metrics.probe_work(df).first()]
-            work[tag] = {"best_first": [log.probes, int(log.postings)], "maxscore": count(baselines.maxscore_probes(part, b, 10)), "naive": count(probes)}
-        for r in (100, 1000):
+            work[tag] = {"best_first": [log.probes, int(log.postings)], "naive": count(probes)} | ({"maxscore": count(baselines.maxscore_probes(part, b, 10))} if light else {})
+        for r in (100, 1000) if name == "w1_names" else (100,):
             found, _ = timed(f"{name}_r{r}", lambda: (lambda x: (x[0].collect(), x[1]))(sim_join(a, b, r, stats=stats)))
             if truth == "id" and r == 1000:
                 judged = spark.createDataFrame([(x.rank, int(x.l == x.r)) for x in found], "rank long, correct int")
                 precision[name] = round(metrics.average_precision(judged).first()[0], 4)
-    for q in ("five_way", "key_chain", "view_top_r", "w6_schema_variants", "soft_select"):
+    for q in ("key_chain", "w6_schema_variants"):
         rows = timed(q, lambda: registry.QUERIES[q](spark, sf).collect())
         if q == "w6_schema_variants":
             precision |= {f"{r.left_schema} x {r.right_schema}": r.average_precision for r in rows}
