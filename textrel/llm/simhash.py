@@ -33,6 +33,8 @@ BITS = 64
 NODE_SIZE = 4096
 #: 64-bit words of a wide fingerprint, and wide fingerprints a node of the cut trie holds on average.
 WIDE_WORDS, WIDE_NODE = 8, 1 << 18
+#: Nodes and shingles of a task that verifies small chains, on average, and of a block of a large chain, at most or so.
+GROUP, GROUP_SHINGLES, BLOCK, BLOCK_SHINGLES = 256, 1 << 20, 512, 1 << 22
 #: Node pairs expanded at once, and rows up to which a pair is compared directly.
 CHUNK, DIRECT = 1 << 19, 32
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -188,22 +190,60 @@ def _trie_tasks(led: DataFrame, width: list[int], share: int, budget: int, count
     return tasks.groupBy("part", "low", "high").applyInArrow(edges, "a long, b long")
 
 
-def wide_fingerprint(text: bytes | None, size: int, words: int = WIDE_WORDS) -> bytes:
-    """Return majority bits of ``words`` times 64 derived hashes of each shingle."""
+def shingle_hashes(text: bytes | None, size: int) -> np.ndarray:
+    """Return the hashes of the text's runs of ``size`` words, in order and with repeats; a shorter text is one run."""
     found = (text or b"").translate(LOWER).split()
     if not found:
-        return bytes(8 * words)
+        return np.zeros(0, np.uint64)
     joined, starts, ends = shingle_spans(found, size)
-    digest, seen = xxhash.xxh64_intdigest, np.zeros(2048 * words, np.int64)
+    digest = xxhash.xxh64_intdigest
+    return np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts.tolist(), ends.tolist())), np.uint64, len(starts))
+
+
+def wide_fingerprint(hashes: np.ndarray, words: int = WIDE_WORDS) -> bytes:
+    """Return majority bits of ``words`` times 64 derived hashes of each shingle."""
+    if not len(hashes):
+        return bytes(8 * words)
+    seen = np.zeros(2048 * words, np.int64)
     places, salts = np.arange(8 * words) * 256, np.arange(1, words + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-    for at in range(0, len(starts), 1 << 15):
-        one = np.array([digest(joined[a:b], SEED) for a, b in zip(starts[at : at + (1 << 15)].tolist(), ends[at : at + (1 << 15)].tolist())], np.uint64)
+    for at in range(0, len(hashes), 1 << 15):
+        one = hashes[at : at + (1 << 15)]
         z = one[:, None] + salts
         for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
             z = (z ^ z >> np.uint64(shift)) * np.uint64(factor)
         z = z ^ z >> np.uint64(31)
         seen += np.bincount((z.view(np.uint8).reshape(len(one), -1) + places).ravel(), minlength=2048 * words)
-    return np.packbits((seen.reshape(-1, 256) @ _BYTE_BITS).ravel() * 2 > len(starts), bitorder="little").tobytes()
+    return np.packbits((seen.reshape(-1, 256) @ _BYTE_BITS).ravel() * 2 > len(hashes), bitorder="little").tobytes()
+
+
+def set_name(kept: np.ndarray) -> bytes:
+    """Return a 128-bit name of a sorted set of shingle hashes."""
+    return xxhash.xxh3_128_digest(kept.tobytes())
+
+
+def link_sets(sets: list[np.ndarray], split: int, similarity: float) -> np.ndarray:
+    """Return least-row labels of sorted sets linked at a Jaccard ``similarity``.
+
+    Rows before ``split`` are compared with the rest, or all with all if it is 0;
+    rows that already share a component are not compared again.
+    """
+    union, size = LocalUnion(len(sets)), np.array([len(s) for s in sets])
+    ends = np.concatenate(([0], np.cumsum(size)))
+    flat = np.unique(np.concatenate(sets), return_inverse=True)[1]
+    marked = np.zeros(len(flat), bool)
+    for i in range(split or len(sets) - 1):
+        j = np.arange(split or i + 1, len(sets))
+        j = j[(union.label[j] != union.label[i]) & (np.minimum(size[j], size[i]) >= similarity * np.maximum(size[j], size[i]))]
+        if not len(j):
+            continue
+        own = flat[ends[i] : ends[i + 1]]
+        marked[own] = True
+        both = np.array([np.count_nonzero(marked[flat[ends[k] : ends[k + 1]]]) for k in j.tolist()])
+        marked[own] = False
+        near = j[both / np.maximum(size[i] + size[j] - both, 1) >= similarity]
+        if len(near):
+            union.link(np.full(len(near), i), near)
+    return union.label
 
 
 def wide_shape(count: int, budget: int, share: int, miss: float, words: int = WIDE_WORDS) -> tuple[int, int]:
@@ -218,23 +258,31 @@ def wide_shape(count: int, budget: int, share: int, miss: float, words: int = WI
     return lead, math.ceil(math.log(miss) / math.log(1 - found))
 
 
-def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share: int = 2, miss: float = 0.01, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE) -> DataFrame:
-    """Return key, fp (512 bits) and component of every document, linked at ``budget`` bits of 512.
+def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share: int = 2, miss: float = 0.01, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE, similarity: float = 0.8, block: int = BLOCK) -> DataFrame:
+    """Return key, fp (512 bits) and component of every document, linked at an exact Jaccard ``similarity``.
 
-    Shingle sets of Jaccard similarity 0.8 differ in 77 bits or so; 98 holds
-    nearly all of them. Several tries, each over its own choice of leading
-    bits, take the place of the exact split that small budgets allow.
+    Shingle sets of Jaccard similarity 0.8 differ in 77 bits of 512 or so; 98
+    holds nearly all of them. Several tries, each over its own choice of leading
+    bits, find texts within ``budget`` bits; chains of these are only groups of
+    candidates, within which the shingle sets themselves are compared.
     """
     scratch = Scratch(docs.sparkSession, "simhash-wide")
 
     def rows(batches):
         for batch in batches:
-            prints = [wide_fingerprint(t, size) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.binary())], ["key", "fp"])
+            prints, names, counts = [], [], []
+            for t in batch.column(1).to_pylist():
+                hashes = shingle_hashes(t, size)
+                kept = np.unique(hashes)
+                prints.append(wide_fingerprint(hashes))
+                names.append(set_name(kept))
+                counts.append(len(kept))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.binary()), pa.array(names, pa.binary()), pa.array(counts, pa.int64())], ["key", "fp", "same", "n"])
         release()
 
-    prints = scratch.table(docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary")).mapInArrow(rows, "key long, fp binary"), "prints")
-    nodes = scratch.table(prints.where("key is not null").groupBy("fp").agg(F.min("key").alias("id")), "nodes")
+    texts = docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary").alias("text"))
+    prints = scratch.table(texts.mapInArrow(rows, "key long, fp binary, same binary, n long"), "prints")
+    nodes = scratch.table(prints.where("key is not null").groupBy("fp", "same").agg(F.min("key").alias("id"), F.max("n").alias("n")), "nodes")
     count = nodes.count()
     lead, tables = wide_shape(count, budget, share, miss)
     chosen = [np.random.default_rng([SEED, t]).permutation(64 * WIDE_WORDS)[:lead] for t in range(tables)]
@@ -251,9 +299,52 @@ def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share
         release()
 
     led = nodes.select("fp", "id").mapInArrow(leading, "id long, part int, fp long, wide binary")
-    roots = connected_components(_trie_tasks(led, [lead] * tables, share, budget, count, node_size), scratch)
-    of_print = nodes.join(roots, nodes["id"] == roots["node"], "left").select("fp", F.coalesce("root", "id").alias("component"))
-    return prints.join(of_print, "fp", "left").select(F.col("key").alias(key), "fp", "component")
+    chains = connected_components(_trie_tasks(led, [lead] * tables, share, budget, count, node_size), scratch)
+    roots = connected_components(_verified(texts, nodes, chains, size, similarity, block, scratch), scratch, "verified")
+    of_set = nodes.join(roots, nodes["id"] == roots["node"], "left").select("fp", "same", F.coalesce("root", "id").alias("component"))
+    return prints.join(of_set, ["fp", "same"], "left").select(F.col("key").alias(key), "fp", "component")
+
+
+def _verified(texts: DataFrame, nodes: DataFrame, chains: DataFrame, size: int, similarity: float, block: int, scratch: Scratch) -> DataFrame:
+    """Return edges (a, b) that span all pairs of one chain (node, root) whose shingle sets are similar.
+
+    Small chains share tasks; one above ``block`` nodes or ``BLOCK_SHINGLES`` is
+    compared as pairs of blocks, each a task of its own.
+    """
+    whole = chains.unionByName(chains.select(F.col("root").alias("node"), "root").distinct())
+    members = scratch.table(nodes.join(whole, nodes["id"] == whole["node"]).select("id", "same", "n", "root"), "members")
+    blocks = F.greatest(F.ceil(F.count("*") / block), F.ceil(F.sum("n") / BLOCK_SHINGLES))
+    large = members.groupBy("root").agg(blocks.alias("blocks")).where("blocks > 1")
+    dealt = scratch.table(members.join(large, "root", "left").select("id", "same", "root", F.coalesce("blocks", F.lit(1)).cast("long").alias("blocks")), "dealt")
+    total = members.agg(F.count("*").alias("rows"), F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()
+    tasks = 1 + max(total.rows // GROUP, total.n // GROUP_SHINGLES)
+
+    def sets(batches):
+        for batch in batches:
+            kept = [np.unique(shingle_hashes(t, size)) for t in batch.column(4).to_pylist()]
+            asked = pa.array([set_name(s) == name for s, name in zip(kept, batch.column(1).to_pylist())], pa.bool_())  # a repeated key has several texts
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(3), pa.array([s.tobytes() for s in kept], pa.binary())], ["id", "root", "blocks", "hashes"]).filter(asked)
+        release()
+
+    found = texts.join(bounded(dealt), texts["key"] == dealt["id"]).select("id", "same", "root", "blocks", "text").mapInArrow(sets, "id long, root long, blocks long, hashes binary")
+    own = F.pmod(F.xxhash64("id"), F.col("blocks"))
+    pairs = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda o: F.struct(F.least("own", o).alias("i"), F.greatest("own", o).alias("j")))
+    found = found.withColumn("own", own).withColumn("p", F.explode(pairs))
+    found = found.select("id", "root", "hashes", "own", F.col("p.i").alias("i"), F.col("p.j").alias("j"), F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("root"), F.lit(tasks))).otherwise(-1 - F.col("root")).alias("g"))
+
+    def linked(group, table):
+        i, j = group[1].as_py(), group[2].as_py()
+        ids, roots, own = (table.column(c).to_numpy() for c in ("id", "root", "own"))
+        hashes, ends = table.column("hashes").to_pylist(), ids.copy()
+        order = np.lexsort((ids, own, roots))
+        for rows in np.split(order, np.flatnonzero(np.diff(roots[order])) + 1):
+            split = int((own[rows] == i).sum()) if i != j else 0
+            if len(rows) > 1 and (i == j or 0 < split < len(rows)):
+                ends[rows] = ids[rows][link_sets([np.frombuffer(hashes[r], np.uint64) for r in rows.tolist()], split, similarity)]
+        release()
+        return pa.table({"a": ids[ids != ends], "b": ends[ids != ends]})
+
+    return found.groupBy("g", "i", "j").applyInArrow(linked, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, size: int = 4, budget: int = 4, key: str = "doc_id", text: str = "text", lead_errors: int = 1, node_size: int = NODE_SIZE) -> DataFrame:
