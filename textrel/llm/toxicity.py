@@ -1,9 +1,13 @@
 """Toxicity by multiple-instance learning over sentences (operator 10).
 
 A document is a bag of sentences. Each sentence has a logistic score from its
-words and word beginnings; the document's score is their noisy-or, and only
-document labels train it: the loss of a bag flows back to its sentences. The
-sentences that carry a toxic document's score are located by their own scores.
+words and word beginnings, and only document labels train it, through the bag's
+noisy-or: its loss flows back to the sentences. The sentences that carry a toxic
+document's score are located by their own scores.
+
+A document's score is the noisy-or of its sentences of one half or more, or the
+score of its worst sentence if none is. The many sentences below one half add
+nothing, so clean texts put together stay clean, however long they get.
 
 The fit uses a bounded sample: at most ``per_class`` labelled rows of each
 class and ``sample_bytes`` of text, in the order of a hash of their ids, so it
@@ -107,7 +111,7 @@ class SentenceModel:
 
     def score(self, text: str, known: Known) -> tuple[float, list[tuple[int, int, float]]]:
         """Return the document's score and its offending sentences as (start, stop, score) in code points."""
-        weights, stay, guilty = self.weights, 0.0, []
+        weights, worst, stay, guilty = self.weights, 0.0, 0.0, []
         for m in SENTENCE.finditer(text):
             words = WORD.findall(m[0].lower())
             if words:
@@ -116,10 +120,12 @@ class SentenceModel:
                     if ids := known[w]:
                         found.update(ids)
                 z = self.bias + float(sum(weights[i] for i in found))
-                stay += float(np.logaddexp(0, z)) if found else self.empty
+                own = float(np.logaddexp(0, z)) if found else self.empty
+                worst = max(worst, own)
                 if z >= 0:
+                    stay += own
                     guilty.append((m.start(), m.end(), float(1 / (1 + np.exp(-z)))))
-        return float(-np.expm1(-stay)), guilty
+        return float(-np.expm1(-max(worst, stay))), guilty
 
     @property
     def empty(self) -> float:
