@@ -3,6 +3,7 @@
 import math
 import random
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -13,7 +14,7 @@ from textrel.functions.udf import best_per_partition, noisy_or_grouped, register
 from textrel.operators import baselines, index, metrics, views
 from textrel.operators.search_batch import sim_join
 from textrel.operators.search_local import LocalQuery
-from textrel.plans.planner import Planner, answer
+from textrel.plans.planner import Planner, answer, explained
 from textrel.plans.query import SoftQuery, TextRelation
 
 
@@ -83,6 +84,11 @@ def test_batch_baselines_and_kernel_agree(spark, seed):
     for r in (1, 5, 400):
         ours, log = sim_join(va, vb, r)
         expected = key(baselines.naive(va, vb, r))
+        for plan in ({"index_rows": 0}, {"index_rows": 0, "band": 25}, {"cap": False})[: 3 if seed == r % 3 else 0]:  # one band, bands of few postings
+            again, by_bands = sim_join(va, vb, r, **plan)
+            assert key(again) == expected
+            lows = [low for low, _, _ in by_bands.rounds]
+            assert lows == sorted(set(lows), reverse=True)
         assert key(ours) == expected == key(baselines.maxscore(va, vb, r)) == key(baselines.cross(va, vb, r))
         q = LocalQuery({"p": {i: (1.0, {"t": v}) for i, v in enumerate(local(a))}, "q": {i: (1.0, {"t": v}) for i, v in enumerate(local(b))}}, [(("p", "t"), ("q", "t"))])
         found, _ = q.search(r)
@@ -208,9 +214,42 @@ def test_slack_keeps_its_factor(spark):
     rng = random.Random(3)
     va, vb = (weights.unit_vectors(column(spark, *random_texts(rng, 25))) for _ in range(2))
     exact = [r.score for r in sim_join(va, vb, 8)[0].orderBy("rank").collect()]
-    near = [r.score for r in sim_join(va, vb, 8, slack=0.2)[0].orderBy("rank").collect()]
-    assert len(near) <= len(exact) and all(n >= e / 1.2 - 1e-9 for n, e in zip(near, exact))
-
+    for plan in ({}, {"index_rows": 0}):
+        near = [r.score for r in sim_join(va, vb, 8, slack=0.2, **plan)[0].orderBy("rank").collect()]
+        assert len(near) == len(exact) and all(n >= e / 1.2 - 1e-9 for n, e in zip(near, exact))
+
+
+def test_query_slack_and_explanation(spark):
+    rng = random.Random(4)
+    rels = {k: TextRelation(column(spark, *random_texts(rng, 8))) for k in "abc"}
+    q = SoftQuery(rels, [("a.text", "b.text"), ("b.text", "c.text")])
+    exact = [r.score for r in answer(q, 6).orderBy("rank").collect()]
+    near = [r.score for r in answer(q, 6, slack=0.3).orderBy("rank").collect()]
+    assert len(near) == len(exact) and all(n >= e / 1.3 - 1e-9 for n, e in zip(near, exact))
+    got, log = explained(q, 6)
+    assert [round(r.score, 9) for r in got.orderBy("rank").collect()] == [round(s, 9) for s in exact]
+    assert len(log.passes) == 4 and len(log.opened) == 4 and all(n <= p for *_, n, p in log.opened)
+
+
+def test_search_in_tasks_by_blocks(monkeypatch):
+    from textrel.operators import search_tasks
+
+    rng = random.Random(8)
+    a, b = (local(random_texts(rng, n, "abcdefghijkl")) for n in (60, 40))
+    terms = {t: i for i, t in enumerate(sorted({t for v in b for t in v}))}
+    flat = lambda vs: [np.array(x) for x in zip(*[(i, terms[t], w) for i, v in enumerate(vs) for t, w in v.items() if t in terms])]
+    monkeypatch.setattr(search_tasks, "EXPAND", 50)
+    ids, codes, weights = flat(a)
+    brute = sorted((-round(min(1.0, sum(w * v.get(t, 0) for t, w in u.items())), 9), i, j) for i, u in enumerate(a) for j, v in enumerate(b))
+    for r in (1, 7, 300):
+        best = search_tasks.Best(r, False)
+        run = search_tasks.Search(search_tasks.ArrayIndex(*flat(b), len(terms)), best)
+        for lo, hi in ((0, 20), (20, 21), (21, 60)):
+            some = (ids >= lo) & (ids < hi)
+            run.block(ids[some], codes[some], weights[some])
+        want = [x for x in brute if x[0] < 0][:r]
+        assert [(-round(s, 9), i, j) for s, i, j in zip(best.score.tolist(), best.bound.tolist(), best.found.tolist())] == want
+    assert best.postings <= sum(len(v) for v in a) * len(b)
 
 def test_sql_functions(spark):
     register(spark)

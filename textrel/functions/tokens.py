@@ -47,10 +47,13 @@ def frequent_terms(terms: DataFrame, top_m: int) -> DataFrame:
 
 
 def drop_terms(vectors: DataFrame, listed: DataFrame | None = None, max_df_frac: float | None = None, top_m: int | None = None, n: int | None = None) -> DataFrame:
-    """Remove listed terms, terms in more than a share of ``n`` texts, or the ``top_m`` most frequent ones."""
-    gone = listed.select("term") if listed is not None else None
+    """Remove listed terms, terms in more than a share of ``n`` texts, and the ``top_m`` most frequent ones; any may be given."""
+    gone = [] if listed is None else [listed.select("term")]
     if max_df_frac is not None:
-        gone = vectors.groupBy("term").count().where(F.col("count") > max_df_frac * n).select("term")
+        gone.append(vectors.groupBy("term").count().where(F.col("count") > max_df_frac * n).select("term"))
     if top_m is not None:
-        gone = F.broadcast(frequent_terms(vectors, top_m).select("term"))  # top_m rows
-    return vectors if gone is None else vectors.join(gone, "term", "left_anti").select(*vectors.columns)
+        gone.append(F.broadcast(frequent_terms(vectors, top_m).select("term")))  # top_m rows
+    out = vectors
+    for terms in gone:
+        out = out.join(terms, "term", "left_anti")
+    return out.select(*vectors.columns)

@@ -5,13 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from textrel.functions.similarity import all_pairs, as_maps, dot, verify
+from textrel.functions.similarity import all_pairs, as_maps, dot
 from textrel.functions.tokens import words
 from textrel.operators.index import column_stats, impact_order
 from textrel.operators.rank import top_r
-from textrel.operators.search_batch import reached
+from textrel.operators.search_batch import meet, reached
 from textrel.scratch import Scratch
 
+#: Probes of a text that give its first threshold.
+FIRST = 3
 #: Rows of a side beyond which scoring the whole cross product is refused.
 CROSS_ROWS = 20_000
 
@@ -27,10 +29,10 @@ def naive(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
 
 
 def _floors(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
-    """Return all probes with ``floor``, the r-th best score that their text's first probe alone finds."""
-    probes = impact_order(left, column_stats(right))
-    seeds = probes.where("j = 1").select(F.col("id").alias("l"), "term").join(right.select(F.col("id").alias("r"), "term"), "term").select("l", "r")
-    own = _best_per_left(verify(seeds, left, right), r).groupBy("l").agg(F.count("*").alias("n"), F.min("score").alias("s"))
+    """Return all probes with ``floor``, the r-th best sum that their text's first probes alone find."""
+    probes = impact_order(left, column_stats(right)).drop("norm")
+    first = meet(probes.where(F.col("j") <= FIRST), right).withColumnRenamed("part", "score")
+    own = _best_per_left(first, r).groupBy("l").agg(F.count("*").alias("n"), F.min("score").alias("s"))
     floor = own.select(F.col("l").alias("id"), F.when(F.col("n") >= r, F.col("s")).otherwise(0.0).alias("floor"))
     return probes.join(floor, "id")
 
@@ -46,7 +48,7 @@ def maxscore_probes(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
 def maxscore(left: DataFrame, right: DataFrame, r: int) -> DataFrame:
     """Rank the right column for every left text, opening no term that cannot change its list, and merge."""
     probes = Scratch(left.sparkSession, "maxscore").table(_floors(left, right, r), "probes")
-    scored = reached(probes, F.expr(_OPENS), left, right, lambda most: most >= F.col("floor") - 1e-8)
+    scored = reached(probes, F.expr(_OPENS), right, lambda most: most >= F.col("floor") - 1e-8)
     return top_r(_best_per_left(scored, r), r, ["l", "r"])
 
 

@@ -49,13 +49,16 @@ def answer_size(left: DataFrame, right: DataFrame) -> DataFrame:
 
 
 def impact_order(left: DataFrame, stats: DataFrame, cap: bool = True) -> DataFrame:
-    """Return probes (id, j, term, w, df, impact, bound) of each left text against a column.
+    """Return probes (id, j, term, w, df, impact, bound, norm) of each left text against a column.
 
     Probes of a text go by falling impact, the term's weight times its greatest
     weight in the column; ``bound`` is what the probe and all later ones can
-    add, at most 1. Terms the column lacks have no probe.
+    add, at most 1, and ``norm`` the length of the vector that they make up.
+    Terms the column lacks have no probe.
     """
     order = Window.partitionBy("id").orderBy(F.desc("impact"), "term")
-    rest = F.sum("impact").over(order.rowsBetween(Window.currentRow, Window.unboundedFollowing))
+    later = order.rowsBetween(Window.currentRow, Window.unboundedFollowing)
+    rest, norm = F.sum("impact").over(later), F.sqrt(F.sum(F.col("w") * F.col("w")).over(later))
     met = left.join(stats, "term").select("id", "term", "w", "df", (F.col("w") * F.col("maxw")).alias("impact"))
-    return met.select("id", F.row_number().over(order).cast("long").alias("j"), "term", "w", "df", "impact", (F.least(F.lit(1.0), rest) if cap else rest).alias("bound"))
+    place = F.row_number().over(order).cast("long")
+    return met.select("id", place.alias("j"), "term", "w", "df", "impact", (F.least(F.lit(1.0), rest) if cap else rest).alias("bound"), norm.alias("norm"))

@@ -3,116 +3,237 @@
 For a bound text, the terms not yet used are always a suffix of its impact
 order, so a search state is a probe (text, j) and its bound is a suffix sum. A
 best-first search opens exactly the probes whose bound reaches the final r-th
-score; any r verified answers give a score below which no probe matters. The
-search seeds such a score, then opens probes by bands of falling bound.
+score; any r verified answers give a score below which no probe matters.
+
+The search seeds such a score from the probes with the shortest postings, then
+opens probes by bands of falling bound. Every posting is read once: a band adds
+to the partial sums that the bands before have left, the r-th best partial sum
+raises the threshold, and a pair goes as soon as its sum and what its text's
+unopened probes can still add stay below it. Only the pairs left at the end are
+completed, by the unopened probes alone.
+
+That is the plan for two large columns. If one column is small, the same search
+runs inside tasks (``search_tasks``), as one join.
+
+Two bounds hold for what probes from j on can add: the sum of their impacts,
+and, by the inequality of Cauchy and Schwarz, the length of the text's vector
+from j on times the length of what the other text has left. The lesser counts.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from textrel.functions.scores import clamp
-from textrel.functions.similarity import verify
+from textrel.operators import search_tasks
 from textrel.operators.index import column_stats, impact_order
 from textrel.operators.rank import top_r
+from textrel.operators.search_tasks import SLACK
 from textrel.scratch import Scratch
 
-#: Scores this close to the threshold are kept, so that ties reach the tie rule.
-SLACK = 1e-8
-#: Postings beyond which a threshold is approached in bands, and the share of the way each band goes.
-ONE_PASS, BANDS = 2_000_000, (0.5, 0.75, 1.0)
+#: Postings that the seed reads at most or so, and that one band reads before the threshold is looked at again.
+SEED_POSTINGS, BAND_POSTINGS = 300_000, 4_000_000
+#: Pairs that may be broadcast, after a count.
+FEW = 500_000
+#: Postings of a column that every executor may hold as an index (some 30 MB).
+INDEX_ROWS = 1_000_000
+#: Bins of bounds in the table of costs that the driver sees.
+BINS = 200
 
 
 @dataclass
 class SearchLog:
-    """What a search did: thresholds, and probes opened with the postings they read."""
+    """What a search did: thresholds, and each band's bound with the probes it opened and the postings they read."""
 
     seeded: float = 0.0
     threshold: float = 0.0
     rounds: list[tuple[float, int, int]] = field(default_factory=list)
+    completed: int = 0
 
     @property
     def probes(self) -> int:
-        """Probes of the last round, which holds those of the rounds before."""
-        return self.rounds[-1][1]
+        """Probes opened by all bands; no band opens one twice."""
+        return sum(n for _, n, _ in self.rounds)
 
     @property
     def postings(self) -> int:
-        """Postings read, counted again for each round that read them."""
+        """Postings read by all bands."""
         return sum(n for _, _, n in self.rounds)
 
 
-def _pairs(probes: DataFrame, right: DataFrame, keep) -> DataFrame:
-    met = probes.select(F.col("id").alias("l"), "term").join(right.select(F.col("id").alias("r"), "term"), "term").select("l", "r")
-    return (met if keep is None else met.where(keep)).distinct()
+class Costs:
+    """Probes and postings by bin of bound and by length of postings list: a few thousand rows on the driver."""
+
+    def __init__(self, probes: DataFrame):
+        bins = F.least(F.lit(BINS), F.floor(F.col("bound") * BINS)).cast("int")
+        size = F.floor(F.log2(F.greatest("df", F.lit(1)))).cast("int")
+        counted = probes.groupBy(bins.alias("bin"), size.alias("size")).agg(F.count("*").alias("n"), F.sum("df").alias("postings"))
+        self.cells = sorted((r["bin"], r["size"], r["n"], r["postings"]) for r in counted.collect())
+
+    def work(self, low: float, high: float) -> tuple[int, int]:
+        """Count, from above, the probes and postings of a band."""
+        cells = [c for c in self.cells if int(low * BINS) <= c[0] < high * BINS]
+        return sum(c[2] for c in cells), sum(c[3] for c in cells)
+
+    def seeds(self, most: int) -> Column:
+        """Choose probes with the shortest postings lists that read at most ``most`` postings; of one length, the best bounds."""
+        left, whole = most, -1
+        by_size: dict[int, list] = {}
+        for b, size, _, p in self.cells:
+            by_size.setdefault(size, []).append((b, p))
+        for size in sorted(by_size):
+            if sum(p for _, p in by_size[size]) > left:
+                floor = BINS + 1
+                for b, p in sorted(by_size[size], reverse=True):
+                    if p > left:
+                        break
+                    left, floor = left - p, b
+                some = (F.col("df") >= 2**size) & (F.col("df") < 2 ** (size + 1)) & (F.col("bound") * BINS >= floor)
+                return (F.col("df") < 2 ** (whole + 1)) | some
+            left, whole = left - sum(p for _, p in by_size[size]), size
+        return F.lit(True)
+
+    def next_low(self, tau: float, high: float, most: int) -> float:
+        """Return the lower edge of a band below ``high`` that reads about ``most`` postings, not below ``tau``."""
+        read = 0
+        for b in sorted({c[0] for c in self.cells if c[0] < high * BINS}, reverse=True):
+            read += sum(p for k, _, _, p in self.cells if k == b)
+            if read >= most:
+                return max(tau, min(b / BINS, high - 1 / BINS))
+        return tau
+
+
+def staged_probes(left: DataFrame, stats: DataFrame, cap: bool = True) -> DataFrame:
+    """Return the probes of a column, with the lesser of both bounds."""
+    probes = impact_order(left, stats, cap)
+    return probes.withColumn("bound", F.least("bound", "norm"))
+
+
+def meet(probes: DataFrame, right: DataFrame, keep=None, more: tuple[str, ...] = ()) -> DataFrame:
+    """Return (l, r, part, seen): what probes of l add up to against r, and the squared length of r that they met."""
+    opened = probes.select(F.col("id").alias("l"), "term", F.col("w").alias("wl"), *more)
+    met = opened.join(right.select(F.col("id").alias("r"), "term", F.col("w").alias("wr")), "term")
+    met = met if keep is None else met.where(keep)
+    return met.groupBy("l", "r", *more).agg(F.sum(F.col("wl") * F.col("wr")).alias("part"), F.sum(F.col("wr") * F.col("wr")).alias("seen"))
 
 
-def reached(probes: DataFrame, opens, left: DataFrame, right: DataFrame, reaches, keep=None) -> DataFrame:
+def with_rest(parts: DataFrame, shut: DataFrame) -> DataFrame:
+    """Add ``most``, the best score that a pair can still reach when ``shut`` are its text's unopened probes, null if it has none."""
+    rest = shut.groupBy(F.col("id").alias("l")).agg(F.max("bound").alias("rest"), *([F.max("norm").alias("length")] if "norm" in shut.columns else []))
+    left = F.col("rest")
+    if "norm" in shut.columns:
+        left = F.least(left, F.col("length") * F.sqrt(F.greatest(F.lit(0.0), 1 - F.col("seen"))))
+    return parts.join(rest, "l", "left").withColumn("most", F.col("part") + left).drop("rest", "length")
+
+
+def complete(pairs: DataFrame, shut: DataFrame, right: DataFrame, few: bool = False) -> DataFrame:
+    """Return (l, r, score) of pairs (l, r, part): their partial sums and what the unopened probes add.
+
+    ``few`` says that a count has shown the pairs to be ``FEW`` at most; both
+    columns are then met where they are stored.
+    """
+    asked = pairs.select("l", "r")
+    if few:
+        right = right.join(F.broadcast(asked.select(F.col("r").alias("id")).distinct()), "id", "left_semi")
+        asked = F.broadcast(asked)
+    later = asked.join(shut.select(F.col("id").alias("l"), "term", F.col("w").alias("wl")), "l")
+    met = later.join(right.select(F.col("id").alias("r"), "term", F.col("w").alias("wr")), ["r", "term"])
+    added = met.select("l", "r", (F.col("wl") * F.col("wr")).alias("part"))
+    return pairs.select("l", "r", "part").unionByName(added).groupBy("l", "r").agg(clamp(F.sum("part")).alias("score"))
+
+
+def reached(probes: DataFrame, opens: Column, right: DataFrame, reaches, keep=None) -> DataFrame:
     """Return (l, r, score) of the pairs that opened probes find and that can reach their threshold.
 
-    ``opens`` is a condition on probes. ``reaches`` is a condition on l's row of
-    ``probes`` columns, ``part`` (what the opened probes of a pair add up to) and
-    ``rest`` (what l's other probes can still add).
+    ``opens`` is a condition on probes; ``reaches`` one on l's row of other
+    ``probes`` columns, given the best score a pair can still have.
     """
-    more = [c for c in probes.columns if c not in ("id", "j", "term", "w", "df", "impact", "bound")]
-    opened = probes.where(opens).select(F.col("id").alias("l"), "term", F.col("w").alias("wl"), *more)
-    met = opened.join(right.select(F.col("id").alias("r"), "term", F.col("w").alias("wr")), "term")
-    met = met if keep is None else met.where(keep)
-    parts = met.groupBy("l", "r", *more).agg(F.sum(F.col("wl") * F.col("wr")).alias("part"))
-    rest = probes.where(~opens).groupBy(F.col("id").alias("l")).agg(F.max("bound").alias("rest"))
-    found = parts.join(rest, "l", "left").where(reaches(F.col("part") + F.coalesce("rest", F.lit(0.0))))
-    whole = found.where("rest IS NULL").select("l", "r", clamp(F.col("part")).alias("score"))
-    return whole.unionByName(verify(found.where("rest IS NOT NULL").select("l", "r"), left, right))
+    more = tuple(c for c in probes.columns if c not in ("id", "j", "term", "w", "df", "impact", "bound", "norm"))
+    shut = probes.where(~opens)
+    found = with_rest(meet(probes.where(opens), right, keep, more), shut).where(reaches(F.coalesce("most", "part")))
+    return complete(found, shut, right)
 
 
-def _rth(scored: DataFrame, r: int) -> float:
+def _rth(scored: DataFrame, r: int, by: str = "score") -> float:
     """Return the r-th best score, or 0 if there are fewer; r doubles at most reach the driver's one row."""
-    row = scored.orderBy(F.desc("score")).limit(r).agg(F.count("*").alias("n"), F.min("score").alias("s")).first()
-    return row["s"] if row["n"] == r else 0.0
+    row = scored.orderBy(F.desc(by)).limit(r).agg(F.count("*").alias("n"), F.min(by).alias("s")).first()
+    return min(1.0, row["s"]) if row["n"] == r else 0.0
+
+
+def _held(df: DataFrame, rows: int) -> DataFrame:
+    """Bring at most ``rows`` rows to the driver and hand them out again, so that later joins know how few they are."""
+    return df.sparkSession.createDataFrame(df.limit(rows).collect(), df.schema)
+
+
+def seed_threshold(probes: DataFrame, right: DataFrame, r: int, costs: Costs, keep=None) -> float:
+    """Return a score that r pairs reach for certain: the best partial sums over rare terms, completed."""
+    opens = costs.seeds(max(SEED_POSTINGS, 50 * r))
+    best = _held(meet(probes.where(opens), right, keep).orderBy(F.desc("part")).select("l", "r", "part"), max(2 * r, 200))
+    return _rth(complete(F.broadcast(best), probes.where(~opens), right, few=True), r)
 
 
-def sim_join(left: DataFrame, right: DataFrame, r: int, keep=None, seed: bool = True, slack: float = 0.0, cap: bool = True, stats: DataFrame | None = None) -> tuple[DataFrame, SearchLog]:
+def sim_join(
+    left: DataFrame, right: DataFrame, r: int, keep=None, slack: float = 0.0, cap: bool = True, stats: DataFrame | None = None, index_rows: int = INDEX_ROWS, band: int = BAND_POSTINGS
+) -> tuple[DataFrame, SearchLog]:
     """Return the r most similar pairs (l, r, score, rank) of two columns' unit vectors, and the log.
 
-    ``keep`` is a condition on l and r (for a self-join). With ``slack`` e the
+    If a count shows one column to have ``index_rows`` postings at most, it is
+    indexed on every executor and the search runs inside tasks; else by bands.
+    ``keep`` is a condition on l and r (for a self-join, by bands). With ``slack`` e the
     search may stop early: every score is within a factor 1 + e of the exact one.
     ``stats`` are the right column's statistics, if they are kept with its index.
     """
-    scratch, log = Scratch(left.sparkSession, "sim-join"), SearchLog()
+    scratch = Scratch(left.sparkSession, "sim-join")
     left, right = scratch.kept(left, "left"), scratch.kept(right, "right")
-    probes = scratch.table(impact_order(left, column_stats(right) if stats is None else stats, cap), "probes")
-    tau = 0.0
-    if seed:
-        first = probes.where("j = 1").orderBy(F.desc("bound"), "df", "id").limit(max(4 * r, 200)).where(F.col("df") <= 50 + r)
-        tau = log.seeded = _rth(verify(_pairs(first, right, keep), left, right), r)
-    opens = F.col("bound") >= tau - SLACK
-    work = probes.where(opens).agg(F.count("*").alias("p"), F.coalesce(F.sum("df"), F.lit(0)).alias("n")).first()
-    steps = BANDS if work["n"] > ONE_PASS else (1.0,)
-    best = None
-    for k, share in enumerate(steps):
-        low = max(tau, 1 - share * (1 - tau)) * (1 + slack)
-        opens = F.col("bound") >= low - SLACK
-        if len(steps) > 1:
-            work = probes.where(opens).agg(F.count("*").alias("p"), F.coalesce(F.sum("df"), F.lit(0)).alias("n")).first()
-        log.rounds.append((low, work["p"], work["n"]))
-        floor = tau
-        found = reached(probes, opens, left, right, lambda most: most >= floor - SLACK, keep).orderBy(F.desc(F.round("score", 9)), "l", "r").limit(r)
-        best = scratch.table(found, f"best-{k}")
-        tau = max(tau, _rth(best, r))
-        if tau * (1 + slack) >= low:
-            break
-    log.threshold = tau
-    return top_r(best, r, ["l", "r"]), log
-
-
-def similar(bounds: DataFrame, probes: DataFrame, left: DataFrame, right: DataFrame, tau: float) -> DataFrame:
+    sizes = left.count(), right.count()
+    if keep is None and min(sizes) <= index_rows and r <= FEW:
+        swapped = sizes[0] < sizes[1]
+        found, (probes, postings) = search_tasks.search(*((right, left) if swapped else (left, right)), r, swapped, slack, cap)
+        best = _held(found.orderBy(F.desc(F.round("score", 9)), "l", "r"), r)
+        rows = best.collect()
+        threshold = min(x["score"] for x in rows) if len(rows) == r else 0.0
+        return top_r(best, r, ["l", "r"]), SearchLog(0.0, threshold, [(threshold, probes.value, postings.value)])
+    return _by_bands(left, right, r, keep, slack, cap, stats, band, scratch)
+
+
+def _by_bands(left, right, r, keep, slack, cap, stats, band, scratch) -> tuple[DataFrame, SearchLog]:
+    log = SearchLog()
+    probes = staged_probes(left, column_stats(right) if stats is None else stats, cap).persist()
+    costs = Costs(probes)
+    tau = log.seeded = seed_threshold(probes, right, r, costs, keep)
+    sums, low, held = None, 2.0, None
+    while low > tau * (1 + slack) and (low > 0 or sums is None):
+        high, low = low, costs.next_low(tau * (1 + slack), low, band)
+        inside = (F.col("bound") >= low - SLACK) & (F.col("bound") < high - SLACK if log.rounds else F.lit(True))
+        log.rounds.append((low, *costs.work(low, high)))
+        new = meet(probes.where(inside), right, keep)
+        if sums is not None:
+            new = sums.unionByName(new).groupBy("l", "r").agg(F.sum("part").alias("part"), F.sum("seen").alias("seen"))
+        shut = probes.where(F.col("bound") < low - SLACK)
+        sums = with_rest(new, shut).where(F.coalesce("most", "part") >= tau - SLACK)
+        sums = scratch.table(sums.drop("most"), f"sums-{len(log.rounds)}") if low > tau * (1 + slack) else sums.persist()
+        tau = max(tau, _rth(sums, r, "part"))
+    best = sums
+    if "most" in sums.columns:
+        best = sums.where(F.coalesce("most", "part") >= tau - SLACK)
+    log.completed = best.count()
+    best = complete(best, shut, right, log.completed <= FEW)
+    ranked = best.orderBy(F.desc(F.round("score", 9)), "l", "r").limit(r)
+    ranked = _held(ranked, r) if r <= FEW else scratch.table(ranked, "best")
+    log.threshold = max(tau, _rth(ranked, r))
+    probes.unpersist()
+    sums.unpersist()
+    return top_r(ranked, r, ["l", "r"]), log
+
+
+def similar(bounds: DataFrame, probes: DataFrame, right: DataFrame, tau: float) -> DataFrame:
     """Return (l, r, score) of the pairs that can still reach ``tau``.
 
     ``bounds`` gives each bound text l the best score ``s`` of a partial answer
     that holds it; a probe is opened if that score times its bound is enough.
     """
     own = probes.join(bounds.withColumnRenamed("l", "id"), "id")
-    return reached(own, F.col("s") * F.col("bound") >= tau - SLACK, left, right, lambda most: F.col("s") * most >= tau - SLACK)
+    return reached(own, F.col("s") * F.col("bound") >= tau - SLACK, right, lambda most: F.col("s") * most >= tau - SLACK)

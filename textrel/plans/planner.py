@@ -8,10 +8,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from textrel.functions.similarity import verify
+from textrel.functions.tokens import words
 from textrel.functions.weights import borrowed, unit_vectors
-from textrel.operators.index import column_stats, impact_order
+from textrel.operators.index import column_stats
 from textrel.operators.rank import top_r
-from textrel.operators.search_batch import SLACK, similar
+from textrel.operators.search_batch import SLACK, similar, staged_probes
 from textrel.plans.query import SoftQuery, owner
 from textrel.scratch import Scratch
 
@@ -21,19 +22,27 @@ BEAM = 200
 
 @dataclass
 class PlanLog:
-    """The start of each component, the literals in their order, and each component's threshold."""
+    """The start of each component, the literals in their order, each component's threshold, and what each pass did.
+
+    ``passes`` has a row for each literal of each pass: the threshold, the
+    literal's ends, and the partial answers left; ``opened`` the probes and
+    postings of each similarity literal that bound a column, if asked for.
+    """
 
     starts: list[str] = field(default_factory=list)
     steps: list[tuple[str, str]] = field(default_factory=list)
     thresholds: list[float] = field(default_factory=list)
     borrowed: dict[str, str] = field(default_factory=dict)
+    passes: list[tuple[float, str, str, int]] = field(default_factory=list)
+    opened: list[tuple[float, str, str, int, int]] = field(default_factory=list)
 
 
 class Planner:
     """Runs one query; vectors, statistics and probes are staged once and used by every threshold."""
 
-    def __init__(self, query: SoftQuery, unseen: str = "drop"):
+    def __init__(self, query: SoftQuery, unseen: str = "drop", slack: float = 0.0, explain: bool = False):
         self.query, self.unseen, self.log = query.validate(), unseen, PlanLog()
+        self.slack, self.explain = slack, explain
         some = next(iter(query.relations.values()))
         self.scratch = Scratch(some.frame.sparkSession, "query")
         self.sizes = {a: rel.frame.count() for a, rel in query.relations.items()}
@@ -62,7 +71,7 @@ class Planner:
 
     def probes(self, a: str, b: str) -> DataFrame:
         if (a, b) not in self._probes:
-            made = impact_order(self.vectors(a), column_stats(self.vectors(b)))
+            made = staged_probes(self.vectors(a), column_stats(self.vectors(b)))
             self._probes[a, b] = self.scratch.table(made, f"probes-{len(self._probes)}")
         return self._probes[a, b]
 
@@ -114,7 +123,9 @@ class Planner:
                 now = now.withColumn("score", F.col("score") * F.col("sim")).drop("sim", "l", "r")
             else:
                 best = now.groupBy(F.col(f"`{u}`").alias("l")).agg(F.max("score").alias("s"))
-                scored = similar(best, self.probes(a, b), self.vectors(a), self.vectors(b), tau).withColumnRenamed("score", "sim")
+                if self.explain:
+                    self._count_opened(best, a, b, tau)
+                scored = similar(best, self.probes(a, b), self.vectors(b), tau).withColumnRenamed("score", "sim")
                 now = now.join(scored, now[f"`{u}`"] == scored["l"]).withColumn("score", F.col("score") * F.col("sim")).drop("sim", "l")
                 now = now.withColumnRenamed("r", v)
             if v not in bound and not v.startswith("$"):
@@ -124,12 +135,20 @@ class Planner:
             if beam:
                 now = now.orderBy(F.desc("score"), *[F.col(f"`{x}`") for x in sorted(bound)]).limit(beam)
             now = self.scratch.table(now, f"run-{self.runs}-{len(bound)}-{kind}-{a}-{b}".replace("$", "_"))
+            if self.explain:
+                self.log.passes.append((tau, a, b, now.count()))
         return now
 
+    def _count_opened(self, best: DataFrame, a: str, b: str, tau: float) -> None:
+        opened = self.probes(a, b).join(best.withColumnRenamed("l", "id"), "id").where(F.col("s") * F.col("bound") >= tau - SLACK)
+        row = opened.agg(F.count("*").alias("probes"), F.coalesce(F.sum("df"), F.lit(0)).alias("postings")).first()
+        self.log.opened.append((tau, a, b, row["probes"], row["postings"]))
+
     def _equal(self, now: DataFrame, a: str, b: str, bound: set[str]) -> DataFrame:
         (u, _, ca), (v, _, cb) = a.partition("."), b.partition(".")
-        left = self.query.relations[u].column(ca).select(F.col("id").alias("l"), F.col("text").alias("tl"))
-        right = self.query.relations[v].column(cb).select(F.col("id").alias("r"), F.col("text").alias("tr"))
+        same = (lambda t: F.array_join(F.array_sort(words(t)), " ")) if self.query.eq_by == "vector" else F.col
+        left = self.query.relations[u].column(ca).select(F.col("id").alias("l"), same("text").alias("tl"))
+        right = self.query.relations[v].column(cb).select(F.col("id").alias("r"), same("text").alias("tr"))
         met = now.join(left, now[u] == left["l"]).drop("l")
         if v in bound:
             met = met.join(right, (met[v] == right["r"]) & (met["tl"] == right["tr"])).drop("r")
@@ -145,12 +164,15 @@ class Planner:
         for n, (start, steps) in enumerate(parts):
             own = [a for a in aliases if a == start or a in {owner(e) for _, x, y in steps for e in (x, y)}]
             tau = min_score if r is None and min_score is not None and len(parts) == 1 else 0.0
+            greedy = None
             if r is not None and steps:
                 greedy = self.run(start, steps, 0.0, max(BEAM, 2 * r))
                 row = greedy.orderBy(F.desc("score")).limit(r).agg(F.count("*").alias("n"), F.min("score").alias("s")).first()
                 tau = row["s"] if row["n"] == r else 0.0  # any r answers bound the r-th score from below
             self.log.thresholds.append(tau)
-            found = self.run(start, steps, tau).select(*own, "score")
+            found = self.run(start, steps, tau * (1 + self.slack)).select(*own, "score")
+            if self.slack and greedy is not None:  # what the pass may have left out is within the factor of these
+                found = found.unionByName(greedy.select(*own, "score")).groupBy(*own).agg(F.max("score").alias("score"))
             if r is not None:
                 found = found.orderBy(F.desc(F.round("score", 9)), *own).limit(r)
             found = self.scratch.table(found, f"answers-{n}")
@@ -164,8 +186,17 @@ class Planner:
         return out if min_score is None else out.where(F.col("score") >= min_score)
 
 
-def answer(query: SoftQuery, r: int | None = None, min_score: float | None = None, unseen: str = "drop") -> DataFrame:
-    """Answer a soft query: ids by alias and score, with the rank if ``r`` is given."""
+def answer(query: SoftQuery, r: int | None = None, min_score: float | None = None, unseen: str = "drop", slack: float = 0.0) -> DataFrame:
+    """Answer a soft query: ids by alias and score, with the rank if ``r`` is given.
+
+    With ``slack`` e the r scores are each within a factor 1 + e of the exact ones.
+    """
+    return explained(query, r, min_score, unseen, slack, explain=False)[0]
+
+
+def explained(query: SoftQuery, r: int | None = None, min_score: float | None = None, unseen: str = "drop", slack: float = 0.0, explain: bool = True) -> tuple[DataFrame, PlanLog]:
+    """Answer a soft query, and tell how: start, order, thresholds, passes, probes and postings."""
     if r is not None and r < 1:
         raise ValueError("r must be at least 1")
-    return Planner(query, unseen).answer(r, min_score)
+    planner = Planner(query, unseen, slack, explain)
+    return planner.answer(r, min_score), planner.log

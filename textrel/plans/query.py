@@ -28,14 +28,21 @@ class TextRelation:
 @dataclass
 class SoftQuery:
     """A conjunction: ``relations`` by alias, similarity literals and equality literals between
-    variables written alias.column, and ``constants`` written $name."""
+    variables written alias.column, and ``constants`` written $name.
+
+    Equal variables have the same text, or, with ``eq_by`` "vector", the same
+    words as often, whatever their order.
+    """
 
     relations: dict[str, TextRelation]
     sims: list[tuple[str, str]] = field(default_factory=list)
     eqs: list[tuple[str, str]] = field(default_factory=list)
     constants: dict[str, str] = field(default_factory=dict)
+    eq_by: str = "text"
 
     def validate(self) -> "SoftQuery":
+        if self.eq_by not in ("text", "vector"):
+            raise ValueError("texts are equal by text or by vector")
         if not self.relations:
             raise ValueError("a query needs a relation literal")
         used = [end for literal in self.sims + self.eqs for end in literal]

@@ -99,9 +99,16 @@ add("sample_hash", lambda t, s, d: t("documents").where(F.pmod("doc_id", lit(4))
 # ---- joins
 
 _HOW = {"join_inner": ("inner", "JOIN"), "join_left": ("left", "LEFT JOIN"), "join_right": ("right", "RIGHT JOIN"), "join_full": ("full", "FULL JOIN")}
+
+
+def _equi(t, how: str) -> DataFrame:
+    """Pages against labels by number: both sides have rows without a partner."""
+    pages, marks = t("pages").select("page_id"), t("labels").select(c("doc_id").alias("label_id"), "quality")
+    return pages.join(marks, c("page_id") == c("label_id"), how).select("page_id", "label_id", "quality")
+
+
 for _name, (_how, _sql) in _HOW.items():
-    add(_name, lambda t, s, d, h=_how: t("orders").where("o_orderkey % 3 = 0").join(t("customer").where("c_custkey % 2 = 0"), c("o_custkey") == c("c_custkey"), h).select("o_orderkey", "c_custkey"),
-        f"SELECT o_orderkey, c_custkey FROM (SELECT * FROM orders WHERE o_orderkey % 3 = 0) {_sql} (SELECT * FROM customer WHERE c_custkey % 2 = 0) ON o_custkey = c_custkey")
+    add(_name, lambda t, s, d, h=_how: _equi(t, h), f"SELECT page_id, l.doc_id AS label_id, quality FROM pages {_sql} labels l ON page_id = l.doc_id")
 add("join_semi", lambda t, s, d: t("documents").join(t("labels"), "doc_id", "left_semi").select("doc_id"), "SELECT doc_id FROM documents SEMI JOIN labels USING (doc_id)")
 add("join_anti", lambda t, s, d: t("documents").join(t("labels"), "doc_id", "left_anti").select("doc_id"), "SELECT doc_id FROM documents ANTI JOIN labels USING (doc_id)")
 add("join_cross", lambda t, s, d: t("region").select("r_name").crossJoin(t("nation").select("n_name")), "SELECT r_name, n_name FROM region, nation")
@@ -113,14 +120,15 @@ add("join_theta", lambda t, s, d: t("supplier").select("s_suppkey", "s_acctbal")
 
 
 def _range(t, s, d) -> DataFrame:
-    """Values in bands: bands are exploded to unit buckets, so the join is an equi-join with a filter."""
-    bands = t("part").select("p_partkey", c("p_size").alias("lo"), (c("p_size") + 3).alias("hi")).where("p_partkey <= 200")
+    """Values in bands: items are counted by value first, bands exploded to unit buckets, so the join is a small equi-join with a filter."""
+    bands = t("part").select("p_partkey", c("p_size").alias("lo"), (c("p_size") + 3).alias("hi"))
     spread = bands.withColumn("bucket", F.explode(F.sequence(c("lo"), c("hi") - 1)))
-    items = t("lineitem").select("l_orderkey", "l_quantity", F.floor("l_quantity").cast("int").alias("bucket"))
-    return items.join(spread, "bucket").where("l_quantity >= lo AND l_quantity < hi").groupBy("p_partkey").agg(F.count("*").alias("n"))
+    values = t("lineitem").groupBy("l_quantity").agg(F.count("*").alias("items")).withColumn("bucket", F.floor("l_quantity").cast("int"))
+    return spread.join(values, "bucket").where("l_quantity >= lo AND l_quantity < hi").groupBy("p_partkey").agg(F.sum("items").alias("n"))
 
 
-add("join_range", _range, "SELECT p_partkey, count(*) AS n FROM part JOIN lineitem ON l_quantity >= p_size AND l_quantity < p_size + 3 WHERE p_partkey <= 200 GROUP BY p_partkey")
+add("join_range", _range,
+    "SELECT p_partkey, CAST(sum(items) AS BIGINT) AS n FROM part JOIN (SELECT l_quantity, count(*) AS items FROM lineitem GROUP BY l_quantity) ON l_quantity >= p_size AND l_quantity < p_size + 3 GROUP BY p_partkey")
 
 
 def _interval(t, s, d) -> DataFrame:
@@ -178,7 +186,15 @@ add("agg_basic", lambda t, s, d: t("lineitem").groupBy("l_returnflag", "l_linest
 add("agg_stats", lambda t, s, d: t("lineitem").agg(F.round(F.stddev("l_quantity"), 5).alias("sd"), F.round(F.variance("l_quantity"), 4).alias("var"), F.round(F.corr("l_quantity", "l_extendedprice"), 6).alias("r")),
     "SELECT round(stddev(l_quantity), 5) AS sd, round(variance(l_quantity), 4) AS var, round(corr(l_quantity, l_extendedprice), 6) AS r FROM lineitem")
 add("agg_distinct", lambda t, s, d: t("lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("parts")), "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts FROM lineitem GROUP BY l_returnflag")
-add("agg_approx_distinct", lambda t, s, d: t("lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts")))
+
+
+def _approx(t, s, d) -> DataFrame:
+    """The sketch's count stands beside the exact one, within five of its standard errors."""
+    exact, rough = F.countDistinct("l_partkey"), F.approx_count_distinct("l_partkey", 0.02)
+    return t("lineitem").groupBy("l_returnflag").agg(exact.alias("parts"), (F.abs(rough - exact) <= 0.1 * exact).alias("close"))
+
+
+add("agg_approx_distinct", _approx, "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, true AS close FROM lineitem GROUP BY l_returnflag")
 add("agg_percentile", lambda t, s, d: t("lineitem").agg(F.percentile("l_quantity", lit(0.25)).alias("q1"), F.percentile("l_quantity", lit(0.9)).alias("q9")), "SELECT quantile_cont(l_quantity, 0.25) AS q1, quantile_cont(l_quantity, 0.9) AS q9 FROM lineitem")
 add("agg_median", lambda t, s, d: t("lineitem").groupBy("l_linestatus").agg(F.median("l_quantity").alias("m")), "SELECT l_linestatus, median(l_quantity) AS m FROM lineitem GROUP BY l_linestatus")
 
@@ -207,8 +223,8 @@ add("agg_grouping_sets", _sets, "SELECT l_returnflag, l_linestatus, count(*) AS
 for _name, _kind in (("agg_rollup", "rollup"), ("agg_cube", "cube")):
     add(_name, lambda t, s, d, k=_kind: getattr(t("orders"), k)("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n")), f"SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY {_kind.upper()} (o_orderstatus, o_orderpriority)")
 add("agg_pivot", lambda t, s, d: t("lineitem").groupBy("l_linestatus").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count(lit(1))).na.fill(0), "SELECT l_linestatus, count(*) FILTER (l_returnflag = 'A') AS A, count(*) FILTER (l_returnflag = 'N') AS N, count(*) FILTER (l_returnflag = 'R') AS R FROM lineitem GROUP BY l_linestatus")
-add("agg_unpivot", lambda t, s, d: t("lineitem").where("l_orderkey < 100").unpivot(["l_orderkey", "l_linenumber"], ["l_discount", "l_tax"], "what", "value"),
-    "SELECT l_orderkey, l_linenumber, 'l_discount' AS what, l_discount AS value FROM lineitem WHERE l_orderkey < 100 UNION ALL SELECT l_orderkey, l_linenumber, 'l_tax', l_tax FROM lineitem WHERE l_orderkey < 100")
+add("agg_unpivot", lambda t, s, d: t("lineitem").unpivot(["l_orderkey", "l_linenumber"], ["l_discount", "l_tax"], "what", "value"),
+    "SELECT l_orderkey, l_linenumber, 'l_discount' AS what, l_discount AS value FROM lineitem UNION ALL SELECT l_orderkey, l_linenumber, 'l_tax', l_tax FROM lineitem")
 add("agg_sorted", lambda t, s, d: t("documents").groupBy("lang").agg(F.max("source").alias("source"), F.min("source").alias("first")), "SELECT lang, max(source) AS source, min(source) AS first FROM documents GROUP BY lang")
 
 # ---- windows
@@ -253,16 +269,23 @@ add("win_sessionise", _sessions, f"SELECT event_id, CAST(sum(fresh) OVER (PARTIT
 # ---- sort, limit, top-k, sets
 
 add("sort_multi", lambda t, s, d: t("orders").orderBy("o_orderstatus", c("o_totalprice").desc(), "o_orderkey").select("o_orderkey", "o_orderstatus"), "SELECT o_orderkey, o_orderstatus FROM orders ORDER BY o_orderstatus, o_totalprice DESC, o_orderkey")
-add("sort_nulls", lambda t, s, d: t("documents").join(t("labels"), "doc_id", "left").orderBy(c("toxic").asc_nulls_last(), "doc_id").limit(60).select("doc_id", "toxic"), "SELECT doc_id, toxic FROM documents LEFT JOIN labels USING (doc_id) ORDER BY toxic NULLS LAST, doc_id LIMIT 60")
+add("sort_nulls", lambda t, s, d: t("documents").join(t("labels"), "doc_id", "left").orderBy(c("toxic").asc_nulls_last(), "doc_id").select("doc_id", "toxic"), "SELECT doc_id, toxic FROM documents LEFT JOIN labels USING (doc_id) ORDER BY toxic NULLS LAST, doc_id")
 add("limit_n", lambda t, s, d: t("part").orderBy("p_partkey").limit(17).select("p_partkey"), "SELECT p_partkey FROM part ORDER BY p_partkey LIMIT 17")
 add("limit_offset", lambda t, s, d: t("part").orderBy("p_partkey").offset(10).limit(5).select("p_partkey"), "SELECT p_partkey FROM part ORDER BY p_partkey LIMIT 5 OFFSET 10")
 add("topk_global", lambda t, s, d: t("orders").orderBy(c("o_totalprice").desc(), "o_orderkey").limit(25).select("o_orderkey", "o_totalprice"), "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")
 add("topk_group", lambda t, s, d: t("orders").withColumn("k", F.row_number().over(Window.partitionBy("o_orderpriority").orderBy(c("o_totalprice").desc(), "o_orderkey"))).where("k <= 3").select("o_orderpriority", "o_orderkey"),
     "SELECT o_orderpriority, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) <= 3")
 _SETS = {"set_union_all": ("unionAll", "UNION ALL"), "set_union": (None, "UNION"), "set_intersect": ("intersect", "INTERSECT"), "set_intersect_all": ("intersectAll", "INTERSECT ALL"), "set_except": ("subtract", "EXCEPT"), "set_except_all": ("exceptAll", "EXCEPT ALL")}
+
+
+def _set(t, call: str | None) -> DataFrame:
+    """Halved page numbers (each twice) against the numbers of labelled documents."""
+    a, b = t("pages").select(F.floor(c("page_id") / 2).cast("long").alias("k")), t("labels").select(c("doc_id").alias("k"))
+    return getattr(a, call)(b) if call else a.union(b).distinct()
+
+
 for _name, (_call, _sql) in _SETS.items():
-    add(_name, lambda t, s, d, m=_call: (lambda a, b: getattr(a, m)(b) if m else a.union(b).distinct())(t("customer").select(c("c_nationkey").alias("k")), t("supplier").select(c("s_nationkey").alias("k"))),
-        f"SELECT c_nationkey AS k FROM customer {_sql} SELECT s_nationkey AS k FROM supplier")
+    add(_name, lambda t, s, d, m=_call: _set(t, m), f"SELECT CAST(page_id // 2 AS BIGINT) AS k FROM pages {_sql} SELECT doc_id AS k FROM labels")
 
 # ---- scalar functions: key, Spark columns, SQL columns
 
@@ -299,18 +322,25 @@ _SCALAR = {
 for _name, (_table, _keys, _cols) in _SCALAR.items():
     add(_name, lambda t, s, d, a=_table, k=_keys, x=_cols: t(a).select(*k.split(", "), *[v().alias(n) for n, (v, _) in x.items()]), f"SELECT {_keys}, " + ", ".join(f"{q} AS {n}" for n, (_, q) in _cols.items()) + f" FROM {_table}")
 add("fn_array_explode", lambda t, s, d: t("benchmark").select("item_id", F.explode(tokens.words("text")).alias("w")).groupBy("w").agg(F.count("*").alias("n")), f"SELECT w, count(*) AS n FROM (SELECT unnest({WORDS.format('text')}) AS w FROM benchmark) GROUP BY w")
-add("fn_array_posexplode", lambda t, s, d: t("benchmark").select("item_id", F.posexplode(tokens.words("text")).alias("pos", "w")).where("pos < 3").select("item_id", c("pos").cast("long").alias("pos"), "w"),
-    f"SELECT item_id, i - 1 AS pos, w[i] AS w FROM (SELECT item_id, {WORDS.format('text')} AS w FROM benchmark), LATERAL (SELECT unnest(generate_series(1, least(3, len(w)))) AS i)")
+add("fn_array_posexplode", lambda t, s, d: t("benchmark").select("item_id", F.posexplode(tokens.words("text")).alias("pos", "w")).select("item_id", c("pos").cast("long").alias("pos"), "w"),
+    f"SELECT item_id, i - 1 AS pos, w[i] AS w FROM (SELECT item_id, {WORDS.format('text')} AS w FROM benchmark), LATERAL (SELECT unnest(generate_series(1, len(w))) AS i)")
 
 
 def _dense(t, s, d) -> DataFrame:
-    e = t("embeddings").where("vec_id < 40").select("vec_id", c("embedding").cast("array<double>").alias("e"))
+    """Cosine of every vector with the mean vector of its label, in double precision."""
+    e = t("embeddings").select("vec_id", "label", c("embedding").cast("array<double>").alias("e"))
+    means = e.select("label", F.posexplode("e").alias("at", "x")).groupBy("label", "at").agg(F.avg("x").alias("x"))
+    centre = means.groupBy("label").agg(F.transform(F.array_sort(F.collect_list(F.struct("at", "x"))), lambda p: p["x"]).alias("m"))  # as long as a vector
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), lit(0.0), lambda p, q: p + q)
-    a, b = e.select(c("vec_id").alias("a"), c("e").alias("ea")), e.select(c("vec_id").alias("b"), c("e").alias("eb"))
-    return a.join(b, c("a") < c("b")).select("a", "b", F.round(dot(c("ea"), c("eb")) / F.sqrt(dot(c("ea"), c("ea")) * dot(c("eb"), c("eb"))), 5).alias("cosine"))
+    return e.join(centre, "label").select("vec_id", "label", F.round(dot(c("e"), c("m")) / F.sqrt(dot(c("e"), c("e")) * dot(c("m"), c("m"))), 5).alias("cosine"))
 
 
-add("fn_dense_cosine", _dense, "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 5) AS cosine FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id WHERE b.vec_id < 40")
+add("fn_dense_cosine", _dense, """
+WITH e AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings),
+parts AS (SELECT label, i AS place, avg(e[i]) AS x FROM e, LATERAL (SELECT unnest(generate_series(1, len(e.e))) AS i) GROUP BY label, i),
+centre AS (SELECT label, list(x ORDER BY place) AS m FROM parts GROUP BY label)
+SELECT vec_id, label, round(list_cosine_similarity(e, m), 5) AS cosine FROM e JOIN centre USING (label)
+""")
 
 
 def _map_build(t, s, d) -> DataFrame:
@@ -335,7 +365,7 @@ add("fn_map_dot", _map_dot, query(rel("passages"), vec("passages"), last="SELECT
 _SUB = {
     "sub_scalar": "SELECT o_orderkey FROM {o} WHERE o_totalprice > (SELECT 1.8 * avg(o_totalprice) FROM {o})",
     "sub_exists": "SELECT c_custkey FROM {c} c WHERE EXISTS (SELECT 1 FROM {o} o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 300000)",
-    "sub_in": "SELECT c_custkey FROM {c} WHERE c_custkey NOT IN (SELECT o_custkey FROM {o} WHERE o_custkey IS NOT NULL)",
+    "sub_in": "SELECT c_custkey FROM {c} WHERE c_custkey NOT IN (SELECT o_custkey FROM {o} WHERE o_totalprice > 300000)",
     "sub_lateral": "SELECT c.c_custkey, m.top FROM {c} c, LATERAL (SELECT max(o_totalprice) AS top FROM {o} o WHERE o.o_custkey = c.c_custkey) m WHERE m.top IS NOT NULL",
     "sub_cte": "WITH big AS (SELECT o_custkey, count(*) AS n FROM {o} GROUP BY o_custkey) SELECT c_mktsegment, sum(n) AS n FROM {c} JOIN big ON o_custkey = c_custkey GROUP BY c_mktsegment",
 }

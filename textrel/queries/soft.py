@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from textrel.functions import scores, similarity, tokens, weights
-from textrel.operators import baselines, index, metrics, views
+from textrel.operators import baselines, distances, index, metrics, views
 from textrel.operators.rank import top_r
 from textrel.operators.search_batch import sim_join
 from textrel.plans.planner import answer
@@ -239,6 +239,27 @@ def _(spark, d):
     return shown(answer(q, 10), "doc", "item", "sent", "page")
 
 
+@register("four_way", query(*_TF[:4], rel("passages"), vec("passages"), rel("stories"), vec("stories"), const_vec("c", CONSTANT, "stories"), sims("s1", "c", "stories"), sims("s2", "passages", "stories"), sims("s3", "titles", "first_sentences"),
+    "found AS (SELECT s2.l AS item, s1.r AS doc, s3.r AS sent, s3.l AS page, s1.score * s2.score * s3.score AS score FROM s1 JOIN s2 ON s2.r = s1.r JOIN s3 ON s3.r = s1.r)",
+    last=top("found", 10, "doc, item, sent, page")))
+def _(spark, d):
+    keyed = lambda column: TextRelation(column.withColumn("key", F.col("id").cast("string")))
+    q = SoftQuery(
+        {"doc": keyed(R.stories(spark, d)), "item": TextRelation(R.passages(spark, d)), "sent": keyed(R.first_sentences(spark, d)), "page": TextRelation(R.titles(spark, d))},
+        sims=[("$c", "doc.text"), ("item.text", "doc.text"), ("page.text", "sent.text")],
+        eqs=[("doc.key", "sent.key")],
+        constants={"c": CONSTANT},
+    )
+    return shown(answer(q, 10), "doc", "item", "sent", "page")
+
+
+@register("eq_by_vector", query(rel("names"), rel("variants"), f"a AS (SELECT id, list_sort({WORDS.format('text')}) AS bag FROM names)", f"b AS (SELECT id, list_sort({WORDS.format('text')}) AS bag FROM variants)",
+    last="SELECT a.id AS a, b.id AS b, CAST(1.0 AS DOUBLE) AS score FROM a JOIN b USING (bag)"))
+def _(spark, d):
+    q = SoftQuery({"a": TextRelation(R.names(spark, d)), "b": TextRelation(R.variants(spark, d))}, eqs=[("a.text", "b.text")], eq_by="vector")
+    return shown(answer(q), "a", "b")
+
+
 @register("star_join", query(rel("passages"), vec("passages"), rel("titles"), vec("titles"), rel("first_sentences"), vec("first_sentences"), sims("s1", "passages", "first_sentences"), sims("s2", "titles", "first_sentences"),
     "found AS (SELECT s1.r AS sent, s1.l AS item, s2.l AS page, s1.score * s2.score AS score FROM s1 JOIN s2 USING (r))", last=top("found", 10, "item, page, sent")))
 def _(spark, d):
@@ -346,7 +367,9 @@ def _(spark, d):
 def _(spark, d):
     stored = views.store(_view(spark, d), Scratch(spark, "view").path("stored"), 100)
     items = TextRelation(R.passages(spark, d))
-    found = answer(SoftQuery({"item": items, "v": stored}, sims=[("item.text", "v.title")]))
+    q = SoftQuery({"item": items, "v": stored}, sims=[("item.text", "v.title")])
+    tenth = answer(q, 10).agg(F.min("score")).first()[0]
+    found = answer(q, min_score=tenth - 1e-8)  # ties at the tenth place go by title, which the search does not know
     titled = found.join(stored.frame.select(F.col("id").alias("v"), "title"), "v").select("item", "title", "score")
     return shown(top_r(titled, 10, ["item", "title"]), "item", "title")
 
@@ -447,9 +470,23 @@ def _(spark, d):
 
 @register("levenshtein_join", query(rel("part_names"), "n AS (SELECT DISTINCT text FROM part_names)", last="SELECT a.text AS a, b.text AS b, levenshtein(a.text, b.text) AS distance FROM n a JOIN n b ON a.text < b.text WHERE levenshtein(a.text, b.text) <= 4"))
 def _(spark, d):
-    n = R.part_names(spark, d).select("text").distinct()
-    met = n.select(F.col("text").alias("a")).join(n.select(F.col("text").alias("b")), F.col("a") < F.col("b"))
-    return met.select("a", "b", F.levenshtein("a", "b").cast("long").alias("distance")).where("distance <= 4")
+    return distances.edit_join(R.part_names(spark, d).select("text").distinct(), 4)
+
+
+@register("soundex_join", query(rel("names"), f"words AS (SELECT DISTINCT unnest({WORDS.format('text')}) AS w FROM names)", "plain AS (SELECT w FROM words WHERE regexp_full_match(w, '[a-z]+'))",
+    "digits AS (SELECT w, translate(substr(upper(w), 1, 1), 'BFPVCGJKQSXZDTLMNRHWAEIOUY', '11112222222233455677......') AS head, translate(substr(upper(w), 2), 'BFPVCGJKQSXZDTLMNRHWAEIOUY', '11112222222233455677......') AS tail FROM plain)",
+    "joined AS (SELECT w, replace(head || tail, '7', '') AS s, head FROM digits)",
+    "single AS (SELECT w, head, " + "regexp_replace(" * 6 + "s" + "".join(f", '{k}+', '{k}', 'g')" for k in range(1, 7)) + " AS s FROM joined)",
+    "coded AS (SELECT w, upper(w[1]) || rpad(substr(replace(CASE WHEN head = '7' THEN s ELSE substr(s, 2) END, '.', ''), 1, 3), 3, '0') AS code FROM single)",
+    last="SELECT code, count(*) AS words, min(w) AS first, max(w) AS last FROM coded GROUP BY code"))
+def _(spark, d):
+    found = R.names(spark, d).select(F.explode(tokens.words("text")).alias("w")).distinct().where(F.col("w").rlike("^[a-z]+$"))
+    return distances.sound_groups(found)
+
+
+@register("minhash_join")
+def _(spark, d):
+    return shown(distances.minhash_join(R.names(spark, d), R.variants(spark, d), 0.5, 20))
 
 
 # ---- measures and workloads
@@ -509,8 +546,9 @@ def _work_sql(r: int) -> str:
 _WORK = (*_PS, sims("pairs", "passages", "stories"), _PROBES)
 
 
-def _work(spark, d, rs):
-    a, b = vectors(R.passages(spark, d)), vectors(R.stories(spark, d))
+def _work(spark, d, rs, left=R.passages, right=R.stories):
+    scratch = Scratch(spark, "work")
+    a, b = scratch.table(vectors(left(spark, d)), "left"), scratch.table(vectors(right(spark, d)), "right")
     probes, out = index.impact_order(a, index.column_stats(b)), None
     for r in rs:
         _, log = sim_join(a, b, r)
@@ -529,6 +567,14 @@ def _(spark, d):
     return _work(spark, d, [10, 100, 1000])
 
 
+_WORK_NAMES = (*_NV, _PROBES.replace("passages_v", "names_v").replace("stories_v", "variants_v"))
+
+
+@register("r_sweep_names", query(*_WORK_NAMES, last=" UNION ALL ".join(_work_sql(r) for r in (10, 100, 1000, 5000))))
+def _(spark, d):
+    return _work(spark, d, [10, 100, 1000, 5000], R.names, R.variants)
+
+
 def _workload(name, a, b, r, left, right, truth_sql=None, truth=None):
     """Register a join workload: its r best pairs, or its average precision under a truth."""
     base = (rel(a), vec(a), *(() if a == b else (rel(b), vec(b))), sims("pairs", a, b))
@@ -562,6 +608,7 @@ _workload("w2_mentions", "titles", "stories", 10, R.titles, R.stories)
 _workload("small_large", "passages", "stories", 100, R.passages, R.stories)
 _workload("concat_join", "part_names", "part_texts", 20, R.part_names, R.part_texts)
 _workload("w3_noisy_key", "even", "odd", 100, lambda s, d: R.tailed(s, d, 0), lambda s, d: R.tailed(s, d, 1), "x.key = y.key", _key_truth)
+_workload("w3_noisy_key_1000", "even", "odd", 1000, lambda s, d: R.tailed(s, d, 0), lambda s, d: R.tailed(s, d, 1), "x.key = y.key", _key_truth)
 _workload("w4_passages", "passages", "stories", 100, R.passages, R.stories, "contains(y.text, substr(x.text, 20, 60))",
     lambda a, b: a.select(F.col("id").alias("l"), F.substring("text", 20, 60).alias("w")).join(b.select(F.col("id").alias("r"), "text"), F.col("text").contains(F.col("w"))).select("l", "r"))
 _workload("w16_control", "user", "assistant", 1000, lambda s, d: R.turns(s, d, "user"), lambda s, d: R.turns(s, d, "assistant"), "x.key = y.key", _key_truth)

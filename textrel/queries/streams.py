@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from textrel.functions import weights
-from textrel.queries.sqlgen import query, rel, sims, top, vec
+from textrel.queries.sqlgen import query, rel, sims, top, vec, tf
 from textrel.scratch import Scratch
 from textrel.session import ship
 from textrel.sources import relations as R
@@ -50,13 +50,19 @@ def _late(spark, d):
     return out.agg(F.count("*").alias("windows"), F.sum("n").cast("long").alias("n"))
 
 
+def _doc_freq(spark, d):
+    """Document frequencies kept up over a stream of documents."""
+    stream = S.file_stream(ship(spark), d, _DOCUMENTS, "documents.parquet").select(F.col("doc_id").alias("id"), "text")
+    return S.drain(S.running_doc_freq(stream), "complete")
+
+
 def _dedup(spark, d):
     return S.drain(S.deduplicated(S.events(ship(spark), d).select("event_id", "ts"), "1 day", "event_id")).select("event_id")
 
 
 def _interval(spark, d):
     e = S.events(ship(spark), d)
-    return S.drain(S.interval_join(e.where("event_id % 2 = 0"), e.where("event_id % 2 = 1"), "1 hour", "30 MINUTES"))
+    return S.drain(S.interval_join(e, e, "1 hour", "30 MINUTES")).where("a <> b")
 
 
 _START = "strftime(time_bucket(INTERVAL '{0}', ts, TIMESTAMP '1970-01-01'), '%Y-%m-%d %H:%M:%S')"
@@ -68,6 +74,7 @@ QUERIES = {
     "stream_soft_select": _soft_select,
     "stream_watermark": _late,
     "stream_dedup": _dedup,
+    "stream_doc_freq": _doc_freq,
     "stream_interval_join": _interval,
 }
 ORACLES = {
@@ -77,4 +84,7 @@ ORACLES = {
     "stream_session": "SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, user_id, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 7200000000 THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, g",
     "stream_soft_select": query(rel("passages"), vec("passages"), rel("stories"), vec("stories"), sims("pairs", "passages", "stories"), last=top("pairs", 20).replace(", rank FROM", " FROM", 1)),
     "stream_dedup": "SELECT DISTINCT event_id FROM events",
+    "stream_watermark": "SELECT count(*) AS windows, CAST(sum(n) AS BIGINT) AS n FROM (SELECT date_trunc('day', ts) AS day, count(*) AS n FROM events GROUP BY 1) WHERE day + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 DAY FROM events)",
+    "stream_interval_join": "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 30 MINUTE WHERE a.event_id <> b.event_id",
+    "stream_doc_freq": query(rel("stories"), tf("stories"), last="SELECT term, count(*) AS df FROM stories_tf GROUP BY term"),
 }

@@ -9,8 +9,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupStateTimeout
 
-from textrel.functions.similarity import verify
+from textrel.functions.tokens import words
 from textrel.functions.weights import term_freq, unit
+from textrel.operators.search_batch import sim_join
 from textrel.scratch import Scratch
 
 #: Fixed schema of the events table as a stream source.
@@ -76,13 +77,17 @@ def frozen_vectors(texts: DataFrame, snapshot: DataFrame) -> DataFrame:
     return unit(known.select("id", "term", ((1 + F.log("tf")) * F.log("inverse")).alias("w")).where("w > 0"))
 
 
+def running_doc_freq(texts: DataFrame) -> DataFrame:
+    """Count the texts that hold each term over a stream of (id, text); each text comes once."""
+    held = texts.select(F.explode(F.array_distinct(words("text"))).alias("term"))
+    return held.groupBy("term").agg(F.count("*").alias("df"))
+
+
 def soft_select(stream: DataFrame, queries: DataFrame, snapshot: DataFrame, r: int, put: Callable[[DataFrame, int], None], log: str):
     """Score each batch of (id, text) against query vectors; ``put`` gets the batch's r best (l, r, score)."""
 
     def batch(df: DataFrame, number: int) -> None:
-        vectors = frozen_vectors(df, snapshot)
-        pairs = queries.select(F.col("id").alias("l"), "term").join(vectors.select(F.col("id").alias("r"), "term"), "term").select("l", "r").distinct()
-        put(verify(pairs, queries, vectors).orderBy(F.desc(F.round("score", 9)), "l", "r").limit(r), number)
+        put(sim_join(queries, frozen_vectors(df, snapshot), r)[0].drop("rank"), number)
 
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", log).trigger(availableNow=True).start()
 
