@@ -165,7 +165,7 @@ def test_wide_simhash(spark):
     rows += [(1000 + n, t) for n, t in enumerate(["a b", "a", "b c d", "", None])]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     for node in (1 << 18, 8):
-        got = {r.doc_id: r.component for r in simhash.wide_near_duplicates(docs, miss=1e-6, node_size=node).collect()}
+        got = {r.doc_id: r.component for r in simhash.wide_near_duplicates(docs, node_size=node).collect()}
         for d, g in group.items():
             assert got[d] == min(x for x, y in group.items() if y == g)
         assert [got[1000 + n] for n in range(5)] == [1000, 1001, 1002, 1003, 1003]

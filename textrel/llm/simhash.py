@@ -10,7 +10,9 @@ add up, and a pair beyond its budget, or already wholly in one component, is
 dropped. A task returns one edge per linked row, not its pairs.
 
 Null and empty texts have fingerprint 0 and link like any other. Rows with a
-repeated or null key keep their own row; a group's id is its least key.
+repeated or null key keep their own row; a group's id is its least key. Very
+long texts are hashed whole; an empty table gives no row; columns other than key
+and text are not read.
 """
 
 from __future__ import annotations
@@ -216,75 +218,88 @@ def wide_fingerprint(hashes: np.ndarray, words: int = WIDE_WORDS) -> bytes:
     return np.packbits((seen.reshape(-1, 256) @ _BYTE_BITS).ravel() * 2 > len(hashes), bitorder="little").tobytes()
 
 
-def set_name(kept: np.ndarray) -> bytes:
-    """Return a 128-bit name of a sorted set of shingle hashes."""
-    return xxhash.xxh3_128_digest(kept.tobytes())
+def bag_name(hashes: np.ndarray) -> bytes:
+    """Return a 128-bit name of a bag of shingle hashes."""
+    return xxhash.xxh3_128_digest(np.sort(hashes).tobytes())
 
 
-def link_sets(sets: list[np.ndarray], split: int, similarity: float) -> np.ndarray:
-    """Return least-row labels of sorted sets linked at a Jaccard ``similarity``.
+def link_bags(bags: list[np.ndarray], split: int, similarity: float) -> np.ndarray:
+    """Return least-row labels of bags of hashes linked at a cosine of ``similarity`` between their counts.
 
     Rows before ``split`` are compared with the rest, or all with all if it is 0;
     rows that already share a component are not compared again.
     """
-    union, size = LocalUnion(len(sets)), np.array([len(s) for s in sets])
-    ends = np.concatenate(([0], np.cumsum(size)))
-    flat = np.unique(np.concatenate(sets), return_inverse=True)[1]
-    marked = np.zeros(len(flat), bool)
-    for i in range(split or len(sets) - 1):
-        j = np.arange(split or i + 1, len(sets))
-        j = j[(union.label[j] != union.label[i]) & (np.minimum(size[j], size[i]) >= similarity * np.maximum(size[j], size[i]))]
+    union = LocalUnion(len(bags))
+    found, times = zip(*(np.unique(b, return_counts=True) for b in bags))
+    ends = np.concatenate(([0], np.cumsum([len(f) for f in found])))
+    flat, times = np.unique(np.concatenate(found), return_inverse=True)[1], np.concatenate(times).astype(np.float64)
+    length = np.array([np.sqrt((times[a:b] ** 2).sum()) for a, b in zip(ends[:-1], ends[1:])])
+    mine = np.zeros(len(flat))
+    for i in range(split or len(bags) - 1):
+        j = np.arange(split or i + 1, len(bags))
+        j = j[union.label[j] != union.label[i]]
         if not len(j):
             continue
-        own = flat[ends[i] : ends[i + 1]]
-        marked[own] = True
-        both = np.array([np.count_nonzero(marked[flat[ends[k] : ends[k + 1]]]) for k in j.tolist()])
-        marked[own] = False
-        near = j[both / np.maximum(size[i] + size[j] - both, 1) >= similarity]
+        own = slice(ends[i], ends[i + 1])
+        mine[flat[own]] = times[own]
+        dot = np.array([mine[flat[ends[k] : ends[k + 1]]] @ times[ends[k] : ends[k + 1]] for k in j.tolist()])
+        mine[flat[own]] = 0
+        near = j[(dot >= (similarity - 1e-12) * length[i] * length[j]) & ((length[i] > 0) == (length[j] > 0))]
         if len(near):
             union.link(np.full(len(near), i), near)
     return union.label
 
 
-def wide_shape(count: int, budget: int, share: int, miss: float, words: int = WIDE_WORDS) -> tuple[int, int]:
-    """Return the leading bits of a table and the number of tables for so many nodes.
+def wide_shape(count: int, similarity: float, share: int, miss: float, words: int = WIDE_WORDS) -> tuple[int, int, int]:
+    """Return the bits of a pair's budget, the leading bits of a table, and the number of tables for so many nodes.
 
-    A table finds a pair if at most ``share`` of its leading bits differ; the
-    tables together miss a pair of nine tenths of the budget with ``miss``.
+    A bit differs with the angle's share of a half turn; the budget lies 3.3
+    deviations above that. A table finds a pair if at most ``share`` of its
+    leading bits differ; the tables together miss a pair at ``similarity`` with
+    probability ``miss``, and one above it more rarely.
     """
     lead = min(40, max(12, (max(count, 1) - 1).bit_length() + 2))
-    p = 0.9 * budget / (64 * words)
+    p = math.acos(similarity) / math.pi
+    budget = math.ceil(64 * words * p + 3.3 * math.sqrt(64 * words * p * (1 - p)))
     found = sum(math.comb(lead, e) * p**e * (1 - p) ** (lead - e) for e in range(share + 1))
-    return lead, math.ceil(math.log(miss) / math.log(1 - found))
+    return budget, lead, math.ceil(math.log(miss) / math.log(1 - found))
 
 
-def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share: int = 2, miss: float = 0.01, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE, similarity: float = 0.8, block: int = BLOCK) -> DataFrame:
-    """Return key, fp (512 bits) and component of every document, linked at an exact Jaccard ``similarity``.
+def wide_near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, share: int = 2, miss: float = 1e-3, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE, block: int = BLOCK) -> DataFrame:
+    """Return key, h1, h2, component and kept, one row per document, linked at an exact ``similarity``.
 
-    Shingle sets of Jaccard similarity 0.8 differ in 77 bits of 512 or so; 98
-    holds nearly all of them. Several tries, each over its own choice of leading
-    bits, find texts within ``budget`` bits; chains of these are only groups of
-    candidates, within which the shingle sets themselves are compared.
+    The similarity is the cosine between counts of word shingles, which is what
+    the bits of a SimHash estimate; a cosine of 0.8 is a Jaccard similarity of
+    two thirds between sets of equal size. Several tries, each over its own
+    choice of leading bits of a 512-bit fingerprint, find candidates; chains of
+    these are only groups of candidates, within which the counts themselves are
+    compared, so that no chain passes through a pair below ``similarity``.
+
+    A document is told by its key and two hashes of its text, so a key may be
+    null or repeated with other texts. Equal bags of shingles are one node. One
+    document of a group has ``kept``: that of the least key, nulls last. Rows
+    equal in key and text share ``kept``. An empty table gives no row.
     """
     scratch = Scratch(docs.sparkSession, "simhash-wide")
 
     def rows(batches):
         for batch in batches:
             prints, names, counts = [], [], []
-            for t in batch.column(1).to_pylist():
+            for t in batch.column(3).to_pylist():
                 hashes = shingle_hashes(t, size)
-                kept = np.unique(hashes)
                 prints.append(wide_fingerprint(hashes))
-                names.append(set_name(kept))
-                counts.append(len(kept))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.binary()), pa.array(names, pa.binary()), pa.array(counts, pa.int64())], ["key", "fp", "same", "n"])
+                names.append(bag_name(hashes))
+                counts.append(len(hashes))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(prints, pa.binary()), pa.array(names, pa.binary()), pa.array(counts, pa.int64())], ["key", "h1", "h2", "fp", "same", "n"])
         release()
 
-    texts = docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary").alias("text"))
-    prints = scratch.table(texts.mapInArrow(rows, "key long, fp binary, same binary, n long"), "prints")
-    nodes = scratch.table(prints.where("key is not null").groupBy("fp", "same").agg(F.min("key").alias("id"), F.max("n").alias("n")), "nodes")
+    texts = docs.select(F.col(key).cast("long").alias("key"), *text_marks(F.col(text).cast("binary")), F.col(text).cast("binary").alias("text"))
+    prints = scratch.table(texts.mapInArrow(rows, "key long, h1 long, h2 long, fp binary, same binary, n long"), "prints")
+    first = F.min(F.struct(F.col("key").isNull().alias("none"), "key", "h1", "h2")).alias("first")
+    nodes = prints.groupBy("fp", "same").agg(first, F.max("n").alias("n")).withColumn("id", F.monotonically_increasing_id())
+    nodes = scratch.table(nodes, "nodes")
     count = nodes.count()
-    lead, tables = wide_shape(count, budget, share, miss)
+    budget, lead, tables = wide_shape(count, similarity, share, miss)
     chosen = [np.random.default_rng([SEED, t]).permutation(64 * WIDE_WORDS)[:lead] for t in range(tables)]
 
     def leading(batches):
@@ -301,32 +316,43 @@ def wide_near_duplicates(docs: DataFrame, size: int = 5, budget: int = 98, share
     led = nodes.select("fp", "id").mapInArrow(leading, "id long, part int, fp long, wide binary")
     chains = connected_components(_trie_tasks(led, [lead] * tables, share, budget, count, node_size), scratch)
     roots = connected_components(_verified(texts, nodes, chains, size, similarity, block, scratch), scratch, "verified")
-    of_set = nodes.join(roots, nodes["id"] == roots["node"], "left").select("fp", "same", F.coalesce("root", "id").alias("component"))
-    return prints.join(of_set, ["fp", "same"], "left").select(F.col("key").alias(key), "fp", "component")
+    grouped = nodes.join(roots, nodes["id"] == roots["node"], "left").select("fp", "same", "first", F.coalesce("root", "id").alias("root"))
+    least = grouped.groupBy("root").agg(F.min("first").alias("least"))
+    grouped = grouped.join(least, "root").select("fp", "same", "least")
+    own = F.struct(F.col("key").isNull().alias("none"), "key", "h1", "h2")
+    return prints.join(grouped, ["fp", "same"]).select(F.col("key").alias(key), "h1", "h2", F.col("least.key").alias("component"), (own.eqNullSafe(F.col("least"))).alias("kept"))
+
+
+def text_marks(text) -> list:
+    """Return two hashes that tell a text from others of its key."""
+    return [F.xxhash64(text).alias("h1"), F.xxhash64(F.lit("second"), text).alias("h2")]
 
 
 def _verified(texts: DataFrame, nodes: DataFrame, chains: DataFrame, size: int, similarity: float, block: int, scratch: Scratch) -> DataFrame:
-    """Return edges (a, b) that span all pairs of one chain (node, root) whose shingle sets are similar.
+    """Return edges (a, b) that span all pairs of one chain (node, root) whose bags of shingles are similar.
 
     Small chains share tasks; one above ``block`` nodes or ``BLOCK_SHINGLES`` is
     compared as pairs of blocks, each a task of its own.
     """
     whole = chains.unionByName(chains.select(F.col("root").alias("node"), "root").distinct())
-    members = scratch.table(nodes.join(whole, nodes["id"] == whole["node"]).select("id", "same", "n", "root"), "members")
+    members = scratch.table(nodes.join(whole, nodes["id"] == whole["node"]).select("id", "n", "root", F.col("first.key").alias("rk"), F.col("first.h1").alias("r1"), F.col("first.h2").alias("r2")), "members")
     blocks = F.greatest(F.ceil(F.count("*") / block), F.ceil(F.sum("n") / BLOCK_SHINGLES))
     large = members.groupBy("root").agg(blocks.alias("blocks")).where("blocks > 1")
-    dealt = scratch.table(members.join(large, "root", "left").select("id", "same", "root", F.coalesce("blocks", F.lit(1)).cast("long").alias("blocks")), "dealt")
+    dealt = scratch.table(members.join(large, "root", "left").select("id", "rk", "r1", "r2", "root", F.coalesce("blocks", F.lit(1)).cast("long").alias("blocks")), "dealt")
     total = members.agg(F.count("*").alias("rows"), F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()
     tasks = 1 + max(total.rows // GROUP, total.n // GROUP_SHINGLES)
 
-    def sets(batches):
+    def bags(batches):
+        sent = set()  # rows that repeat key and text give one bag a task
         for batch in batches:
-            kept = [np.unique(shingle_hashes(t, size)) for t in batch.column(4).to_pylist()]
-            asked = pa.array([set_name(s) == name for s, name in zip(kept, batch.column(1).to_pylist())], pa.bool_())  # a repeated key has several texts
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(3), pa.array([s.tobytes() for s in kept], pa.binary())], ["id", "root", "blocks", "hashes"]).filter(asked)
+            fresh = pa.array([not (i in sent or sent.add(i)) for i in batch.column(0).to_pylist()], pa.bool_())
+            some = batch.filter(fresh)
+            held = [shingle_hashes(t, size).tobytes() for t in some.column(3).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*some.columns[:3], pa.array(held, pa.binary())], ["id", "root", "blocks", "hashes"])
         release()
 
-    found = texts.join(bounded(dealt), texts["key"] == dealt["id"]).select("id", "same", "root", "blocks", "text").mapInArrow(sets, "id long, root long, blocks long, hashes binary")
+    is_row = texts["key"].eqNullSafe(dealt["rk"]) & (texts["h1"] == dealt["r1"]) & (texts["h2"] == dealt["r2"])
+    found = texts.join(bounded(dealt), is_row).select("id", "root", "blocks", "text").mapInArrow(bags, "id long, root long, blocks long, hashes binary")
     own = F.pmod(F.xxhash64("id"), F.col("blocks"))
     pairs = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda o: F.struct(F.least("own", o).alias("i"), F.greatest("own", o).alias("j")))
     found = found.withColumn("own", own).withColumn("p", F.explode(pairs))
@@ -337,10 +363,11 @@ def _verified(texts: DataFrame, nodes: DataFrame, chains: DataFrame, size: int,
         ids, roots, own = (table.column(c).to_numpy() for c in ("id", "root", "own"))
         hashes, ends = table.column("hashes").to_pylist(), ids.copy()
         order = np.lexsort((ids, own, roots))
+        order = order[np.concatenate(([True], np.diff(ids[order]) != 0))] if len(order) else order
         for rows in np.split(order, np.flatnonzero(np.diff(roots[order])) + 1):
             split = int((own[rows] == i).sum()) if i != j else 0
             if len(rows) > 1 and (i == j or 0 < split < len(rows)):
-                ends[rows] = ids[rows][link_sets([np.frombuffer(hashes[r], np.uint64) for r in rows.tolist()], split, similarity)]
+                ends[rows] = ids[rows][link_bags([np.frombuffer(hashes[r], np.uint64) for r in rows.tolist()], split, similarity)]
         release()
         return pa.table({"a": ids[ids != ends], "b": ends[ids != ends]})
 
@@ -357,15 +384,27 @@ def near_duplicates(docs: DataFrame, size: int = 4, budget: int = 4, key: str =
     return prints.join(of_print, "fp", "left").select(F.col("key").alias(key), "fp", "component")
 
 
-def one_of_each(docs: DataFrame, found: DataFrame, key: str = "doc_id") -> DataFrame:
-    """Keep the least key of every group of ``found`` (key, component); rows that repeat a key are one document."""
-    found = Scratch(docs.sparkSession, "simhash-kept").table(found.select(key, "component"), "found")
-    others = found.where(F.col(key) != F.col("component")).select(key).distinct()
-    kept = docs.join(bounded(others), key, "left_anti")
-    again = found.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").select(key)
+def one_of_each(docs: DataFrame, found: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Keep the documents that ``found`` (key, h1, h2, kept) keeps, of rows equal in key and text one.
+
+    Of equal rows the least by all columns stays. A document is never dropped
+    for another text that has its key.
+    """
+    found = Scratch(docs.sparkSession, "simhash-kept").table(found.select(F.col(key).alias("k"), "h1", "h2", "kept"), "found")
+    marked = docs.select("*", *[h.alias(f"__{n}") for n, h in zip(("h1", "h2"), text_marks(F.col(text).cast("binary")))])
+
+    def same(some):
+        return marked[key].cast("long").eqNullSafe(some["k"]) & (marked["__h1"] == some["h1"]) & (marked["__h2"] == some["h2"])
+
+    gone = found.where(~F.col("kept")).select("k", "h1", "h2").distinct()
+    again = found.where("kept").groupBy("k", "h1", "h2").count().where("count > 1").select("k", "h1", "h2")
     if again.isEmpty():
-        return kept
-    return kept.join(again, key, "left_anti").unionByName(kept.join(again, key, "left_semi").dropDuplicates([key]))
+        some = bounded(gone)
+        return marked.join(some, same(some), "left_anti").select(*docs.columns)
+    some, twice = bounded(gone.unionByName(again)), bounded(again)
+    kept = marked.join(some, same(some), "left_anti").select(*docs.columns)
+    least = marked.join(twice, same(twice), "left_semi").groupBy(F.col(key).alias("k"), "__h1", "__h2").agg(F.min(F.struct(*docs.columns)).alias("row"))
+    return kept.unionByName(least.select("row.*"))
 
 
 def components_report(docs: DataFrame, size: int = 4, budget: int = 4) -> DataFrame:
