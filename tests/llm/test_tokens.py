@@ -2,30 +2,52 @@
 
 import zlib
 from collections import defaultdict
+from functools import lru_cache
 
 import edge
 import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from tokenizers import Tokenizer
 
 from textrel.llm import encoding, packing, separators, token_files
 from textrel.llm.registry import BYTE_BPE, WORD_BPE
 from textrel.scratch import Scratch
 
 
-def library(path, texts, end):
-    enc = encoding.encoder(path)
-    return [np.array(enc.library.encode(t or "", add_special_tokens=False).ids + [end], "<u4") for t in texts]
+@lru_cache
+def untouched(path, plain=False):
+    found = Tokenizer.from_file(path)
+    if plain:
+        found.encode_special_tokens = True
+    return found
 
 
+def library(path, texts, end, plain=False):
+    return [np.array(untouched(path, plain).encode(t or "", add_special_tokens=False).ids + [end], "<u4") for t in texts]
+
+
+MARKED = st.lists(st.sampled_from(["<|endoftext|>", "<|startoftext|>", "<|endof", "text|>", "a", " ", "É", "|"]), max_size=6).map("".join)
+
+
+@pytest.mark.parametrize("plain", [False, True])
 @pytest.mark.parametrize("path", [BYTE_BPE, WORD_BPE])
-@settings(max_examples=150, deadline=None)
-@given(texts=st.lists(st.one_of(st.text(max_size=40), st.text(alphabet="ab É'.,\n\t |0ﬁſ́ ", max_size=30)), max_size=6))
-def test_encoder_equals_library(path, texts):
-    enc = encoding.encoder(path)
+@settings(max_examples=100, deadline=None)
+@given(texts=st.lists(st.one_of(st.text(max_size=40), st.text(alphabet="ab É'.,\n\t |0ﬁſ́ ", max_size=30), MARKED), max_size=6))
+def test_encoder_equals_library(path, plain, texts):
+    enc = encoding.encoder(path, plain)
     got = [np.frombuffer(x, enc.dtype).tolist() for x in enc.encode(texts)]
-    assert got == [enc.library.encode(t, add_special_tokens=False).ids for t in texts]
+    assert got == [untouched(path, plain).encode(t, add_special_tokens=False).ids for t in texts]
+
+
+def test_special_strings():
+    """What the library makes of its special tokens' strings in a text, and what files need that use them as marks."""
+    for path, plain, ids in ((BYTE_BPE, False, 3), (BYTE_BPE, True, 9), (WORD_BPE, False, 3)):
+        enc = encoding.encoder(path, plain)
+        got = np.frombuffer(enc.encode(["a<|endoftext|>b"])[0], enc.dtype).tolist()
+        assert got == untouched(path, plain).encode("a<|endoftext|>b", add_special_tokens=False).ids and len(got) == ids
+    assert 50256 not in np.frombuffer(encoding.encoder(BYTE_BPE, True).encode(["a <|endoftext|> b"])[0], "<u2")
 
 
 @settings(max_examples=80, deadline=None)
@@ -36,6 +58,7 @@ def test_elias_fano(values):
     assert ef.all().tolist() == values
     for i in range(0, len(values), 7):
         assert ef.select(i) == values[i]
+        assert ef.select_run(i, min(len(values), i + 150)).tolist() == values[i : i + 150]
         assert ef.last_at_most(values[i]) == max(k for k, v in enumerate(values) if v <= values[i])
 
 
@@ -47,14 +70,27 @@ def test_elias_fano_space():
 def test_token_files(spark):
     docs = edge.frame(spark).repartition(3)
     got = token_files.token_offsets(spark, docs, BYTE_BPE, 0).orderBy("doc_no").collect()
-    order = sorted(edge.rows(), key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))
-    ids = library(BYTE_BPE, [r[1] for r in order], 0)
-    assert [(r.doc_id, r.n_tokens, r.ids_crc32) for r in got] == [(o[0], len(x), zlib.crc32(x.tobytes())) for o, x in zip(order, ids)]
-    assert [r.start for r in got] == [0, *np.cumsum([len(x) for x in ids])[:-1].tolist()]
+    ids = library(BYTE_BPE, [r[1] for r in edge.rows()], 0)
+    seen = sorted(((r.doc_id, r.n_tokens, r.ids_crc32) for r in got), key=str)
+    assert seen == sorted(((o[0], len(x), zlib.crc32(x.tobytes())) for o, x in zip(edge.rows(), ids)), key=str)
+    assert [r.doc_id for r in got] == sorted((r.doc_id for r in got), key=lambda k: (k is not None, k or 0))
+    assert [r.start for r in got] == [0, *np.cumsum([r.n_tokens for r in got])[:-1].tolist()]
     assert token_files.token_offsets(spark, edge.empty(spark), BYTE_BPE, 0).count() == 0
 
 
-def test_many_blocks(spark):
+def test_hot_keys_are_dealt_on(spark):
+    """A key with most of the rows, and nulls, go to several files, in one order."""
+    rows = [(7, f"text {i}") for i in range(300)] + [(None, f"other {i}") for i in range(200)] + [(i, "one") for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    path = Scratch(spark, "hot").path("f")
+    token_files.write_token_files(docs, path, BYTE_BPE, 0)
+    got = token_files.read_token_files(spark, path).orderBy("file_no", "nth").collect()
+    assert [r.doc_id for r in got] == [None] * 200 + sorted(k for k, _ in rows if k is not None)
+    assert len({r.file_no for r in got if r.doc_id is None}) > 1 and len({r.file_no for r in got if r.doc_id == 7}) > 1
+
+
+def test_many_blocks(spark, monkeypatch):
+    monkeypatch.setattr(token_files, "FILE_BLOCKS", 3)
     path = Scratch(spark, "blocks").path("f")
     token_files.write_token_files(edge.frame(spark), path, BYTE_BPE, 0, block_ids=50)
     got = token_files.read_token_files(spark, path).orderBy("file_no", "nth").collect()
@@ -71,8 +107,9 @@ def test_separator_scan(spark, block):
     docs = spark.createDataFrame(rows, edge.DOC).coalesce(1)
     width = separators.write_flat_files(docs, scratch.path("f"), BYTE_BPE, 50256, block_ids=block)
     got = separators.count_tokens(spark, scratch.path("f"), 50256, width, block).orderBy("doc_no").collect()
-    sizes = [len(x) for x in library(BYTE_BPE, [r[1] for r in rows], 50256)]
-    assert [(r.doc_no, r.start, r.n_tokens, r.complete) for r in got] == [(i, s, n, True) for i, (s, n) in enumerate(zip([0, *np.cumsum(sizes)[:-1].tolist()], sizes))]
+    sizes = [len(x) for x in library(BYTE_BPE, [r[1] for r in rows], 50256, plain=True)]
+    starts = [0, *np.cumsum(sizes)[:-1].tolist()]
+    assert [(r.doc_id, r.doc_no, r.start, r.n_tokens, r.complete) for r in got] == [(rows[i][0], i, s, n, True) for i, (s, n) in enumerate(zip(starts, sizes))]
     # without a last separator the rest is an open document
     open_ended = separators.count_tokens(spark, scratch.path("f"), 10**4, width, block).collect()
     assert len(open_ended) == 1 and not open_ended[0].complete and open_ended[0].n_tokens == sum(sizes)

@@ -3,7 +3,9 @@
 The ids are those of ``tokenizers``' own ``encode``. Splitting a text at single
 blanks and line ends gives pieces that the two known pre-tokenizer kinds never
 join, so each distinct piece is encoded once per worker and looked up after.
-A text for which that is not certain goes to the library whole.
+A text for which that is not certain, or that holds a special token's string,
+goes to the library whole. With ``plain`` such strings are ordinary text, so that
+no text can forge an id that files use as a mark.
 """
 
 from __future__ import annotations
@@ -75,16 +77,20 @@ class Seen(dict):
 class Encoder:
     """Encodes texts to packed little-endian ids of ``width`` bytes each."""
 
-    def __init__(self, path: str, cache: int = CACHE_PIECES):
+    def __init__(self, path: str, plain: bool = False, cache: int = CACHE_PIECES):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True  # their strings in a text are ordinary text
+        self.library.encode_special_tokens = plain
+        added = self.library.get_added_tokens_decoder().values()
+        self.special = [] if plain else [t.content for t in added]
         self.width = 2 if self.library.get_vocab_size() <= 1 << 16 else 4
         self.dtype = np.dtype(f"<u{self.width}")
         self.model, self.marks = self.library.model, {"": b""}
         self.kind, self.seen = _kind(path), Seen(cache)
+        if any(t.normalized or t.single_word for t in added):
+            self.kind = "whole"  # found in changed texts, or only between other letters
         self.newline, self.bar = self._plain("\n"), self._plain("|")
         self.line = self.newline.tobytes()
         if self.kind == "byte" and len(self.newline) != 1 or self.kind == "word" and len(self.bar) != 1:
@@ -97,6 +103,9 @@ class Encoder:
         """Return the packed ids of each text."""
         if self.kind == "whole":
             return [self._plain(t).tobytes() for t in texts]
+        if self.special and (marked := {i for i, t in enumerate(texts) if any(s in t for s in self.special)}):
+            rest = iter(self.encode([t for i, t in enumerate(texts) if i not in marked]))
+            return [self._plain(t).tobytes() if i in marked else next(rest) for i, t in enumerate(texts)]
         # a line's first piece keeps its line end; any other stands for blank + piece
         split = [("\n" + t).replace("\n", " \n").split(" ")[1:] for t in texts] if self.kind == "byte" else [t.replace("\n", " ").split(" ") for t in texts]
         missing = self.seen.unknown(set(chain.from_iterable(split)))
@@ -173,14 +182,14 @@ class Encoder:
         self.seen.recent.update((p, self._plain(p).tobytes()) for p in missing if not p or "|" in p)
 
 
-_ENCODERS: dict[str, Encoder] = {}
+_ENCODERS: dict[tuple[str, bool], Encoder] = {}
 
 
-def encoder(path: str) -> Encoder:
+def encoder(path: str, plain: bool = False) -> Encoder:
     """The encoder of a file, one for each worker process."""
-    if path not in _ENCODERS:
-        _ENCODERS[path] = Encoder(path)
-    return _ENCODERS[path]
+    if (path, plain) not in _ENCODERS:
+        _ENCODERS[path, plain] = Encoder(path, plain)
+    return _ENCODERS[path, plain]
 
 
 def release() -> None:

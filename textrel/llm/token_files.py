@@ -5,12 +5,15 @@ header, the document keys and the document boundaries as Elias-Fano sequences
 with sampled select positions, and then the ids, packed flat. Spark's text
 sink commits the files (a lost task leaves nothing), and adds one line feed
 after each block; the header's lengths make it harmless. Boundaries take about
-``2 + log2(mean length)`` bits a document, and any of them is found through
-the samples without a table of 64-bit offsets.
+``2 + log2(mean length)`` bits a document. Readers select them through the
+samples, a run of ``SAMPLE`` documents at a time; no table of 64-bit offsets is
+made. A file has ``FILE_BLOCKS`` blocks at most, so its size is bounded however
+many rows a task gets, but for a single longer document.
 
 Nulls and ties: a null text counts as empty; documents with a null key come
-first; repeated keys all stay, ordered by text. An empty table gives no block.
-Other columns are ignored.
+first; repeated keys all stay, ordered by a hash of the text, and are dealt to
+several tasks by it. Very long texts are encoded whole and may make a longer
+block. An empty table gives no block. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -30,8 +33,8 @@ from textrel.scratch import Scratch
 MARK = b"TRELEF01"
 HEADER = struct.Struct("<8sBxxxxxxxQQQqQQ")  # mark, id width, documents, null keys, ids, least key, bytes of both sequences
 SAMPLE = 128
-#: Ids in a block at most, unless one document is longer.
-BLOCK_IDS = 4 << 20
+#: Ids in a block at most, unless one document is longer, and blocks in a file.
+BLOCK_IDS, FILE_BLOCKS = 2 << 20, 16
 
 
 class EliasFano:
@@ -73,6 +76,21 @@ class EliasFano:
             out |= (low.astype(np.uint64) << np.arange(self.low_bits, dtype=np.uint64)).sum(axis=1, dtype=np.uint64)
         return out.astype(np.int64)
 
+    def select_run(self, first: int, stop: int) -> np.ndarray:
+        """Return values ``first`` to ``stop`` (exclusive) from the nearest sample before on."""
+        nearest = first // SAMPLE
+        at, later = int(self.samples[nearest]), (stop - 1) // SAMPLE + 1
+        end = int(self.samples[later]) if later < len(self.samples) else 8 * len(self.high)
+        bits = np.unpackbits(self.high[at // 8 : (end + 7) // 8], bitorder="little")
+        bits[: at % 8] = 0
+        ones = np.flatnonzero(bits)[first - nearest * SAMPLE : stop - nearest * SAMPLE] + at // 8 * 8
+        out = (ones - np.arange(first, stop)).astype(np.uint64) << np.uint64(self.low_bits)
+        if self.low_bits:
+            a, b = first * self.low_bits, stop * self.low_bits
+            low = np.unpackbits(self.low[a // 8 : (b + 7) // 8], bitorder="little")[a % 8 : a % 8 + b - a].reshape(-1, self.low_bits)
+            out |= (low.astype(np.uint64) << np.arange(self.low_bits, dtype=np.uint64)).sum(axis=1, dtype=np.uint64)
+        return out.astype(np.int64)
+
     def select(self, i: int) -> int:
         """Return value ``i`` from the nearest sample on, without decoding the rest."""
         at = int(self.samples[i // SAMPLE])
@@ -106,44 +124,62 @@ def pack_block(keys: list[int | None], ids: list[bytes], width: int) -> bytes:
     return HEADER.pack(MARK, width, len(keys), len(keys) - len(known), int(ends[-1]), least, len(names), len(bounds)) + names + bounds + b"".join(ids)
 
 
-def unpack_blocks(data: bytes):
-    """Yield ``(keys, boundaries, ids)`` for each block of a file."""
+def unpack_blocks(data: bytes | memoryview):
+    """Yield ``(nulls, least, keys, boundaries, ids)`` for each block of a file; keys hold the distance from the least."""
     at = 0
     while at < len(data):
         mark, width, docs, nulls, n_ids, least, a, b = HEADER.unpack_from(data, at)
         if mark != MARK:
             raise ValueError("not a token file")
         at += HEADER.size
-        keys = EliasFano.from_bytes(data[at : at + a]).all() + least
+        keys = EliasFano.from_bytes(data[at : at + a])
         bounds = EliasFano.from_bytes(data[at + a : at + a + b])
         at += a + b
         ids = np.frombuffer(data, f"<u{width}", n_ids, at)
         at += n_ids * width + 1  # the sink's line feed
-        yield [*[None] * nulls, *keys.tolist()], bounds, ids
+        yield nulls, least, keys, bounds, ids
+
+
+def documents_of(data: bytes | memoryview):
+    """Yield ``(keys, starts in the block, ends, ids)`` of a file's documents, a run of documents at a time."""
+    for nulls, least, keys, bounds, ids in unpack_blocks(data):
+        for first in range(0, bounds.n - 1, SAMPLE):
+            stop = min(first + SAMPLE, bounds.n - 1)
+            edges = bounds.select_run(first, stop + 1)
+            known = keys.select_run(max(first - nulls, 0), stop - nulls) + least if stop > nulls else np.zeros(0, np.int64)
+            yield [*[None] * (stop - first - len(known)), *known.tolist()], edges[:-1], edges[1:], ids
 
 
-def _halve(lo: Column, hi: Column, edges: Column) -> Column:
-    middle = F.floor((lo + hi) / 2).cast("int")
-    below = (lo < hi) & (F.get(edges, middle) < F.col("k"))
-    return F.struct(F.when(below, middle + 1).otherwise(lo).alias("lo"), F.when(below | (lo >= hi), hi).otherwise(middle).alias("hi"))
+def _at(side: str, edges: Column, count: int) -> Column:
+    """Count the edges below k (side "left") or up to k ("right"), by bisection."""
+    k = F.col("k")
+
+    def halve(s, _):
+        middle = F.floor((s["lo"] + s["hi"]) / 2).cast("int")
+        edge = F.get(edges, middle)
+        below = (s["lo"] < s["hi"]) & ((edge < k) if side == "left" else (edge <= k))
+        return F.struct(F.when(below, middle + 1).otherwise(s["lo"]).alias("lo"), F.when(below | (s["lo"] >= s["hi"]), s["hi"]).otherwise(middle).alias("hi"))
+
+    start = F.struct(F.lit(0).alias("lo"), F.lit(count).alias("hi"))
+    return F.aggregate(F.sequence(F.lit(1), F.lit(max(1, count.bit_length()))), start, halve, lambda s: s["lo"])
 
 
 def _by_range(docs: DataFrame) -> DataFrame:
-    """Deal rows to partitions by ranges of k, nulls first, from quantiles of k alone: no text is read for them."""
+    """Deal rows (k, h, t) to partitions by ranges of k, nulls first, from quantiles of k alone: no text is read for them.
+
+    A key that several quantiles meet is dealt on by its hash h, and so are nulls.
+    """
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     shares = [i / parts for i in range(1, parts)]
-    bounds = docs.agg(F.percentile_approx("k", shares, 20 * parts)).first()[0] if shares else None
-    if not bounds:
-        return docs.repartition(1)
-    edges = sorted(set(bounds))
+    quantiles = F.percentile_approx("k", shares, 20 * parts) if shares else F.lit(None).cast("array<bigint>")
+    edges, nulls, rows = docs.agg(quantiles, F.count_if(F.col("k").isNull()), F.count("*")).first()
+    edges = sorted(edges or [])
+    spare = -(-parts * nulls // rows) if rows else 0  # partitions of nulls alone
+    share = F.pmod(F.col("h"), F.lit(1 << 20)) / (1 << 20)  # h's low bits, as rows sort by them
     held = F.lit(edges).cast("array<bigint>")
-    halved = F.aggregate(  # the number of edges below k, by bisection
-        F.sequence(F.lit(1), F.lit(len(edges).bit_length())),
-        F.struct(F.lit(0).alias("lo"), F.lit(len(edges)).alias("hi")),
-        lambda s, _: _halve(s["lo"], s["hi"], held),
-        lambda s: s["lo"],
-    )
-    return docs.repartitionById(parts, F.when(F.col("k").isNull(), 0).otherwise(halved))
+    low, high = _at("left", held, len(edges)), _at("right", held, len(edges))
+    known = low + F.floor(share * (high - low + 1)).cast("int") + spare
+    return docs.repartitionById(len(edges) + 1 + spare, F.when(F.col("k").isNull(), F.floor(share * max(spare, 1)).cast("int")).otherwise(known))
 
 
 def write_token_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, key: str = "doc_id", text: str = "text", block_ids: int = BLOCK_IDS) -> None:
@@ -169,8 +205,10 @@ def write_token_files(docs: DataFrame, path: str, tokenizer: str, end_id: int, k
             del keys, ids
         release()
 
-    ordered = _by_range(docs.select(F.col(key).cast("long").alias("k"), F.coalesce(F.col(text), F.lit("")).alias("t"))).sortWithinPartitions("k", "t")
-    ordered.mapInArrow(blocks, "value binary").select(F.col("value").cast("string").alias("value")).write.mode("overwrite").text(path)
+    body = F.coalesce(F.col(text), F.lit(""))
+    named = docs.select(F.col(key).cast("long").alias("k"), F.pmod(F.xxhash64(body), F.lit(1 << 20)).alias("h"), body.alias("t"))
+    ordered = _by_range(named).sortWithinPartitions("k", "h", "t").select("k", "t")
+    ordered.mapInArrow(blocks, "value binary").select(F.col("value").cast("string").alias("value")).write.mode("overwrite").option("maxRecordsPerFile", FILE_BLOCKS).text(path)
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
@@ -179,19 +217,27 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
     def rows(batches):
         for batch in batches:
             for file, content in zip(batch.column(0), batch.column(1)):
-                base = nth = 0
-                for keys, bounds, ids in unpack_blocks(content.as_buffer().to_pybytes()):
-                    ends, wide = bounds.all(), ids.astype("<u4")
-                    crc = [zlib.crc32(wide[a:b]) for a, b in zip(ends[:-1], ends[1:])]
+                nth, base, seen = 0, 0, None
+                for keys, starts, ends, ids in documents_of(memoryview(content.as_buffer())):
+                    if seen is not None and ids is not seen:
+                        base += len(seen)
+                    seen = ids
+                    crc = [zlib.crc32(ids[a:b].astype("<u4")) for a, b in zip(starts.tolist(), ends.tolist())]
+                    n = len(keys)
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array([file.as_py()] * len(keys), pa.int64()), pa.array(range(nth, nth + len(keys)), pa.int64()), pa.array(keys, pa.int64()), pa.array(ends[:-1] + base), pa.array(np.diff(ends)), pa.array(crc, pa.int64())],
+                        [pa.array([file.as_py()] * n, pa.int64()), pa.array(range(nth, nth + n), pa.int64()), pa.array(keys, pa.int64()), pa.array(starts + base), pa.array(ends - starts), pa.array(crc, pa.int64())],
                         ["file_no", "nth", "doc_id", "file_start", "n_tokens", "ids_crc32"],
                     )
-                    base, nth = base + int(ends[-1]), nth + len(keys)
+                    nth += n
+
+    return token_parts(spark, path).mapInArrow(rows, "file_no long, nth long, doc_id long, file_start long, n_tokens long, ids_crc32 long")
+
 
+def token_parts(spark: SparkSession, path: str) -> DataFrame:
+    """Return (file_no, content) of the files that a text sink has written, numbered in the order of tasks and of a task's files."""
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path)
-    part = F.regexp_extract(F.col("path"), r"part-(\d+)-[^/]*$", 1).cast("long")
-    return files.select(part.alias("file_no"), "content").mapInArrow(rows, "file_no long, nth long, doc_id long, file_start long, n_tokens long, ids_crc32 long")
+    part, of_task = (F.regexp_extract(F.col("path"), r"part-(\d+)-.*-c(\d+)[^/]*$", k).cast("long") for k in (1, 2))
+    return files.select((part * (1 << 24) + of_task).alias("file_no"), "content")
 
 
 def token_offsets(spark: SparkSession, docs: DataFrame, tokenizer: str, end_id: int = 0) -> DataFrame:
