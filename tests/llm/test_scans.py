@@ -1,10 +1,12 @@
 """Decontamination, secret scans, chat snapshots and toxicity."""
 
 import hashlib
+import random
 import re
 import zlib
 
 import edge
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -52,10 +54,14 @@ def test_decontamination(spark):
 
 def test_spans_are_cut(spark):
     bench = spark.createDataFrame(items(), "item_id long, text string")
-    cut = decontaminate.find_benchmark(edge.frame(spark), bench, cut=True).select("doc_id", "text").collect()
-    left = sum(n for _, _, n, *_ in plain_hits([(r.doc_id, r.text) for r in cut], items()))
-    before = sum(n for _, _, n, *_ in plain_hits(edge.rows(), items()))
-    assert left < before / 4  # what is left was made by joining both sides of a cut
+    first = items()[2][1].split()
+    joint = (900, " ".join(["lead", *first[:7], *first, *first[7:], "rest"]))  # the cut brings another copy together
+    docs = edge.frame(spark, [*edge.rows(), (*joint, None, 1, "s", "s", "s", "f")])
+    for block_bytes in (1 << 20, 60):
+        cut = decontaminate.find_benchmark(docs, bench, cut=True, block_bytes=block_bytes).select("doc_id", "text").collect()
+        assert not any(n for _, _, n, *_ in plain_hits([(r.doc_id, r.text) for r in cut], items()))
+        assert next(r.text for r in cut if r.doc_id == 900).split() == ["lead", "rest"]
+    assert any(n for _, _, n, *_ in plain_hits(edge.rows(), items()))
     clean = {r[0]: r[1] for r, h in zip(edge.rows(), plain_hits(edge.rows(), items())) if not h[5]}
     assert all(r.text == clean[r.doc_id] for r in cut if r.doc_id in clean and r.doc_id not in (5, None))
 
@@ -112,6 +118,57 @@ def test_snapshots(spark):
     assert chat.format_conversations(spark.createDataFrame([], "conv_id long, turn long, role string, text string")).count() == 0
 
 
+def test_snapshots_equal_brute_force(spark):
+    """Conversations that often share prefixes, are cut short, or are copies."""
+    rng = random.Random(6)
+    base = [[(rng.choice(["user", "assistant"]), rng.choice("abc")) for _ in range(rng.randint(1, 9))] for _ in range(25)]
+    talks = {}
+    for n in range(250):
+        said = list(rng.choice(base))[: rng.randint(1, 9)]
+        if rng.random() < 0.3:
+            said.append(("user", rng.choice(["a", "", "long " * 5000])))
+        talks[n] = said
+    turns = [(n, k, role, text, "x", 1) for n, said in talks.items() for k, (role, text) in enumerate(said)]
+    rng.shuffle(turns)
+    frame = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string, rendered string, n long")
+    got = {r.conv_id: (r.n_turns, r.rendered) for r in chat.format_conversations(frame).collect()}
+    maximal = {n: s for n, s in talks.items() if not any(o[: len(s)] == s and (len(o) > len(s) or m < n) for m, o in talks.items() if m != n)}
+    assert len(maximal) < len(talks) / 2
+    assert got == {n: (len(s), "".join(f"<|im_start|>{r}\n{t}<|im_end|>\n" for r, t in s)) for n, s in maximal.items()}
+
+
+def test_gradient_is_the_slope_of_the_noisy_or():
+    """A plain restatement: a document is clean if each of its sentences is, with one logistic score each."""
+    texts = ["red hat. blue sky", "red red. awful day. sky", "", "awful hat"]
+    y = np.array([False, True, False, True])
+    ids = {f: i for i, f in enumerate(["red", "hat", "awful", "sky"])}
+    rng = np.random.default_rng(2)
+    w, bias, balance, ridge = rng.normal(size=4), -0.3, np.array([1.0, 2.0, 1.0, 2.0]), 0.01
+
+    def loss(w, bias):
+        total = 0.0
+        for text, toxic, weight in zip(texts, y, balance):
+            clean = 1.0
+            for sentence in text.split("."):
+                if words := sentence.split():
+                    z = bias + sum(w[ids[x]] for x in set(words) if x in ids)
+                    clean *= 1 - 1 / (1 + np.exp(-z))
+            total -= weight * np.log(1 - clean if toxic else clean)
+        return total / len(texts) + ridge * (w**2).sum() / 2
+
+    got = toxicity.SentenceModel.gradient(*toxicity.SentenceModel.sentences(texts, ids), w, bias, y, balance, ridge)
+    step = 1e-6
+    slopes = [(loss(w + step * np.eye(4)[i], bias) - loss(w - step * np.eye(4)[i], bias)) / (2 * step) for i in range(4)]
+    assert got == pytest.approx([*slopes, (loss(w, bias + step) - loss(w, bias - step)) / (2 * step)], abs=1e-6)
+
+
+def test_a_long_first_text_does_not_empty_the_sample(spark):
+    rows = [(k, f"awful zzz thing here {k}. " * (5000 if k == 1 else 1) if k % 2 else f"good words here {k}.") for k in range(60)] + [(7, "again awful zzz thing.")]
+    labels = spark.createDataFrame([(k, k % 2) for k in range(60)], "doc_id long, toxic int")
+    model = toxicity.fit(spark.createDataFrame(rows, "doc_id long, text string"), labels, sample_bytes=2000)
+    assert len(model.ids) and model.score("awful zzz thing", toxicity.Known(model.ids))[0] > 0.5
+
+
 def test_toxicity(spark, sf):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     out = toxicity.toxicity(docs, labels).join(labels, "doc_id").where("held_out").collect()
@@ -119,6 +176,7 @@ def test_toxicity(spark, sf):
     assert sum(r.predicted == r.toxic for r in out) / len(out) > 0.95
     assert sum(r.predicted for r in out if r.toxic) / sum(r.toxic for r in out) > 0.75
     assert sum(r.predicted for r in out if not r.toxic) / len(out) < 0.01
+    assert all(bool(r.offending) == (r.n_offending > 0) for r in out) and any(s.score >= 0.5 for r in out for s in r.offending)
 
 
 def test_noisy_or_finds_the_sentence():

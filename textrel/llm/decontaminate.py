@@ -9,9 +9,14 @@ positions, and overlapping occurrences merge into spans of words.
 Words: A-Z lower-cased, then runs of digits, a-z and non-ASCII characters. A
 phrase is ``size`` consecutive words of an item; a shorter item is one phrase.
 Null and empty texts have no words. Repeated documents and keys are rows like
-any other. Items with a null id mark words but are not listed. The benchmark
-goes to the workers in blocks of ``block_bytes``, one pass chained per block,
-so no pass holds more than a block.
+any other; very long texts are searched whole, as a shard of their own. Items
+with a null id mark words but are not listed; repeated items are one. An empty
+benchmark hits nothing, an empty table gives no row. Columns of the documents
+stay, except those named as the results.
+
+The benchmark is dealt by hash into blocks of about ``block_bytes``. The driver
+and the workers hold one block at a time: with more than one, each is a pass of
+its own over the documents, written to the shared folder.
 """
 
 from __future__ import annotations
@@ -26,6 +31,7 @@ from pyspark.sql import functions as F
 
 from textrel.llm.encoding import release
 from textrel.llm.fm_index import FMIndex
+from textrel.scratch import Scratch
 
 #: Bytes of benchmark text that one pass carries.
 BLOCK_BYTES = 16 << 20
@@ -105,6 +111,18 @@ class Phrases:
         return counts, spans, items
 
 
+    def clean(self, texts: list[str | None], spans: list[list[tuple[int, int]]]) -> list[str | None]:
+        """Cut the spans found out of the texts, and again what the cuts have brought together, until none is left."""
+        texts, todo = list(texts), [d for d, s in enumerate(spans) if s]
+        while todo:
+            for d in todo:
+                texts[d] = without(texts[d], spans[d])
+            again = self.hits([texts[d].encode() for d in todo])[1]
+            spans = dict(zip(todo, again))
+            todo = [d for d in todo if spans[d]]
+        return texts
+
+
 def merge(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     """Join spans that overlap or touch."""
     out: list[tuple[int, int]] = []
@@ -128,30 +146,26 @@ def without(text: str, spans: list[tuple[int, int]]) -> str:
     return "".join(kept) + text[at:]
 
 
-def _blocks(benchmark: DataFrame, item: str, text: str, block_bytes: int) -> list[list[tuple]]:
-    """Bring the benchmark to the driver in blocks; each pass ships one."""
-    blocks, held = [[]], 0
-    for row in benchmark.select(F.col(item), F.col(text).cast("binary")).where(F.col(text).isNotNull()).toLocalIterator():
-        if blocks[-1] and held + len(row[1]) > block_bytes:
-            blocks.append([])
-            held = 0
-        blocks[-1].append((row[0], bytes(row[1])))
-        held += len(row[1])
-    return blocks
+def _block(benchmark: DataFrame, item: str, text: str, n: int, of: int) -> list[tuple]:
+    """Bring one of ``of`` blocks of the benchmark to the driver."""
+    some = benchmark.where(F.col(text).isNotNull()).select(F.col(item).alias("i"), F.col(text).cast("binary").alias("t"))
+    return [(r["i"], bytes(r["t"])) for r in some.where(F.pmod(F.xxhash64("i", "t"), F.lit(of)) == n).collect()]
 
 
 def find_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", block_bytes: int = BLOCK_BYTES, shard_words: int = SHARD_WORDS, cut: bool = False) -> DataFrame:
     """Return ``docs``' columns and n_words, spans (of words) and items (ids found), one row per document.
 
-    With ``cut`` the spans are taken out of the text. Columns of ``docs`` with
-    those three names are dropped first.
+    Columns of ``docs`` with those three names are dropped first. With ``cut``
+    the spans are taken out of the text, and so is what the words on both sides
+    of a cut then spell, until the text holds no phrase; ``spans`` and ``items``
+    tell what the text held at first.
     """
     spark, docs = docs.sparkSession, docs.drop("n_words", "spans", "items")
     item_type = benchmark.schema[item].dataType.simpleString()
     hidden = docs.withColumns({"__n": F.lit(0).cast("long"), "__spans": F.lit(None).cast(SPANS), "__items": F.lit(None).cast(f"array<{item_type}>")})
     at = docs.columns.index(text)
 
-    def one_pass(block, cutting):
+    def one_pass(block, cutting, finding):
         shared = spark.sparkContext.broadcast(Phrases(block, size))
 
         def rows(batches):
@@ -164,26 +178,46 @@ def find_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10, key: s
                         continue
                     part = batch.slice(lo, hi - lo)
                     counts, spans, items = phrases.hits(part.column(at).cast(pa.binary()).to_pylist())
-                    if (old := part.column(batch.num_columns - 2)).null_count < len(part):
-                        spans = [merge(s + [(x["start"], x["stop"]) for x in o or []]) for s, o in zip(spans, old.to_pylist())]
-                        items = [sorted({*i, *(o or [])}) for i, o in zip(items, part.column(batch.num_columns - 1).to_pylist())]
                     columns = part.columns[:-3]
                     if cutting and any(spans):
-                        columns[at] = pa.array([without(t, s) if s else t for t, s in zip(columns[at].to_pylist(), spans)], columns[at].type)
-                    yield pa.RecordBatch.from_arrays(
-                        [*columns, pa.array(counts), pa.array([[{"start": a, "stop": b} for a, b in s] for s in spans], old.type), pa.array(items, part.column(batch.num_columns - 1).type)],
-                        schema=part.schema,
-                    )
+                        columns[at] = pa.array(phrases.clean(columns[at].to_pylist(), spans), columns[at].type)
+                    old_spans, old_items = part.column(batch.num_columns - 2), part.column(batch.num_columns - 1)
+                    if not finding:
+                        yield pa.RecordBatch.from_arrays([*columns, *part.columns[-3:]], schema=part.schema)
+                        continue
+                    if old_spans.null_count < len(part):
+                        spans = [merge(s + [(x["start"], x["stop"]) for x in o or []]) for s, o in zip(spans, old_spans.to_pylist())]
+                        items = [sorted({*i, *(o or [])}) for i, o in zip(items, old_items.to_pylist())]
+                    listed = pa.array([[{"start": a, "stop": b} for a, b in s] for s in spans], old_spans.type)
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array(counts), listed, pa.array(items, old_items.type)], schema=part.schema)
             release()
 
         return rows
 
-    blocks = _blocks(benchmark, item, item_text, block_bytes)
-    for block in blocks:
-        hidden = hidden.mapInArrow(one_pass(block, cut and block is blocks[-1]), hidden.schema)
+    held = benchmark.agg(F.sum(F.octet_length(F.col(item_text).cast("binary")))).first()[0] or 0
+    blocks, scratch = -(-held // block_bytes) or 1, Scratch(spark, "benchmark")
+    block = lambda n: _block(benchmark, item, item_text, n, blocks)
+    if blocks == 1:
+        hidden = hidden.mapInArrow(one_pass(block(0), cut, True), hidden.schema)
+    else:
+        for n in range(blocks):
+            hidden = scratch.table(hidden.mapInArrow(one_pass(block(n), False, True), hidden.schema), f"found-{n}")
+            scratch.drop(f"found-{n - 1}")
+        turn, last = 0, None
+        while cut and last != (mark := _lengths(hidden, text)):  # a cut by one block may spell a phrase of another
+            last = mark
+            for n in range(blocks):
+                hidden = scratch.table(hidden.mapInArrow(one_pass(block(n), True, False), hidden.schema), f"cut-{turn}")
+                if turn:
+                    scratch.drop(f"cut-{turn - 1}")
+                turn += 1
     return hidden.withColumnsRenamed({"__n": "n_words", "__spans": "spans", "__items": "items"})
 
 
+def _lengths(docs: DataFrame, text: str) -> int:
+    return docs.agg(F.sum(F.length(text))).first()[0] or 0
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame, size: int = 10) -> DataFrame:
     """Report each document's words, hit words and items."""
     found = find_benchmark(docs.select("doc_id", "text"), benchmark.select("item_id", "text"), size)

@@ -1,7 +1,7 @@
 """Secret scans behind a trigram inverted index, in DataFrame functions only (operator 4).
 
-Each rule's regex is turned into a Boolean trigram query: the literal strings
-that a match must hold give their trigrams. Postings (trigram, document) are
+Each rule's regex is turned into a Boolean trigram query: each literal string
+that a match must hold gives its first and last trigram. Postings (trigram, document) are
 kept for the trigrams that some rule needs; their intersection, one row per
 document, names each rule's candidates, and the regex then verifies those
 whole texts. A rule with no mandatory trigram scans every text.
@@ -10,13 +10,13 @@ Matches are leftmost and do not overlap within a kind; a match whose measured
 group is too short is dropped after it has been consumed. Positions are code
 points. A null text counts as empty; rows with a null or repeated key are
 scanned like any other (candidates are looked up by key, null-safe, and a
-false candidate only costs a scan). Columns of the input stay as they are.
+false candidate only costs a scan). Very long texts are scanned whole, an empty
+table gives no row. Columns of the input stay as they are, but for one named
+``secrets``, which ``find_secrets`` replaces.
 """
 
 from __future__ import annotations
 
-import re._constants as ops
-import re._parser as parser
 from dataclasses import dataclass
 from functools import reduce
 from operator import and_, or_
@@ -26,6 +26,8 @@ from pyspark.sql import functions as F
 
 from textrel.scratch import Scratch, bounded
 
+#: Column that carries candidate rules past the input's own columns.
+MARK = "__candidate_rules"
 #: Literal alternatives, and characters of a class, followed before a part counts as open.
 MOST_STRINGS, MOST_CLASS = 256, 4
 
@@ -48,6 +50,111 @@ BASE_RULES = (
 )
 
 
+class Syntax:
+    """The syntax tree of a regex, as nested tuples: ("text", characters), ("one", choices or None), ("or", branches),
+    ("times", least, most or None, part) and ("all", parts).
+
+    Knows what such rules use: literals, escapes, classes, groups, alternatives and quantifiers. Anything
+    else is refused, since a part that is misread could lose matches.
+    """
+
+    OPEN = set("dDwWsS")  # classes that stand for many characters
+
+    def __init__(self, pattern: str):
+        self.pattern, self.at = pattern, 0
+
+    @classmethod
+    def of(cls, pattern: str):
+        parser = cls(pattern)
+        tree = parser._branches()
+        if parser.at < len(pattern):
+            raise ValueError(f"unbalanced ) in {pattern}")
+        return tree
+
+    def _peek(self) -> str:
+        return self.pattern[self.at : self.at + 1]
+
+    def _take(self) -> str:
+        if self.at >= len(self.pattern):
+            raise ValueError(f"{self.pattern} ends too soon")
+        self.at += 1
+        return self.pattern[self.at - 1]
+
+    def _branches(self):
+        branches = [self._sequence()]
+        while self._peek() == "|":
+            self.at += 1
+            branches.append(self._sequence())
+        return branches[0] if len(branches) == 1 else ("or", branches)
+
+    def _sequence(self):
+        parts = []
+        while self._peek() not in ("", "|", ")"):
+            parts.append(self._quantified(self._atom()))
+        return ("all", parts)
+
+    def _atom(self):
+        c = self._take()
+        if c == "(":
+            if self.pattern.startswith("?:", self.at):
+                self.at += 2
+            elif self._peek() == "?":
+                raise ValueError(f"no look-around or flags in {self.pattern}")
+            inner = self._branches()
+            if self._take() != ")":
+                raise ValueError(f"unbalanced ( in {self.pattern}")
+            return inner
+        if c == "[":
+            return self._class()
+        if c == ".":
+            return ("one", None)
+        if c == "\\":
+            return self._escape()
+        if c in "^$*+?{":
+            raise ValueError(f"{c} is not understood in {self.pattern}")
+        return ("text", c)
+
+    def _escape(self):
+        c = self._take()
+        if c == "x":
+            digits = self._take() + self._take()
+            return ("text", chr(int(digits, 16)))
+        if c in self.OPEN:
+            return ("one", None)
+        if c.isalnum():
+            raise ValueError(f"\\{c} is not understood in {self.pattern}")
+        return ("text", c)
+
+    def _class(self):
+        start, found, many = self.at, [], self._peek() == "^"
+        while self._peek() != "]" or self.at == start:
+            c = self._take()
+            if c == "\\":
+                one = self._escape()
+                many |= one[0] == "one"
+                c = one[1] or ""
+            elif c == "-" and found and self._peek() != "]":
+                many = True  # a range
+            found.append(c)
+        self.at += 1
+        return ("one", None if many or len(found) > MOST_CLASS else found)
+
+    def _quantified(self, part):
+        c = self._peek()
+        if c and c in "?*+{":
+            self.at += 1
+            least, most = {"?": (0, 1), "*": (0, None), "+": (1, None)}.get(c) or self._counts()
+            if self._peek() and self._peek() in "?+":
+                self.at += 1  # how it matches does not change what it must hold
+            return ("times", least, most, part)
+        return part
+
+    def _counts(self):
+        low, _, high = self.pattern[self.at : (end := self.pattern.index("}", self.at))].partition(",")
+        comma, self.at = "," in self.pattern[self.at : end], end + 1
+        return int(low), (int(high) if high else None) if comma else int(low)
+
+
 class _Strings:
     """Collects what a regex must hold: an AND over ORs of trigram sets."""
 
@@ -55,7 +162,8 @@ class _Strings:
         self.now, self.need = {""}, []
 
     def flush(self) -> None:
-        grams = {frozenset(s[i : i + 3] for i in range(len(s) - 2)) for s in self.now}
+        # both ends of a string say nearly as much as all its trigrams, for fewer postings
+        grams = {frozenset({s[:3], s[-3:]}) if len(s) >= 3 else frozenset() for s in self.now}
         least = [g for g in grams if not any(o < g for o in grams)]
         if all(least):
             self.need.append(least)
@@ -67,40 +175,36 @@ class _Strings:
         if tails is not None:
             self.now = {s + t for s in self.now for t in tails}
 
-    def follow(self, items) -> None:
-        for op, value in items:
-            tails = _tails([(op, value)])
-            if tails is not None:
-                self.append(tails)
-            elif op is ops.SUBPATTERN:
-                self.follow(value[3])
-            elif op is ops.MAX_REPEAT and value[0] >= 1:
-                self.follow(value[2])
-                self.flush()
-            else:
-                self.flush()
-
-
-def _tails(items) -> set[str] | None:
+    def follow(self, part) -> None:
+        tails = _tails(part)
+        if tails is not None:
+            self.append(tails)
+        elif part[0] == "all":
+            for p in part[1]:
+                self.follow(p)
+        elif part[0] == "times" and part[1] >= 1:
+            self.follow(part[3])
+            self.flush()
+        else:
+            self.flush()
+
+
+def _tails(part) -> set[str] | None:
     """Return the folded strings that a part can match, or None if they are too many."""
+    kind = part[0]
+    if kind == "text":
+        return {part[1].lower()}
+    if kind == "one":
+        return None if part[1] is None else {c.lower() for c in part[1]}
+    if kind == "or":
+        some = [_tails(b) for b in part[1]]
+        return None if None in some else set().union(*some)
+    if kind == "times":
+        inner = _tails(part[3]) if part[1:3] in ((0, 1), (1, 1)) else None
+        return None if inner is None else inner | ({""} if part[1] == 0 else set())
     out = {""}
-    for op, value in items:
-        if op is ops.LITERAL:
-            some = {chr(value).lower()}
-        elif op is ops.IN:
-            if any(o is not ops.LITERAL for o, _ in value) or len(value) > MOST_CLASS:
-                return None
-            some = {chr(v).lower() for _, v in value}
-        elif op is ops.SUBPATTERN:
-            some = _tails(value[3])
-        elif op is ops.BRANCH:
-            parts = [_tails(b) for b in value[1]]
-            some = None if None in parts else set().union(*parts)
-        elif op is ops.MAX_REPEAT and value[:2] == (0, 1):
-            inner = _tails(value[2])
-            some = None if inner is None else inner | {""}
-        else:
-            return None
+    for p in part[1]:
+        some = _tails(p)
         if some is None or len(out) * len(some) > MOST_STRINGS:
             return None
         out = {a + b for a in out for b in some}
@@ -110,7 +214,7 @@ def _tails(items) -> set[str] | None:
 def trigram_query(pattern: str) -> list[list[frozenset[str]]]:
     """Return the AND of ORs of trigram sets that every match holds, in lower case; empty if none is mandatory."""
     found = _Strings()
-    found.follow(parser.parse(pattern))
+    found.follow(Syntax.of(pattern))
     found.flush()
     return found.need
 
@@ -141,19 +245,20 @@ def _with_candidates(docs: DataFrame, rules, key: str, text: str) -> tuple[DataF
     """Join each document with its candidate rules; return also, for each kind, whether to scan it."""
     body = F.coalesce(F.col(text), F.lit(""))
     if not _grams(rules):
-        return docs.withColumn("__rules", F.lit(None).cast("array<string>")), {r.kind: F.lit(True) for r in rules}
-    found = candidates(postings(docs.select(F.col(key), body.alias(text)), rules, key, text), rules).withColumnRenamed("rules", "__rules")
+        return docs.withColumn(MARK, F.lit(None).cast("array<string>")), {r.kind: F.lit(True) for r in rules}
+    found = candidates(postings(docs.select(F.col(key), body.alias(text)), rules, key, text), rules).withColumnRenamed("rules", MARK)
     found = Scratch(docs.sparkSession, "secrets").table(found, "candidates")
-    joined = docs.join(bounded(found), docs[key].eqNullSafe(found["key"]), "left").select(*[docs[c] for c in docs.columns], "__rules")
-    scan = {r.kind: F.coalesce(F.array_contains("__rules", r.kind), F.lit(False)) if trigram_query(r.pattern) else F.lit(True) for r in rules}
+    joined = docs.join(bounded(found), docs[key].eqNullSafe(found["key"]), "left").select(*[docs[c] for c in docs.columns], MARK)
+    scan = {r.kind: F.coalesce(F.array_contains(MARK, r.kind), F.lit(False)) if trigram_query(r.pattern) else F.lit(True) for r in rules}
     return joined, scan
 
 
 def _tight(rule: Rule) -> str:
     """A pattern whose whole match is measured and ends in one open class needs no filter afterwards."""
-    items = list(parser.parse(rule.pattern))
-    if rule.group == 0 and items and items[-1][0] is ops.MAX_REPEAT and rule.pattern.endswith("]+") and all(op is ops.LITERAL for op, _ in items[:-1]):
-        return f"{rule.pattern[:-1]}{{{rule.least - len(items) + 1},}}"
+    kind, parts = Syntax.of(rule.pattern)
+    literal = kind == "all" and all(p[0] == "text" for p in parts[:-1])
+    if rule.group == 0 and literal and parts[-1][:3] == ("times", 1, None) and parts[-1][3][0] == "one" and rule.pattern.endswith("]+"):
+        return f"{rule.pattern[:-1]}{{{rule.least - len(parts) + 1},}}"
     return rule.pattern
 
 
@@ -191,7 +296,7 @@ def find_secrets(docs: DataFrame, rules=BASE_RULES, key: str = "doc_id", text: s
     for n, r in enumerate(rules):
         spans = F.when(scan[r.kind] & body.rlike(_tight(r)), matches(body, r)).otherwise(none)
         found.append(F.transform(spans, _labelled(n, r.kind)))
-    return joined.withColumn("secrets", F.array_sort(F.concat(*found))).drop("__rules")
+    return joined.withColumn("secrets", F.array_sort(F.concat(*found))).drop(MARK)
 
 
 def redact(docs: DataFrame, rules=BASE_RULES, key: str = "doc_id", text: str = "text", mark: str = "[SECRET]") -> DataFrame:
@@ -203,7 +308,7 @@ def redact(docs: DataFrame, rules=BASE_RULES, key: str = "doc_id", text: str = "
         sized = F.regexp_extract_all(body, pattern, F.lit(r.group)) if r.group else whole
         pieces = F.transform(gaps, lambda g, i: F.concat(g, F.when(i >= F.size(whole), F.lit("")).when(F.length(F.get(sized, i)) >= r.least, F.lit(mark)).otherwise(F.get(whole, i))))
         joined = joined.withColumn(text, F.when(scan[r.kind] & body.rlike(_tight(r)), F.array_join(pieces, "")).otherwise(body))
-    return joined.drop("__rules")
+    return joined.drop(MARK)
 
 
 def report(docs: DataFrame, rules=BASE_RULES) -> DataFrame:

@@ -14,13 +14,17 @@ class and ``sample_bytes`` of text, in the order of a hash of their ids, so it
 does not grow with the corpus. Scoring covers every whole text.
 
 Null and empty texts have no sentence and get the model's score for a bag of
-none, 0. Labels with a null or unknown class are unused; several labels of one
-document count as toxic if any is. Tied scores stay tied.
+none, 0; very long texts are scored whole. Labels with a null or unknown class
+are unused; several labels of one document count as toxic if any is, and of
+several documents of one key the shortest is in the sample. Tied scores stay
+tied, repeated rows get a row each. Without a usable label every sentence gets
+the same low score and a warning tells so; an empty table gives no row.
 """
 
 from __future__ import annotations
 
 import re
+import warnings
 import zlib
 
 import numpy as np
@@ -71,28 +75,42 @@ class SentenceModel:
         """Maximise the bags' likelihood by full-batch adaptive gradient steps."""
         y = np.array(toxic, bool)
         ids = cls._choose(texts, y)
-        known, rows, cols, bags = Known(ids), [], [], []
-        for d, text in enumerate(texts):
-            for sentence in words_by_sentence(text):
-                found = {i for w in sentence for i in known[w]}
-                rows.extend([len(bags)] * len(found))
-                cols.extend(found)
-                bags.append(d)
-        rows, cols, bags = np.array(rows, np.int64), np.array(cols, np.int64), np.array(bags, np.int64)
+        rows, cols, bags = cls.sentences(texts, ids)
         w, bias = np.zeros(len(ids)), -5.0
-        slow, fast, n = np.zeros(len(ids) + 1), np.zeros(len(ids) + 1), max(len(texts), 1)
+        slow, fast = np.zeros(len(ids) + 1), np.zeros(len(ids) + 1)
         balance = np.where(y, max(1.0, (~y).sum() / max(y.sum(), 1)) ** 0.5, 1.0)
         for step in range(1, rounds + 1):
-            z = bias + np.bincount(rows, w[cols], len(bags)) if len(bags) else np.zeros(0)
-            q = np.bincount(bags, np.logaddexp(0, z), n)
-            back = balance * np.where(y, -1 / np.expm1(np.maximum(q, 1e-9)), 1.0)
-            g = back[bags] / (1 + np.exp(-z))
-            grad = np.append(np.bincount(cols, g[rows], len(ids)) / n + ridge * w, g.sum() / n)
+            grad = cls.gradient(rows, cols, bags, w, bias, y, balance, ridge)
             slow, fast = 0.9 * slow + 0.1 * grad, 0.99 * fast + 0.01 * grad**2
             move = rate * (slow / (1 - 0.9**step)) / (np.sqrt(fast / (1 - 0.99**step)) + 1e-8)
             w, bias = w - move[:-1], bias - move[-1]
         return cls(ids, w, float(bias))
 
+    @staticmethod
+    def sentences(texts: list[str], ids: dict[str, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Return (sentence, feature) of each feature in a sentence, and each sentence's text."""
+        known, rows, cols, bags = Known(ids), [], [], []
+        for d, text in enumerate(texts):
+            for sentence in words_by_sentence(text):
+                found = {i for w in sentence for i in known[w]}
+                rows.extend([len(bags)] * len(found))
+                cols.extend(found)
+                bags.append(d)
+        return np.array(rows, np.int64), np.array(cols, np.int64), np.array(bags, np.int64)
+
+    @staticmethod
+    def gradient(rows, cols, bags, w, bias, y, balance, ridge) -> np.ndarray:
+        """Return the slope of the mean weighted loss of the bags' noisy-or by each weight and the bias.
+
+        A bag is clean with probability exp(-q), where q adds up its sentences' softplus(z).
+        """
+        n = max(len(y), 1)
+        z = bias + np.bincount(rows, w[cols], len(bags)) if len(bags) else np.zeros(0)
+        q = np.bincount(bags, np.logaddexp(0, z), n)[: len(y)]
+        back = balance * np.where(y, -1 / np.expm1(np.maximum(q, 1e-9)), 1.0)
+        g = back[bags] / (1 + np.exp(-z))
+        return np.append(np.bincount(cols, g[rows], len(w)) / n + ridge * w, g.sum() / n)
+
     @staticmethod
     def _choose(texts: list[str], y: np.ndarray) -> dict[str, int]:
         count: dict[str, list[int]] = {}
@@ -149,16 +167,19 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     chosen = [marks.where(F.col("y") == c).orderBy(F.xxhash64("k"), "k").limit(per_class) for c in (0, 1)]
     sample = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen[0].unionByName(chosen[1])), "k")
     # smallest hash first within the byte bound, whatever order the tasks end in
-    room = sample.select("k", "y", F.octet_length(F.coalesce("t", F.lit(""))).alias("n")).collect()
+    size = F.octet_length(F.coalesce("t", F.lit("")))
+    room = sample.groupBy("k", "y").agg(F.min(size).alias("n")).collect()  # a row for each chosen key
     room.sort(key=lambda r: (zlib.crc32(str(r["k"]).encode()), r["k"]))
-    used, kept = 0, {}
+    used, kept = 0, []
     for r in room:
-        used += r["n"]
-        if used > sample_bytes:
-            break
-        kept[r["k"]] = r["y"]
-    least = docs.sparkSession.createDataFrame([(k,) for k in kept], "k long")
-    texts = sorted({(r["t"], r["y"]) for r in sample.join(F.broadcast(least), "k", "left_semi").select("t", "y").toLocalIterator() if r["t"]})
+        if used + r["n"] <= sample_bytes:  # a text too long for the room that is left is passed over
+            used += r["n"]
+            kept.append((r["k"], r["n"]))
+    least = docs.sparkSession.createDataFrame(kept, "k2 long, n long")
+    chosen = sample.join(F.broadcast(least), (F.col("k") == F.col("k2")) & (size == F.col("n"))).groupBy("k", "y").agg(F.min("t").alias("t"))
+    texts = sorted({(r["t"], r["y"]) for r in chosen.collect() if r["t"]})
+    if not texts:
+        warnings.warn("no labelled text fits the sample: every sentence gets the same low score", stacklevel=2)
     return SentenceModel.fit([t for t, _ in texts], [y for _, y in texts])
 
 
@@ -185,7 +206,7 @@ def score_documents(docs: DataFrame, model: SentenceModel, key: str = "doc_id",
 
 
 def toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Report doc_id, held_out, score, predicted and n_offending of every document."""
+    """Report doc_id, held_out, score, predicted, and the sentences that offend with their places and scores."""
     docs = docs.select("doc_id", "text")
     scored = score_documents(docs, fit(docs, labels))
-    return scored.select("doc_id", held_out("doc_id").alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), F.size("offending").cast("long").alias("n_offending"))
+    return scored.select("doc_id", held_out("doc_id").alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), F.size("offending").cast("long").alias("n_offending"), "offending")
