@@ -118,6 +118,31 @@ def test_repeats(spark, block_bytes):
     assert repeats.repeated_windows(edge.empty(spark)).count() == 0
 
 
+def test_sketches_add_up():
+    """Estimates are never below the counts, whichever way the sketches are added, and seldom above."""
+    rng = np.random.default_rng(1)
+    cells = [np.unique(rng.integers(0, 1 << 16, 5000), return_counts=True) for _ in range(6)]
+    sums, back = repeats.Sketch(1 << 16), repeats.Sketch(1 << 16)
+    for some, counts in cells:
+        again = repeats.Sketch.unpack(repeats.Sketch.pack(some.astype(np.uint64), counts), len(some))
+        assert (again[0] == some).all() and (again[1] == np.minimum(counts, repeats.FULL)).all()
+        sums.add(*again)
+    for some, counts in reversed(cells):
+        back.add(some, np.minimum(counts, repeats.FULL).astype(np.uint8))
+    exact = np.bincount(np.concatenate([np.repeat(*c) for c in cells]), minlength=1 << 16)
+    assert (sums.counts == np.minimum(exact, repeats.FULL)).all() and (sums.counts == back.counts).all()
+
+
+def test_few_single_windows_pass_the_sketch():
+    texts = [" ".join(f"w{n}-{i}" for i in range(4000)).encode() for n in range(4)]
+    block, bits = repeats.Block(texts, 13), (4 * 4000 * repeats.CELLS_PER_WINDOW).bit_length()
+    passed = np.ones(len(block.hashes), bool)
+    for row in range(repeats.DEPTH):
+        _, cell, counts = np.unique(block.cells(row, bits), return_inverse=True, return_counts=True)
+        passed &= counts[cell] >= 2
+    assert passed.mean() < 0.02
+
+
 def test_vectors(spark):
     rng = np.random.default_rng(4)
     base = rng.standard_normal((30, 16))

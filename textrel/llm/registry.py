@@ -72,7 +72,8 @@ QUERIES = {
 
 ORACLES: dict[str, str] = {
     "op2_embedding_dedup": sql.NEAR_VECTORS,
-    "op3_chat_snapshots": op3_chat_snapshots,
     "op3_chat_snapshots": sql.CONVERSATIONS,
     "op4_secret_scan": sql.SECRETS,
+    "op5_substring_dedup": sql.REPEATS,
+    "op9_decontamination": sql.BENCHMARK,
 }

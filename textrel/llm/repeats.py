@@ -1,20 +1,34 @@
 """Substring dedup: repeated word windows found behind a count-min prefilter (operator 5).
 
-Documents are dealt to blocks by key, and two exchanges of packed arrays follow.
-
-1. Each block sketches its windows: sorted hash cells, cut into cell ranges.
-   The ranges of all blocks are merged by range, where a cell counts once per
-   block, and each block gets one bit back per cell it sent: whether the merged
-   sketch has the cell twice or more. Cells over-count when hashes meet, so no
-   repeated window is lost; the sketch is never held whole anywhere.
-2. Only windows in such cells get an exact 128-bit key of their words. Keys are
+The sketch has ``DEPTH`` rows of saturating counters, each row with a hash of
+its own and ``CELLS_PER_WINDOW`` counters a window. Documents are dealt to
+blocks by a hash of key and text, and two exchanges of packed arrays follow.
+
+1. Each block counts its windows in its own sketch, which is nearly empty, and
+   sends it as the ascending cells with their counts, cut into ranges of cells.
+   The sketches of all blocks are added up range by range, in an array of the
+   range's fixed size. Each block gets one bit back per cell it sent: whether
+   the sum is two or more. A window's estimate is the least of its rows, so it
+   is never below the window's count and no repeated window is lost; a single
+   one passes with probability ``(1 - exp(-1 / CELLS_PER_WINDOW)) ** DEPTH`` at
+   most or so (under 2 %), at any size of the input.
+2. Only windows that pass get an exact key: the 128-bit hash of their words. Two
+   of 10^13 different windows share one with a chance of about 10^-13. Keys are
    grouped by range with the least document of each block, and each block gets
    one bit per key: whether a smaller document elsewhere has it.
 
+What is exchanged grows with the windows. A range covers ``RANGE_CELLS`` cells,
+so ranges are several times fewer than blocks, and blocks grow with the square
+root of the input up to ``MOST_BLOCK_BYTES``, which keeps the number of packets
+(blocks times ranges) in proportion to the input up to about 2 TB; beyond that
+packets shrink, and their number grows faster.
+
 Words are runs without ASCII white space. Windows of a document with the same
 key as a window that starts in a smaller key's document lose their words; rows
-with equal keys never remove from each other. A null key counts as larger than
-all others. Null, empty and short texts have no window and stay whole.
+with equal keys never remove from each other, and go to blocks of their own by
+their texts. A null key counts as larger than all others. Null, empty and short
+texts have no window and stay whole; very long texts are one row of a block. An
+empty table gives no row; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -28,10 +42,10 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Text bytes of a block; a worker holds one block at a time.
-BLOCK_BYTES = 8 << 20
-#: Sketch cells for each window, on average.
-CELLS_PER_WINDOW = 16
+#: Least and most text bytes of a block; a worker holds one block at a time.
+BLOCK_BYTES, MOST_BLOCK_BYTES = 8 << 20, 64 << 20
+#: Rows of the sketch, cells of a row for each window, what a counter holds at most, and cells of a range.
+DEPTH, CELLS_PER_WINDOW, FULL, RANGE_CELLS = 2, 8, 3, 1 << 26
 #: Text bytes hashed at a time.
 CHUNK_BYTES = 1 << 18
 MULTIPLIER = 0x9E3779B97F4A7C15
@@ -90,11 +104,10 @@ class Block:
         h = (h ^ h >> np.uint64(32)) * np.uint64(MULTIPLIER)
         self.chunks.append((h ^ h >> np.uint64(29), joined, begin, end, starts, ends, first))
 
-    def cells(self, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Return each window's cell, the distinct cells in order, and whether the block has each twice."""
-        cells = self.hashes >> np.uint64(64 - bits)
-        some, counts = np.unique(cells, return_counts=True)
-        return cells, some, counts > 1
+    def cells(self, row: int, bits: int) -> np.ndarray:
+        """Return each window's cell in a row of the sketch."""
+        h = self.hashes if not row else (self.hashes ^ self.hashes >> np.uint64(31)) * np.uint64(2 * row * MULTIPLIER + 1 & (1 << 64) - 1)
+        return h >> np.uint64(64 - bits)
 
     def keys(self, chosen: np.ndarray) -> np.ndarray:
         """Return the 128-bit keys of chosen windows (ascending) as rows of two numbers."""
@@ -133,15 +146,29 @@ class Block:
                     yield int(removed[d]), b" ".join([joined[s:e] for s, e in zip(starts[stay].tolist(), ends[stay].tolist())]), gone[a + base : b + base]
 
 
-def _pack(cells: np.ndarray) -> bytes:
-    """Write ascending cells as gaps of the least width that holds them."""
-    gaps = np.diff(cells, prepend=np.uint64(0))
-    width = 2 if gaps.max(initial=0) < 1 << 16 else 4 if gaps.max() < 1 << 32 else 8
-    return bytes([width]) + gaps.astype(f"<u{width}").tobytes()
+class Sketch:
+    """Counters of one range of a row of the sketch: sketches add up, and a counter stays at ``FULL``."""
+
+    def __init__(self, size: int):
+        self.counts = np.zeros(size, np.uint8)
+
+    def add(self, cells: np.ndarray, counts: np.ndarray) -> None:
+        """Add another sketch, given by its distinct cells that are not 0."""
+        self.counts[cells] = np.minimum(self.counts[cells] + counts, FULL)
 
+    @staticmethod
+    def pack(cells: np.ndarray, counts: np.ndarray) -> bytes:
+        """Write ascending cells as gaps of the least width that holds them, and their counters in two bits each."""
+        gaps = np.diff(cells, prepend=np.uint64(0))
+        width = 1 if gaps.max(initial=0) < 1 << 8 else 2 if gaps.max() < 1 << 16 else 4 if gaps.max() < 1 << 32 else 8
+        held = np.minimum(counts, FULL).astype(np.uint8)
+        return bytes([width]) + np.packbits(np.stack((held >> 1, held & 1), axis=1).ravel()).tobytes() + gaps.astype(f"<u{width}").tobytes()
 
-def _unpack(data: bytes) -> np.ndarray:
-    return np.cumsum(np.frombuffer(data, f"<u{data[0]}", offset=1), dtype=np.uint64)
+    @staticmethod
+    def unpack(data: bytes, n: int) -> tuple[np.ndarray, np.ndarray]:
+        stop = 1 + (2 * n + 7) // 8
+        pairs = np.unpackbits(np.frombuffer(data, np.uint8, stop - 1, 1), count=2 * n).reshape(n, 2)
+        return np.cumsum(np.frombuffer(data, f"<u{data[0]}", n, stop), dtype=np.uint64).astype(np.int64), pairs[:, 0] * 2 + pairs[:, 1]
 
 
 def _ranges(values: np.ndarray, bits: int, ranges: int) -> tuple[np.ndarray, np.ndarray]:
@@ -156,41 +183,46 @@ def _replies(table: pa.Table, of: str, bits: int) -> np.ndarray:
     return np.concatenate([np.unpackbits(np.frombuffer(b, np.uint8), count=n) for _, n, b in rows] or [np.zeros(0, np.uint8)]).astype(bool)
 
 
-def repeated_windows(docs: DataFrame, size: int = 13, key: str = "doc_id", text: str = "text", block_bytes: int = BLOCK_BYTES, with_text: bool = False) -> DataFrame:
+def repeated_windows(docs: DataFrame, size: int = 13, key: str = "doc_id", text: str = "text", block_bytes: int | None = None, range_cells: int = RANGE_CELLS, with_text: bool = False) -> DataFrame:
     """Return key, n_words, n_removed, kept_sha256 and, if asked for, kept_text, one row per document."""
     total = docs.agg(F.sum(F.octet_length(text))).first()[0] or 0
-    blocks = max(1, math.ceil(total / block_bytes))
+    blocks = max(1, math.ceil(total / (block_bytes or min(MOST_BLOCK_BYTES, max(BLOCK_BYTES, math.isqrt(total << 11))))))
     bits = min(56, max(16, (total * CELLS_PER_WINDOW // 6).bit_length()))
-    dealt = docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary").alias("body"), F.pmod(F.xxhash64(key), F.lit(blocks)).alias("block"))
+    ranges = max(1, math.ceil((1 << bits) / range_cells))
+    body = F.col(text).cast("binary")
+    dealt = docs.select(F.col(key).cast("long").alias("key"), body.alias("body"), F.pmod(F.xxhash64(F.col(key).cast("long"), body), F.lit(blocks)).alias("block"))
     by_block = dealt.groupBy("block")
 
     def block_of(table):
         return Block(table.column("body").to_pylist(), size)
 
     def sketch(group, table):
-        _, cells, _ = block_of(table).cells(bits)
-        ends, edges = _ranges(cells, bits, blocks)
-        rows = [(k, _pack(cells[a:b] - edges[k])) for k, (a, b) in enumerate(zip(ends[:-1], ends[1:])) if a < b]
-        return pa.table({"block": pa.array([group[0].as_py()] * len(rows), pa.int64()), "range": pa.array([r[0] for r in rows], pa.int64()), "cells": pa.array([r[1] for r in rows], pa.binary())})
-
-    def merge(group, table):
-        sent = [_unpack(x) for x in table.column("cells").to_pylist()]
-        every = np.sort(np.concatenate(sent))
-        twice = np.unique(every[1:][every[1:] == every[:-1]])
-        answers = []
-        for cells in sent:
-            at = np.minimum(np.searchsorted(twice, cells), max(len(twice) - 1, 0))
-            answers.append(np.packbits(twice[at] == cells if len(twice) else np.zeros(len(cells), bool)).tobytes())
-        return _answer("cell", group, table, sent, answers)
-
-    def _answer(kind, group, table, sent, answers):
-        n = len(sent)
-        return pa.table({"block": table.column("block"), "kind": pa.array([kind] * n), "range": pa.array([group[0].as_py()] * n, pa.int64()), "n": pa.array([len(s) for s in sent], pa.int64()), "bits": pa.array(answers, pa.binary())})
+        block, rows = block_of(table), []
+        for row in range(DEPTH):
+            some, counts = np.unique(block.cells(row, bits), return_counts=True)
+            ends, edges = _ranges(some, bits, ranges)
+            rows += [(row * ranges + k, b - a, Sketch.pack(some[a:b] - edges[k], counts[a:b])) for k, (a, b) in enumerate(zip(ends[:-1], ends[1:])) if a < b]
+        return pa.table({"block": pa.array([group[0].as_py()] * len(rows), pa.int64()), "range": pa.array([r[0] for r in rows], pa.int64()), "n": pa.array([r[1] for r in rows], pa.int64()), "cells": pa.array([r[2] for r in rows], pa.binary())})
+
+    def add_up(group, table):
+        sums, packets = Sketch(-(-(1 << bits) // ranges) + 1), list(zip(table.column("cells").to_pylist(), table.column("n").to_pylist()))
+        for data, n in packets:
+            sums.add(*Sketch.unpack(data, n))
+        answers = [np.packbits(sums.counts[Sketch.unpack(data, n)[0]] >= 2).tobytes() for data, n in packets]
+        return _answer("cell", group, table, [n for _, n in packets], answers)
+
+    def _answer(kind, group, table, sizes, answers):
+        n = len(sizes)
+        return pa.table({"block": table.column("block"), "kind": pa.array([kind] * n), "range": pa.array([group[0].as_py()] * n, pa.int64()), "n": pa.array(sizes, pa.int64()), "bits": pa.array(answers, pa.binary())})
 
     def candidates(block, replies):
-        """Windows in repeated cells, in key order: window, key, its document's key."""
-        cells, some, twice = block.cells(bits)
-        chosen = np.flatnonzero((twice | _replies(replies, "cell", bits))[np.searchsorted(some, cells)])
+        """Windows estimated repeated, and their keys."""
+        told, at, passed = _replies(replies, "cell", bits), 0, np.ones(len(block.hashes), bool)
+        for row in range(DEPTH):  # the estimate is the least of the rows
+            some, cell = np.unique(block.cells(row, bits), return_inverse=True)
+            passed &= told[at : at + len(some)][cell]
+            at += len(some)
+        chosen = np.flatnonzero(passed)
         return chosen, block.keys(chosen)
 
     def grouped(block, docs_key, chosen, keys):
@@ -209,7 +241,7 @@ def repeated_windows(docs: DataFrame, size: int = 13, key: str = "doc_id", text:
         block = block_of(table)
         chosen, keys, owner, fresh = grouped(block, docs_keys(table), *candidates(block, replies))
         keys, owner = keys[fresh], owner[fresh]
-        ends, _ = _ranges(keys[:, 0], 64, blocks)
+        ends, _ = _ranges(keys[:, 0], 64, ranges)
         rows = [(k, keys[a:b].astype("<u8").tobytes(), owner[a:b].astype("<i8").tobytes()) for k, (a, b) in enumerate(zip(ends[:-1], ends[1:])) if a < b]
         return pa.table({"block": pa.array([group[0].as_py()] * len(rows), pa.int64()), "range": pa.array([r[0] for r in rows], pa.int64()), "keys": pa.array([r[1] for r in rows], pa.binary()), "owners": pa.array([r[2] for r in rows], pa.binary())})
 
@@ -223,7 +255,7 @@ def repeated_windows(docs: DataFrame, size: int = 13, key: str = "doc_id", text:
         least = np.empty(len(keys), np.int64)
         least[order] = owners[order][fresh][np.cumsum(fresh) - 1]
         smaller, ends = least < owners, np.cumsum([0, *map(len, sent)])
-        return _answer("key", group, table, sent, [np.packbits(smaller[a:b]).tobytes() for a, b in zip(ends[:-1], ends[1:])])
+        return _answer("key", group, table, list(map(len, sent)), [np.packbits(smaller[a:b]).tobytes() for a, b in zip(ends[:-1], ends[1:])])
 
     def remove(group, table, replies):
         block = block_of(table)
@@ -242,7 +274,7 @@ def repeated_windows(docs: DataFrame, size: int = 13, key: str = "doc_id", text:
         return pa.table(out)
 
     answer = "block long, kind string, range long, n long, bits binary"
-    cell_bits = by_block.applyInArrow(sketch, "block long, range long, cells binary").groupBy("range").applyInArrow(merge, answer)
+    cell_bits = by_block.applyInArrow(sketch, "block long, range long, n long, cells binary").groupBy("range").applyInArrow(add_up, answer)
     key_bits = by_block.cogroup(cell_bits.groupBy("block")).applyInArrow(exact, "block long, range long, keys binary, owners binary").groupBy("range").applyInArrow(smallest, answer)
     schema = "key long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
     return by_block.cogroup(cell_bits.unionByName(key_bits).groupBy("block")).applyInArrow(remove, schema).withColumnRenamed("key", key)

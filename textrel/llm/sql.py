@@ -75,3 +75,51 @@ WHERE NOT EXISTS (
   WHERE b.conv_id <> a.conv_id AND b.said[1:len(a.said)] = a.said AND (len(b.said) > len(a.said) OR b.conv_id < a.conv_id)
 )
 """
+
+#: Words covered by a 13-word window that also starts in a smaller document; windows are compared word by word.
+REPEATS = r"""
+WITH words AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents
+),
+windows AS (
+  SELECT doc_id, i, w[i:i + 12] AS seq FROM words, LATERAL (SELECT unnest(generate_series(1, len(w) - 12)) AS i) WHERE len(w) >= 13
+),
+first AS (SELECT seq, min(doc_id) AS least FROM windows GROUP BY seq),
+gone AS (
+  SELECT DISTINCT doc_id, i + k AS place
+  FROM (SELECT doc_id, i FROM windows JOIN first USING (seq) WHERE least < doc_id), LATERAL (SELECT unnest(generate_series(0, 12)) AS k)
+),
+left_over AS (
+  SELECT w.doc_id, string_agg(word, ' ' ORDER BY place) AS kept, count(*) AS n
+  FROM (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS place FROM words) w ANTI JOIN gone g ON g.doc_id = w.doc_id AND g.place = w.place
+  GROUP BY w.doc_id
+)
+SELECT w.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(len(w) - coalesce(l.n, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM words w LEFT JOIN left_over l ON l.doc_id = w.doc_id
+"""
+
+_FOLDED = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+
+#: Windows of benchmark words against runs of document words, by equality of word lists.
+BENCHMARK = f"""
+WITH docs AS (SELECT doc_id, {_FOLDED} AS w FROM documents),
+items AS (SELECT item_id, {_FOLDED} AS w FROM benchmark),
+phrases AS (
+  SELECT DISTINCT item_id, w[i:i + 9] AS seq
+  FROM items, LATERAL (SELECT unnest(generate_series(1, greatest(len(w) - 9, least(len(w), 1)))) AS i) WHERE len(w) > 0
+),
+sizes AS (SELECT DISTINCT len(seq) AS n FROM phrases),
+runs AS (
+  SELECT doc_id, i, n, w[i:i + n - 1] AS seq
+  FROM docs, sizes, LATERAL (SELECT unnest(generate_series(1, len(w) - n + 1)) AS i) WHERE len(w) >= n
+),
+met AS (SELECT doc_id, i, n, item_id FROM runs JOIN phrases USING (seq)),
+hit AS (SELECT doc_id, count(DISTINCT i + k) AS n_hit FROM met, LATERAL (SELECT unnest(generate_series(0, n - 1)) AS k) GROUP BY doc_id),
+named AS (
+  SELECT doc_id, count(*) AS n_items, string_agg(name, ',' ORDER BY name) AS names
+  FROM (SELECT DISTINCT doc_id, CAST(item_id AS VARCHAR) AS name FROM met) GROUP BY doc_id
+)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items,
+  sha256(coalesce(names, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+FROM docs d LEFT JOIN hit h ON h.doc_id = d.doc_id LEFT JOIN named m ON m.doc_id = d.doc_id
+"""
