@@ -150,8 +150,10 @@ def test_vectors(spark):
     rows += [(100 + i, (base[i % 10] + 0.05 * rng.standard_normal(16)).tolist()) for i in range(60)]
     rows += [(200, base[3].tolist()), (201, base[3].tolist()), (202, (2 * base[3]).tolist()), (5, base[5].tolist())]
     rows += [(300, None), (301, [0.0] * 16), (302, [float("nan")] * 16), (303, [None] * 16), (304, []), (305, [1.0, 2.0]), (306, [2.0, 4.0]), (None, base[3].tolist())]
-    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
-    for block in (1024, 4):
+    for block, kind in ((1024, "double"), (4, "double"), (4, "float")):
+        if kind == "float":
+            rows = [(k, v and [None if x is None else float(np.float32(x)) for x in v]) for k, v in rows]
+        frame = spark.createDataFrame([(*r, "x", 0) for r in rows], f"vec_id long, embedding array<{kind}>, kept string, n_links int")
         got = sorted((r.vec_id, r.n_links, r.component_id, r.kept) for r in vectors.near_vectors(frame, 0.95, 1e-6, block=block).collect() if r.vec_id is not None)
         good = [i for i, (k, v) in enumerate(rows) if k is not None and v and None not in v and np.isfinite(v).all() and any(v)]
         cos = lambda a, b: len(a) == len(b) and np.dot(a, b) / np.sqrt(np.dot(a, a) * np.dot(b, b)) >= 0.95
@@ -165,13 +167,14 @@ def test_vectors(spark):
     assert vectors.near_vectors(frame.where("false")).count() == 0
 
 
+@pytest.mark.parametrize("sf", ["/root/testdata/sf0.001", "/root/testdata/sf0.1"])
 def test_recall_on_the_given_vectors(spark, sf):
     e = spark.read.parquet(f"{sf}/embeddings.parquet")
     found = vectors.near_vectors(e).agg(F.sum("n_links")).first()[0]
     x = np.array([r.embedding for r in e.select("embedding").collect()], np.float64)
     x /= np.linalg.norm(x, axis=1)[:, None]
     exact = int((x @ x.T >= 0.95).sum()) - len(x)
-    assert exact * 0.98 <= found <= exact
+    assert exact * 0.995 <= found <= exact
 
 
 def test_wide_simhash(spark):
