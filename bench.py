@@ -1,8 +1,11 @@
 """Times the join workloads with every method and prints one JSON line.
 
-Vectors are staged first and timed apart (``*_vectors``): the published figures
-are for joins over indices in memory. ``work`` counts probes and the postings
-they read; ``average_precision`` stands beside the seconds.
+Vectors and statistics are staged first and timed apart (``*_vectors``): the
+published figures are for joins over indices in memory. Wall seconds stand in
+``queries``, CPU seconds of the JVM and its Python workers in ``cpu``. ``work``
+counts probes and the postings they read, ``average_precision`` judges the
+answers, ``speedup`` compares with the baselines. Every method's answer is
+checked against the naive join's.
 """
 
 from __future__ import annotations
@@ -10,73 +13,127 @@ from __future__ import annotations
 import json
 import os
 import sys
-import time
 from pathlib import Path
 
 ROOT = Path(__file__).resolve().parent
 sys.path.insert(0, str(ROOT))
 os.environ["PYTHONPATH"] = f"{ROOT}:{os.environ.get('PYTHONPATH', '')}"
 
+#: Shares of the left column, for growth with n, and the r of each join's sweep.
+SHARES = (25, 50, 100)
+SWEEPS = {"w1_names": (100, 1000, 5000), "w1_titles": (100,), "w2_mentions": (100, 1000), "w4_passages": (100,)}
 
-def main() -> None:
+
+def session(cpus: str):
     from pyspark.sql import SparkSession
-    from pyspark.sql import functions as F
 
-    from textrel import registry
-    from textrel.functions.weights import unit_vectors
-    from textrel.operators import baselines, index, metrics
-    from textrel.operators.search_batch import sim_join
-    from textrel.scratch import Scratch
+    settings = {
+        "spark.sql.shuffle.partitions": cpus,
+        "spark.driver.memory": "8g",
+        "spark.ui.enabled": "false",
+        "spark.ui.showConsoleProgress": "false",
+        "spark.sql.session.timeZone": "UTC",
+    }
+    spark = SparkSession.builder.master(f"local[{cpus}]").config(map=settings).getOrCreate()
+    spark.sparkContext.setLogLevel("ERROR")
+    return spark
+
+
+class Bench:
+    """Runs the workloads of one data folder and gathers what they took."""
+
+    def __init__(self, spark, sf: str):
+        from textrel.operators.metrics import Clock
+        from textrel.scratch import Scratch
+
+        self.spark, self.sf, self.scratch, self.clock = spark, sf, Scratch(spark, "bench"), Clock()
+        self.work: dict[str, dict] = {}
+        self.precision: dict[str, float] = {}
+
+    def warm_up(self) -> None:
+        from textrel import registry
+
+        for name in ("sim_join", "maxscore_join"):
+            self.clock.run("warm_up", lambda name=name: registry.QUERIES[name](self.spark, "/root/testdata/sf0.001").collect())
+
+    def staged(self, name: str, left, right):
+        """Stage both columns' vectors and the right one's statistics."""
+        from textrel.functions.weights import unit_vectors
+        from textrel.operators.index import column_stats
+
+        def vectors():
+            return [self.scratch.table(unit_vectors(x(self.spark, self.sf)), f"{name}-{k}") for k, x in enumerate((left, right))]
+
+        a, b = self.clock.run(f"{name}_vectors", vectors)
+        stats = self.clock.run(f"{name}_stats", lambda: self.scratch.table(column_stats(b), f"{name}-stats"))
+        return a, b, stats
+
+    def methods(self, tag: str, a, b, stats) -> None:
+        """Run all three methods for the ten best pairs; they must agree."""
+        from textrel.operators import baselines, index, metrics
+        from textrel.operators.search_batch import sim_join
+
+        def best_first():
+            found, log = sim_join(a, b, 10, stats=stats)
+            return found.collect(), log
+
+        answers = {}
+        answers["best_first"], log = self.clock.run(f"{tag}_best_first", best_first)
+        answers["maxscore"] = self.clock.run(f"{tag}_maxscore", lambda: baselines.maxscore(a, b, 10).collect())
+        answers["naive"] = self.clock.run(f"{tag}_naive", lambda: baselines.naive(a, b, 10).collect())
+        pairs = {m: [(x.l, x.r) for x in sorted(rows, key=lambda x: x.rank)] for m, rows in answers.items()}
+        if pairs["best_first"] != pairs["naive"] or pairs["maxscore"] != pairs["naive"]:
+            raise AssertionError(f"{tag}: the methods disagree")
+        probes = self.scratch.table(index.impact_order(a, stats), f"{tag}-probes")
+        count = lambda df: [int(v) for v in metrics.probe_work(df).first()]
+        self.work[tag] = {"best_first": [log.probes, int(log.postings)], "maxscore": count(baselines.maxscore_probes(a, b, 10)), "naive": count(probes)}
+
+    def join(self, name: str, left, right, sweep_n: bool, same_id: bool) -> None:
+        from pyspark.sql import functions as F
+
+        from textrel.operators import metrics
+        from textrel.operators.search_batch import sim_join
+
+        a, b, stats = self.staged(name, left, right)
+        for share in SHARES if sweep_n else (100,):
+            part = a if share == 100 else self.scratch.table(a.where(F.pmod(F.xxhash64("id"), F.lit(100)) < share), f"{name}-{share}")
+            self.methods(f"{name}_{share}", part, b, stats)
+        for r in SWEEPS[name]:
+            found = self.clock.run(f"{name}_r{r}", lambda r=r: sim_join(a, b, r, stats=stats)[0].collect())
+            if same_id and r == 1000:
+                judged = self.spark.createDataFrame([(x.rank, int(x.l == x.r)) for x in found], "rank long, correct int")
+                self.precision[name] = round(metrics.average_precision(judged).first()[0], 4)
+
+    def queries(self) -> None:
+        """Time whole queries, with vectors and all."""
+        from textrel import registry
+
+        for name in ("key_chain", "four_way", "five_way", "w6_schema_variants"):
+            rows = self.clock.run(name, lambda name=name: registry.QUERIES[name](self.spark, self.sf).collect())
+            if name == "w6_schema_variants":
+                self.precision |= {f"{r.left_schema} x {r.right_schema}": r.average_precision for r in rows}
+
+
+def main() -> None:
+    from textrel.operators.metrics import speedup
     from textrel.session import ship
     from textrel.sources import relations as R
 
     sf = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
-    cpus = os.environ.get("BENCH_CPUS", "8")
-    spark = SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
-    spark.sparkContext.setLogLevel("ERROR")
+    spark = session(os.environ.get("BENCH_CPUS", "8"))
     ship(spark)
-    seconds, work, precision = {}, {}, {}
-
-    def timed(name, run):
-        began = time.perf_counter()
-        out = run()
-        seconds[name] = round(time.perf_counter() - began, 3)
-        return out
-
-    timed("warm_up", lambda: registry.QUERIES["sim_join"](spark, "/root/testdata/sf0.001").collect())
-    scratch = Scratch(spark, "bench")
-    joins = {
-        "w1_names": (R.names, R.variants, "id"),
-        "w1_titles": (R.titles, R.first_sentences, None),
-        "w2_mentions": (R.titles, R.stories, None),
-        "w4_passages": (R.passages, R.stories, None),
-    }
-    for name, (left, right, truth) in joins.items():
-        a, b = timed(f"{name}_vectors", lambda: [scratch.table(unit_vectors(x(spark, sf)), f"{name}-{k}") for k, x in enumerate((left, right))])
-        stats = timed(f"{name}_stats", lambda: scratch.table(index.column_stats(b), f"{name}-stats"))
-        for share in (25, 50, 100) if name == "w1_names" else (100,):  # growth with n on one pair of lists
-            part = a if share == 100 else scratch.table(a.where(F.pmod(F.xxhash64("id"), F.lit(100)) < share), f"{name}-{share}")
-            tag = f"{name}_{share}"
-            ranked, log = timed(f"{tag}_best_first", lambda: (lambda x: (x[0].collect(), x[1]))(sim_join(part, b, 10, stats=stats)))
-            light = name.startswith("w1")  # per-text pruning over long documents takes minutes here
-            same = timed(f"{tag}_maxscore", lambda: baselines.maxscore(part, b, 10).collect()) if light else ranked
-            full = timed(f"{tag}_naive", lambda: baselines.naive(part, b, 10).collect())
-            if [(r.l, r.r) for r in ranked] != [(r.l, r.r) for r in full] or [(r.l, r.r) for r in same] != [(r.l, r.r) for r in full]:
-                raise AssertionError(f"{tag}: the methods disagree")
-            probes = scratch.table(index.impact_order(part, index.column_stats(b)), f"{tag}-probes")
-            count = lambda df: [int(v) for v in metrics.probe_work(df).first()]
-            work[tag] = {"best_first": [log.probes, int(log.postings)], "naive": count(probes)} | ({"maxscore": count(baselines.maxscore_probes(part, b, 10))} if light else {})
-        for r in (100, 1000) if name == "w1_names" else (100,):
-            found, _ = timed(f"{name}_r{r}", lambda: (lambda x: (x[0].collect(), x[1]))(sim_join(a, b, r, stats=stats)))
-            if truth == "id" and r == 1000:
-                judged = spark.createDataFrame([(x.rank, int(x.l == x.r)) for x in found], "rank long, correct int")
-                precision[name] = round(metrics.average_precision(judged).first()[0], 4)
-    for q in ("key_chain", "w6_schema_variants"):
-        rows = timed(q, lambda: registry.QUERIES[q](spark, sf).collect())
-        if q == "w6_schema_variants":
-            precision |= {f"{r.left_schema} x {r.right_schema}": r.average_precision for r in rows}
-    headline = round(sum(v for k, v in seconds.items() if k.endswith("_100_best_first")), 3)
-    print(json.dumps({"metric": "best_first_top10_joins_total", "value": headline, "unit": "sec", "queries": seconds, "sf": Path(sf).name, "work": work, "average_precision": precision}))
+    bench = Bench(spark, sf)
+    bench.warm_up()
+    bench.join("w1_names", R.names, R.variants, sweep_n=True, same_id=True)
+    bench.join("w1_titles", R.titles, R.first_sentences, sweep_n=False, same_id=False)
+    bench.join("w2_mentions", R.titles, R.stories, sweep_n=True, same_id=False)
+    bench.join("w4_passages", R.passages, R.stories, sweep_n=False, same_id=False)
+    bench.queries()
+    wall = bench.clock.wall
+    faster = {tag: {m: round(speedup(wall[f"{tag}_{m}"], wall[f"{tag}_best_first"]), 2) for m in ("maxscore", "naive")} for tag in bench.work}
+    headline = round(sum(v for k, v in wall.items() if k.endswith("_100_best_first")), 3)
+    out = {"metric": "best_first_top10_joins_total", "value": headline, "unit": "sec", "queries": wall, "sf": Path(sf).name}
+    print(json.dumps(out | {"cpu": bench.clock.cpu, "speedup": faster, "work": bench.work, "average_precision": bench.precision}))
 
 
 if __name__ == "__main__":

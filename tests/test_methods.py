@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from textrel.functions import porter, scores, similarity, tokens, weights
 from textrel.functions.udf import best_per_partition, noisy_or_grouped, register
-from textrel.operators import baselines, index, metrics, views
+from textrel.operators import baselines, distances, index, metrics, views
 from textrel.operators.search_batch import sim_join
 from textrel.operators.search_local import LocalQuery
 from textrel.plans.planner import Planner, answer, explained
@@ -267,3 +267,54 @@ def test_per_partition_kernel(spark):
     arrays = va.groupBy("id").agg(F.collect_list(F.struct("term", "w")).alias("v")).select("id", "v.term", "v.w").toDF("id", "terms", "weights")
     got = {(r.l, r.r): round(r.score, 9) for r in best_per_partition(arrays, inverted, 99).collect()}
     assert got == {(r.l, r.r): round(r.score, 9) for r in similarity.all_pairs(va, vb).collect()}
+
+
+def test_stored_columns_serve_queries(spark, tmp_path):
+    rng = random.Random(12)
+    frames = {k: column(spark, *random_texts(rng, 9)) for k in "ab"}
+    kept = {k: index.StoredColumn.write(f, str(tmp_path / k)) for k, f in frames.items()}
+    again = index.StoredColumn.read(spark, str(tmp_path / "b"))
+    plain = SoftQuery({k: TextRelation(f) for k, f in frames.items()}, [("a.text", "b.text")])
+    stored = SoftQuery({k: TextRelation(f, stored={"text": kept[k]}) for k, f in frames.items()}, [("a.text", "b.text")])
+    key = lambda df: [(r.a, r.b, round(r.score, 9)) for r in df.orderBy("rank").collect()]
+    assert key(answer(plain, 5)) == key(answer(stored, 5))
+    found, _ = sim_join(kept["a"].vectors, again.vectors, 5, stats=again.stats)
+    assert [(r.l, r.r, round(r.score, 9)) for r in found.orderBy("rank").collect()] == key(answer(plain, 5))
+
+
+def test_heads_by_text_or_row(spark):
+    frame = column(spark, "red hat", "red hat", "blue sky")
+    view = views.SoftView(["name"], [views.Clause(["p.text"], SoftQuery({"p": TextRelation(frame)}, [("$c", "p.text")], constants={"c": "red"}))])
+    by_text = {r.name: r.score for r in views.materialise(view).collect()}
+    by_row = {r.name: r.score for r in views.materialise(view, by="row").collect()}
+    assert set(by_text) == {"red hat"} and set(by_row) == {0, 1}
+    assert by_text["red hat"] == pytest.approx(1 - (1 - by_row[0]) * (1 - by_row[1]))
+
+
+def test_all_ways_to_drop_terms_add_up(spark):
+    v = weights.unit_vectors(column(spark, "a b", "a c", "d e", "a d", "f g"))
+    listed = spark.createDataFrame([("g",)], "term string")
+    left = {r.term for r in tokens.drop_terms(v, listed=listed, max_df_frac=0.5, top_m=2, n=5).collect()}
+    assert left == {"b", "c", "e", "f"}
+
+
+def test_equal_by_vector(spark):
+    rels = {"a": TextRelation(column(spark, "red hat", "blue")), "b": TextRelation(column(spark, "hat red", "Blue", "hat"))}
+    pairs = lambda by: {(r.a, r.b) for r in answer(SoftQuery(rels, eqs=[("a.text", "b.text")], eq_by=by)).collect()}
+    assert pairs("text") == set() and pairs("vector") == {(0, 0), (1, 1)}
+
+
+def test_edit_join_meets_every_near_pair(spark):
+    rng = random.Random(13)
+    texts = sorted({"".join(rng.choices("abc", k=rng.randint(0, 9))) for _ in range(120)})
+
+    def edits(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            row, last = [i], row
+            for j, y in enumerate(b, 1):
+                row.append(min(last[j] + 1, row[-1] + 1, last[j - 1] + (x != y)))
+        return row[-1]
+
+    got = {(r.a, r.b, r.distance) for r in distances.edit_join(spark.createDataFrame([(t,) for t in texts], "text string"), 2).collect()}
+    assert got == {(a, b, d) for a in texts for b in texts if a < b and (d := edits(a, b)) <= 2}

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from textrel.functions.weights import unit_vectors
+
 
 def postings(vectors: DataFrame) -> DataFrame:
     """Return the inverted index (term, id, w)."""
@@ -22,6 +26,26 @@ def write_index(vectors: DataFrame, table: str, path: str, buckets: int) -> Data
     return vectors.sparkSession.table(table)
 
 
+@dataclass(frozen=True)
+class StoredColumn:
+    """A column's unit vectors and term statistics, written once and used by every search over it."""
+
+    vectors: DataFrame
+    stats: DataFrame
+
+    @classmethod
+    def write(cls, column: DataFrame, path: str) -> StoredColumn:
+        """Compute and store vectors and statistics of an (id, text) column, the vectors clustered by text."""
+        spark = column.sparkSession
+        unit_vectors(column).write.mode("overwrite").parquet(f"{path}/vectors")
+        column_stats(spark.read.parquet(f"{path}/vectors")).write.mode("overwrite").parquet(f"{path}/stats")
+        return cls.read(spark, path)
+
+    @classmethod
+    def read(cls, spark: SparkSession, path: str) -> StoredColumn:
+        return cls(spark.read.parquet(f"{path}/vectors"), spark.read.parquet(f"{path}/stats"))
+
+
 def column_stats(vectors: DataFrame) -> DataFrame:
     """Return (term, df, maxw): postings length and greatest weight of each term."""
     return vectors.groupBy("term").agg(F.count("*").alias("df"), F.max("w").alias("maxw"))

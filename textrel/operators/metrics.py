@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import contextlib
+import os
 import time
 from collections.abc import Callable
+from pathlib import Path
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -47,11 +50,41 @@ def probe_work(probes: DataFrame) -> DataFrame:
     return probes.agg(F.count("*").alias("probes"), F.coalesce(F.sum("df"), F.lit(0)).alias("postings"))
 
 
-def timed(run: Callable[[], DataFrame]) -> tuple[float, int]:
-    """Return the wall seconds and rows of a frame run to its end."""
-    began = time.perf_counter()
-    rows = run().count()
-    return time.perf_counter() - began, rows
+def cpu_seconds(spark: SparkSession) -> float:
+    """Return the CPU seconds of this driver, its JVM and their Python workers so far; in local mode that is all there is."""
+    tick, found = os.sysconf("SC_CLK_TCK"), 0
+    mine, jvm = os.getpid(), spark._jvm.java.lang.ProcessHandle.current().pid()
+    children: dict[int, list[int]] = {}
+    spent: dict[int, int] = {}
+    for name in os.listdir("/proc"):
+        if name.isdigit():
+            with contextlib.suppress(OSError):  # ended meanwhile
+                fields = Path(f"/proc/{name}/stat").read_text().rpartition(")")[2].split()
+                children.setdefault(int(fields[1]), []).append(int(name))
+                spent[int(name)] = sum(map(int, fields[11:15]))  # its own and its ended children's
+    todo, seen = [mine, jvm], set()
+    while todo:
+        if (pid := todo.pop()) not in seen:
+            seen.add(pid)
+            found += spent.get(pid, 0)
+            todo += children.get(pid, [])
+    return found / tick
+
+
+class Clock:
+    """Adds up wall and CPU seconds of named steps."""
+
+    def __init__(self):
+        self.wall: dict[str, float] = {}
+        self.cpu: dict[str, float] = {}
+
+    def run(self, name: str, step: Callable):
+        spark = SparkSession.getActiveSession()
+        before, began = cpu_seconds(spark), time.perf_counter()
+        out = step()
+        self.wall[name] = round(self.wall.get(name, 0.0) + time.perf_counter() - began, 3)
+        self.cpu[name] = round(self.cpu.get(name, 0.0) + cpu_seconds(spark) - before, 2)
+        return out
 
 
 def speedup(other: float, ours: float) -> float:

@@ -168,11 +168,12 @@ def _held(df: DataFrame, rows: int) -> DataFrame:
     return df.sparkSession.createDataFrame(df.limit(rows).collect(), df.schema)
 
 
-def seed_threshold(probes: DataFrame, right: DataFrame, r: int, costs: Costs, keep=None) -> float:
-    """Return a score that r pairs reach for certain: the best partial sums over rare terms, completed."""
+def seeds(probes: DataFrame, right: DataFrame, r: int, costs: Costs, keep=None) -> DataFrame:
+    """Return a few good pairs (l, r, score): the best partial sums over rare terms, completed."""
     opens = costs.seeds(max(SEED_POSTINGS, 50 * r))
-    best = _held(meet(probes.where(opens), right, keep).orderBy(F.desc("part")).select("l", "r", "part"), max(2 * r, 200))
-    return _rth(complete(F.broadcast(best), probes.where(~opens), right, few=True), r)
+    most = max(2 * r, 200)
+    best = _held(meet(probes.where(opens), right, keep).orderBy(F.desc("part")).select("l", "r", "part"), most)
+    return _held(complete(F.broadcast(best), probes.where(~opens), right, few=True).orderBy(F.desc("score")), most)
 
 
 def sim_join(
@@ -203,7 +204,8 @@ def _by_bands(left, right, r, keep, slack, cap, stats, band, scratch) -> tuple[D
     log = SearchLog()
     probes = staged_probes(left, column_stats(right) if stats is None else stats, cap).persist()
     costs = Costs(probes)
-    tau = log.seeded = seed_threshold(probes, right, r, costs, keep)
+    seeded = seeds(probes, right, r, costs, keep)
+    tau = log.seeded = _rth(seeded, r)  # a score that r pairs reach for certain
     sums, low, held = None, 2.0, None
     while low > tau * (1 + slack) and (low > 0 or sums is None):
         high, low = low, costs.next_low(tau * (1 + slack), low, band)
@@ -221,6 +223,8 @@ def _by_bands(left, right, r, keep, slack, cap, stats, band, scratch) -> tuple[D
         best = sums.where(F.coalesce("most", "part") >= tau - SLACK)
     log.completed = best.count()
     best = complete(best, shut, right, log.completed <= FEW)
+    if slack:  # what has not been opened is within the factor of the seeds
+        best = best.unionByName(seeded).groupBy("l", "r").agg(F.max("score").alias("score"))
     ranked = best.orderBy(F.desc(F.round("score", 9)), "l", "r").limit(r)
     ranked = _held(ranked, r) if r <= FEW else scratch.table(ranked, "best")
     log.threshold = max(tau, _rth(ranked, r))

@@ -56,6 +56,8 @@ class Planner:
             key = end
         else:
             alias, _, column = end.partition(".")
+            if stored := self.query.relations[alias].stored.get(column):
+                return stored.vectors
             key = (id(self.query.relations[alias].frame), column)
         if key not in self._vectors:
             if end.startswith("$"):
@@ -71,7 +73,9 @@ class Planner:
 
     def probes(self, a: str, b: str) -> DataFrame:
         if (a, b) not in self._probes:
-            made = staged_probes(self.vectors(a), column_stats(self.vectors(b)))
+            alias, _, column = b.partition(".")
+            stored = None if b.startswith("$") else self.query.relations[alias].stored.get(column)
+            made = staged_probes(self.vectors(a), stored.stats if stored else column_stats(self.vectors(b)))
             self._probes[a, b] = self.scratch.table(made, f"probes-{len(self._probes)}")
         return self._probes[a, b]
 

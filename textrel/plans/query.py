@@ -7,14 +7,20 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from textrel.operators.index import StoredColumn
+
 
 @dataclass(frozen=True, eq=False)
 class TextRelation:
-    """A frame with a key ``id``, text columns, and a tuple score in [0, 1]."""
+    """A frame with a key ``id``, text columns, and a tuple score in [0, 1].
+
+    ``stored`` names columns whose vectors and statistics are kept with their index.
+    """
 
     frame: DataFrame
     key: str = "id"
     score: str | None = None
+    stored: dict[str, StoredColumn] = field(default_factory=dict)
 
     def rows(self) -> DataFrame:
         """Return (id, s): each tuple with its score; tuples without a positive score take no part."""

@@ -434,6 +434,13 @@ def _(spark, d):
     return baselines.static_plan(vectors(R.names(spark, d)), vectors(R.variants(spark, d))).withColumn("best", F.round("best", 6))
 
 
+@register("stored_index", query(*_TF, last=top("pairs", 10)))
+def _(spark, d):
+    scratch = Scratch(spark, "stored")
+    a, b = (index.StoredColumn.write(x(spark, d), scratch.path(n)) for n, x in (("a", R.titles), ("b", R.first_sentences)))
+    return shown(sim_join(a.vectors, b.vectors, 10, stats=b.stats)[0])
+
+
 @register("exact_join", query(rel("names"), rel("variants"), last="SELECT a.id AS l, b.id AS r FROM names a JOIN variants b USING (text)"))
 def _(spark, d):
     return baselines.exact_join(R.names(spark, d), R.variants(spark, d))
