@@ -44,7 +44,7 @@ def test_links_are_verified(spark, block):
     texts = [*chains(), "a b", "A  b", "", None]
     bags = [shingles(t) for t in texts]
     prints = [np.frombuffer(simhash.wide_fingerprint(simhash.shingle_hashes((t or "").encode(), 5)), np.uint8) for t in texts]
-    budget = simhash.wide_shape(len(texts), 0.8, 2, 1e-3)[0]
+    budget = simhash.wide_shape(len(texts), 0.8, 1e-3)[0]
     near = [(i, j) for i in range(len(texts)) for j in range(i) if np.bitwise_count(prints[i] ^ prints[j]).sum() <= budget]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r.doc_id: (r.component, r.kept) for r in simhash.wide_near_duplicates(docs, block=block).collect()}
@@ -64,7 +64,7 @@ def test_the_stage_keeps_what_no_similar_text_leads_to(spark, sf):
 def test_production_setting_finds_links_at_the_threshold():
     """Pairs at the very threshold are within the budget and meet in a table, but for a few in a thousand."""
     rng, within, met, n = random.Random(3), 0, 0, 400
-    budget, lead, tables = simhash.wide_shape(1 << 20, 0.8, 2, 1e-3)
+    budget, lead, share, tables = simhash.wide_shape(1 << 20, 0.8, 1e-3)
     chosen = [np.random.default_rng([simhash.SEED, t]).permutation(512)[:lead] for t in range(tables)]
     for _ in range(n):
         base = np.array([rng.getrandbits(64) for _ in range(300)], np.uint64)
@@ -72,7 +72,7 @@ def test_production_setting_finds_links_at_the_threshold():
         other[:60] = [rng.getrandbits(64) for _ in range(60)]  # 240 of 300 in common: cosine 0.8
         bits = np.unpackbits(np.frombuffer(simhash.wide_fingerprint(base), np.uint8) ^ np.frombuffer(simhash.wide_fingerprint(other), np.uint8), bitorder="little")
         within += bits.sum() <= budget
-        met += any(bits[at].sum() <= 2 for at in chosen)
+        met += any(bits[at].sum() <= share for at in chosen)
     assert within >= 0.995 * n and met >= 0.99 * n
 
 

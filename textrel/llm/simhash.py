@@ -250,22 +250,26 @@ def link_bags(bags: list[np.ndarray], split: int, similarity: float) -> np.ndarr
     return union.label
 
 
-def wide_shape(count: int, similarity: float, share: int, miss: float, words: int = WIDE_WORDS) -> tuple[int, int, int]:
-    """Return the bits of a pair's budget, the leading bits of a table, and the number of tables for so many nodes.
+def wide_shape(count: int, similarity: float, miss: float, words: int = WIDE_WORDS) -> tuple[int, int, int, int]:
+    """Return the bits of a pair's budget, and the leading bits, their errors and the number of tables for so many nodes.
 
     A bit differs with the angle's share of a half turn; the budget lies 3.3
-    deviations above that. A table finds a pair if at most ``share`` of its
-    leading bits differ; the tables together miss a pair at ``similarity`` with
-    probability ``miss``, and one above it more rarely.
+    deviations above that. A table finds a pair if at most so many of its
+    leading bits differ that it finds a third of the pairs at ``similarity``;
+    the tables together miss such a pair with probability ``miss``, and one
+    above it more rarely.
     """
     lead = min(40, max(12, (max(count, 1) - 1).bit_length() + 2))
     p = math.acos(similarity) / math.pi
     budget = math.ceil(64 * words * p + 3.3 * math.sqrt(64 * words * p * (1 - p)))
-    found = sum(math.comb(lead, e) * p**e * (1 - p) ** (lead - e) for e in range(share + 1))
-    return budget, lead, math.ceil(math.log(miss) / math.log(1 - found))
+    found, share = (1 - p) ** lead, 0
+    while found < 1 / 3:
+        share += 1
+        found += math.comb(lead, share) * p**share * (1 - p) ** (lead - share)
+    return budget, lead, share, math.ceil(math.log(miss) / math.log(1 - found))
 
 
-def wide_near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, share: int = 2, miss: float = 1e-3, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE, block: int = BLOCK) -> DataFrame:
+def wide_near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, miss: float = 1e-3, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE, block: int = BLOCK) -> DataFrame:
     """Return key, h1, h2, component and kept, one row per document, linked at an exact ``similarity``.
 
     The similarity is the cosine between counts of word shingles, which is what
@@ -299,7 +303,7 @@ def wide_near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8
     nodes = prints.groupBy("fp", "same").agg(first, F.max("n").alias("n")).withColumn("id", F.monotonically_increasing_id())
     nodes = scratch.table(nodes, "nodes")
     count = nodes.count()
-    budget, lead, tables = wide_shape(count, similarity, share, miss)
+    budget, lead, share, tables = wide_shape(count, similarity, miss)
     chosen = [np.random.default_rng([SEED, t]).permutation(64 * WIDE_WORDS)[:lead] for t in range(tables)]
 
     def leading(batches):
