@@ -1,8 +1,10 @@
 """Physical plans that the library counts on."""
 
+from pathlib import Path
+
 from pyspark.sql import functions as F
 
-from textrel import registry
+from textrel import registry, scratch
 from textrel.functions import weights
 from textrel.operators.index import write_index
 from textrel.scratch import Scratch
@@ -64,3 +66,13 @@ def test_running_best(spark, tmp_path):
     put = lambda df, n: out.append(sorted(map(tuple, df.collect())))
     stream.writeStream.outputMode("update").foreachBatch(put).option("checkpointLocation", f"{tmp_path}/log").trigger(availableNow=True).start().awaitTermination()
     assert out[-1] == [(1, 11, 0.9), (1, 12, 0.7), (2, 13, 0.1)]
+
+
+def test_staged_tables_are_cleared(spark, monkeypatch):
+    monkeypatch.setattr(scratch, "_ROOTS", [])
+    some = Scratch(spark, "test")
+    some.table(spark.range(3), "some")
+    folder = Path(some.root.removeprefix("file:"))
+    assert folder.exists()
+    scratch.clear(spark)
+    assert not folder.exists()

@@ -163,7 +163,7 @@ def _rth(scored: DataFrame, r: int, by: str = "score") -> float:
     return min(1.0, row["s"]) if row["n"] == r else 0.0
 
 
-def _held(df: DataFrame, rows: int) -> DataFrame:
+def held(df: DataFrame, rows: int) -> DataFrame:
     """Bring at most ``rows`` rows to the driver and hand them out again, so that later joins know how few they are."""
     return df.sparkSession.createDataFrame(df.limit(rows).collect(), df.schema)
 
@@ -172,8 +172,8 @@ def seeds(probes: DataFrame, right: DataFrame, r: int, costs: Costs, keep=None)
     """Return a few good pairs (l, r, score): the best partial sums over rare terms, completed."""
     opens = costs.seeds(max(SEED_POSTINGS, 50 * r))
     most = max(2 * r, 200)
-    best = _held(meet(probes.where(opens), right, keep).orderBy(F.desc("part")).select("l", "r", "part"), most)
-    return _held(complete(F.broadcast(best), probes.where(~opens), right, few=True).orderBy(F.desc("score")), most)
+    best = held(meet(probes.where(opens), right, keep).orderBy(F.desc("part")).select("l", "r", "part"), most)
+    return held(complete(F.broadcast(best), probes.where(~opens), right, few=True).orderBy(F.desc("score")), most)
 
 
 def sim_join(
@@ -193,7 +193,7 @@ def sim_join(
     if keep is None and min(sizes) <= index_rows and r <= FEW:
         swapped = sizes[0] < sizes[1]
         found, (probes, postings) = search_tasks.search(*((right, left) if swapped else (left, right)), r, swapped, slack, cap)
-        best = _held(found.orderBy(F.desc(F.round("score", 9)), "l", "r"), r)
+        best = held(found.orderBy(F.desc(F.round("score", 9)), "l", "r"), r)
         rows = best.collect()
         threshold = min(x["score"] for x in rows) if len(rows) == r else 0.0
         return top_r(best, r, ["l", "r"]), SearchLog(0.0, threshold, [(threshold, probes.value, postings.value)])
@@ -206,7 +206,7 @@ def _by_bands(left, right, r, keep, slack, cap, stats, band, scratch) -> tuple[D
     costs = Costs(probes)
     seeded = seeds(probes, right, r, costs, keep)
     tau = log.seeded = _rth(seeded, r)  # a score that r pairs reach for certain
-    sums, low, held = None, 2.0, None
+    sums, low = None, 2.0
     while low > tau * (1 + slack) and (low > 0 or sums is None):
         high, low = low, costs.next_low(tau * (1 + slack), low, band)
         inside = (F.col("bound") >= low - SLACK) & (F.col("bound") < high - SLACK if log.rounds else F.lit(True))
@@ -226,7 +226,7 @@ def _by_bands(left, right, r, keep, slack, cap, stats, band, scratch) -> tuple[D
     if slack:  # what has not been opened is within the factor of the seeds
         best = best.unionByName(seeded).groupBy("l", "r").agg(F.max("score").alias("score"))
     ranked = best.orderBy(F.desc(F.round("score", 9)), "l", "r").limit(r)
-    ranked = _held(ranked, r) if r <= FEW else scratch.table(ranked, "best")
+    ranked = held(ranked, r) if r <= FEW else scratch.table(ranked, "best")
     log.threshold = max(tau, _rth(ranked, r))
     probes.unpersist()
     sums.unpersist()

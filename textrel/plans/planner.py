@@ -12,7 +12,7 @@ from textrel.functions.tokens import words
 from textrel.functions.weights import borrowed, unit_vectors
 from textrel.operators.index import column_stats
 from textrel.operators.rank import top_r
-from textrel.operators.search_batch import SLACK, similar, staged_probes
+from textrel.operators.search_batch import SLACK, held, similar, staged_probes
 from textrel.plans.query import SoftQuery, owner
 from textrel.scratch import Scratch
 
@@ -137,8 +137,9 @@ class Planner:
             bound |= {u, v}
             now = now.where(keep)
             if beam:
-                now = now.orderBy(F.desc("score"), *[F.col(f"`{x}`") for x in sorted(bound)]).limit(beam)
-            now = self.scratch.table(now, f"run-{self.runs}-{len(bound)}-{kind}-{a}-{b}".replace("$", "_"))
+                now = held(now.orderBy(F.desc("score"), *[F.col(f"`{x}`") for x in sorted(bound)]), beam)
+            else:
+                now = self.scratch.table(now, f"run-{self.runs}-{len(bound)}-{kind}-{a}-{b}".replace("$", "_"))
             if self.explain:
                 self.log.passes.append((tau, a, b, now.count()))
         return now

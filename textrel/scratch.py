@@ -1,13 +1,15 @@
 """Staged tables in the folder that the whole cluster shares.
 
 Iterative methods cut lineage by writing a frame and reading it back. The
-folder is the session's ``spark.checkpoint.dir``; only where that is unset
-(tests, notebooks) is a local one made.
+folder is the session's ``spark.checkpoint.dir``; only a session within one
+machine (tests, notebooks) may leave it unset and gets a local one. Frames that
+an operator returns may read staged tables, so these stay until ``clear``.
 """
 
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 
@@ -26,6 +28,8 @@ def shared_root(spark: SparkSession) -> str:
         if found.isDefined():
             root = found.get()
     if not root:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         root = os.path.join(tempfile.gettempdir(), "checkpoints")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -36,12 +40,28 @@ def bounded(small: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(small) if small.count() <= rows else small
 
 
+#: Folders of staged tables that this process has named.
+_ROOTS: list[str] = []
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all staged tables of this process; results that have not been written elsewhere are lost."""
+    while _ROOTS:
+        _delete(spark, _ROOTS.pop())
+
+
 class Scratch:
     """A folder of staged tables for one run of one operator."""
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark = spark
         self.root = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
+        _ROOTS.append(self.root)
 
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
@@ -58,6 +78,4 @@ class Scratch:
 
     def drop(self, name: str) -> None:
         """Delete a staged table that no later frame reads."""
-        jvm = self.spark._jvm
-        path = jvm.org.apache.hadoop.fs.Path(self.path(name))
-        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+        _delete(self.spark, self.path(name))
