@@ -7,7 +7,10 @@ that is a proper prefix of a longer one; the rest are rendered.
 
 Turns are ordered by turn, role and text. A null role or text equals an empty
 one. Rows with a null conversation id form one conversation. Repeated rows are
-turns of their own. An empty table gives no conversation.
+turns of their own; equal conversations are one. Very long texts are hashed and
+rendered whole, other columns are ignored. Marks inside a text are kept as they
+are: escaping them is left to the tokenizer, which must read them as plain text.
+An empty table gives no conversation.
 """
 
 from __future__ import annotations

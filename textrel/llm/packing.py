@@ -8,7 +8,9 @@ open windows are topped up from the emptiest by cutting, and the last rest is
 cut into powers of two, which need no padding.
 
 Nulls and ties: a null text is empty and still gives its end id; a null or
-repeated key gives pieces like any other row. An empty table gives no piece.
+repeated key gives pieces like any other row. Very long texts fill windows one
+after another. Of fill levels that do equally well the fullest is taken. Other
+columns are ignored. An empty table gives no piece.
 """
 
 from __future__ import annotations
