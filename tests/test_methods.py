@@ -10,7 +10,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from textrel.functions import porter, scores, similarity, tokens, weights
-from textrel.functions.udf import best_per_partition, noisy_or_grouped, register
+from textrel.functions.udf import noisy_or_grouped, register, register_index
 from textrel.operators import baselines, distances, index, metrics, views
 from textrel.operators.search_batch import sim_join
 from textrel.operators.search_local import LocalQuery
@@ -164,8 +164,13 @@ def test_selection_probes_like_maxscore(spark):
     rels = {"c": {0: (1.0, {"t": v[0]})}, "p": {i: (1.0, {"t": x}) for i, x in enumerate(v)}}
     _, c = LocalQuery(rels, [(("c", "t"), ("p", "t"))]).search(3)
     vectors = weights.unit_vectors(column(spark, *texts))
-    opened = {r.term for r in baselines.maxscore_probes(vectors.where("id = 0"), vectors, 3).collect()}
-    assert {t for _, t, _ in c.probed} <= opened
+    probes = index.impact_order(vectors.where("id = 0"), index.column_stats(vectors))
+    third = sim_join(vectors.where("id = 0"), vectors, 3)[1].threshold
+    bounds = {r.term: r.bound for r in probes.collect()}
+    probed = {t for _, t, _ in c.probed}
+    # the same terms, but for those whose bound ties with the third score
+    assert {t for t, b in bounds.items() if b > third + 1e-9} <= probed <= {t for t, b in bounds.items() if b >= third - 1e-9}
+    assert probed <= {r.term for r in baselines.maxscore_probes(vectors.where("id = 0"), vectors, 3).collect()}
 
 
 def test_query_validation(spark):
@@ -257,16 +262,11 @@ def test_sql_functions(spark):
     assert [r.term for r in spark.sql("SELECT term FROM tokenize('b A')").collect()] == ["b", "a"]
 
 
-def test_per_partition_kernel(spark):
-    rng = random.Random(9)
-    a, b = random_texts(rng, 10), random_texts(rng, 12)
-    va, vb = weights.unit_vectors(column(spark, *a)), weights.unit_vectors(column(spark, *b))
-    inverted = {}
-    for r in vb.collect():
-        inverted.setdefault(r.term, []).append((r.id, r.w))
-    arrays = va.groupBy("id").agg(F.collect_list(F.struct("term", "w")).alias("v")).select("id", "v.term", "v.w").toDF("id", "terms", "weights")
-    got = {(r.l, r.r): round(r.score, 9) for r in best_per_partition(arrays, inverted, 99).collect()}
-    assert got == {(r.l, r.r): round(r.score, 9) for r in similarity.all_pairs(va, vb).collect()}
+def test_index_views(spark):
+    vb = weights.unit_vectors(column(spark, "red hat", "red sky", "x"))
+    register_index(vb, "b")
+    got = {r.id: r.s for r in spark.sql("SELECT p.id, sum(p.w * s.maxw) AS s FROM b_postings p JOIN b_stats s USING (term) GROUP BY p.id").collect()}
+    assert got[2] == pytest.approx(1.0) and len(got) == 3
 
 
 def test_stored_columns_serve_queries(spark, tmp_path):

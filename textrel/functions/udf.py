@@ -2,16 +2,14 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pandas as pd
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructType
 
 from textrel.functions.tokens import WORD
+from textrel.operators.index import column_stats, postings
 
 
 @F.pandas_udf(DoubleType())
@@ -39,26 +37,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("tokenize", Tokenize)
 
 
-def best_per_partition(probed: DataFrame, right: dict[str, list[tuple[int, float]]], r: int) -> DataFrame:
-    """Rank a small right column for each left text inside tasks; ``right`` is its inverted index.
-
-    ``probed`` is (id, terms, weights) in arrays, one row per text; only for an
-    index that a worker can hold.
-    """
-    schema = StructType().add("l", "long").add("r", "long").add("score", "double")
-
-    def rank(batches: Iterator[pa.RecordBatch]):
-        for batch in batches:
-            out: dict[str, list] = {"l": [], "r": [], "score": []}
-            for one, terms, ws in zip(*(batch.column(k).to_pylist() for k in range(3))):
-                score: dict[int, float] = {}
-                for t, w in zip(terms, ws):
-                    for other, v in right.get(t, ()):
-                        score[other] = score.get(other, 0.0) + w * v
-                for other, s in sorted(score.items(), key=lambda x: (-round(x[1], 9), x[0]))[:r]:
-                    out["l"].append(one)
-                    out["r"].append(other)
-                    out["score"].append(min(1.0, s))
-            yield pa.RecordBatch.from_pydict(out)
-
-    return probed.select("id", "terms", "weights").mapInArrow(rank, schema)
+def register_index(vectors: DataFrame, name: str) -> None:
+    """Create the temporary views <name>_postings (term, id, w) and <name>_stats (term, df, maxw) of a column's vectors."""
+    postings(vectors).createOrReplaceTempView(f"{name}_postings")
+    column_stats(vectors).createOrReplaceTempView(f"{name}_stats")

@@ -467,8 +467,11 @@ def _(spark, d):
     return similarity.all_pairs(a, b).agg(F.count("*").alias("pairs"))
 
 
-@register("jaccard_join", query(rel("names"), rel("variants"), f"a AS (SELECT id, len(list_distinct({WORDS.format('text')})) AS n, unnest(list_distinct({WORDS.format('text')})) AS term FROM names)", f"b AS (SELECT id, len(list_distinct({WORDS.format('text')})) AS n, unnest(list_distinct({WORDS.format('text')})) AS term FROM variants)",
-    "pairs AS (SELECT a.id AS l, b.id AS r, count(*) / (a.n + b.n - count(*)) AS score FROM a JOIN b USING (term) GROUP BY a.id, b.id, a.n, b.n)", last=top("pairs", 20)))
+_JACCARD = query(rel("names"), rel("variants"), f"a AS (SELECT id, len(list_distinct({WORDS.format('text')})) AS n, unnest(list_distinct({WORDS.format('text')})) AS term FROM names)", f"b AS (SELECT id, len(list_distinct({WORDS.format('text')})) AS n, unnest(list_distinct({WORDS.format('text')})) AS term FROM variants)",
+    "pairs AS (SELECT a.id AS l, b.id AS r, count(*) / (a.n + b.n - count(*)) AS score FROM a JOIN b USING (term) GROUP BY a.id, b.id, a.n, b.n)", last=top("pairs", 20))
+
+
+@register("jaccard_join", _JACCARD)
 def _(spark, d):
     a, b = (x.select("id", F.array_distinct(tokens.words("text")).alias("w")).select("id", F.size("w").alias("n"), F.explode("w").alias("term")) for x in (R.names(spark, d), R.variants(spark, d)))
     met = a.select(F.col("id").alias("l"), F.col("n").alias("na"), "term").join(b.select(F.col("id").alias("r"), F.col("n").alias("nb"), "term"), "term").groupBy("l", "r", "na", "nb").agg(F.count("*").alias("k"))
@@ -491,7 +494,7 @@ def _(spark, d):
     return distances.sound_groups(found)
 
 
-@register("minhash_join")
+@register("minhash_join", _JACCARD)  # the best pairs have equal word sets, which always meet
 def _(spark, d):
     return shown(distances.minhash_join(R.names(spark, d), R.variants(spark, d), 0.5, 20))
 
