@@ -14,7 +14,7 @@ from textrel.functions.udf import noisy_or_grouped, register, register_index
 from textrel.operators import baselines, distances, index, metrics, views
 from textrel.operators.search_batch import sim_join
 from textrel.operators.search_local import LocalQuery
-from textrel.plans.planner import Planner, answer, explained
+from textrel.plans.planner import Planner, answer
 from textrel.plans.query import SoftQuery, TextRelation
 
 
@@ -142,9 +142,10 @@ def test_planner_equals_brute_force(spark, shape):
     texts = {k: random_texts(rng, 6) for k in "abc"}
     rels = {k: TextRelation(column(spark, *v)) for k, v in texts.items()}
     sims = [(f"{x[0]}.text", f"{y[0]}.text") for x, y in shapes()[shape]]
-    got = [round(r.score, 9) for r in answer(SoftQuery(rels, sims), 5).orderBy("rank").collect()]
     q = LocalQuery({k: {i: (1.0, {"t": v}) for i, v in enumerate(local(t))} for k, t in texts.items()}, shapes()[shape])
-    assert got == [round(s, 9) for _, s in q.brute_force()[:5]]
+    for small in (True, False):
+        found = Planner(SoftQuery(rels, sims), small=small).answer(5)
+        assert [round(r.score, 9) for r in found.orderBy("rank").collect()] == [round(s, 9) for _, s in q.brute_force()[:5]]
 
 
 @pytest.mark.parametrize("k", [2, 3, 5])
@@ -231,9 +232,27 @@ def test_query_slack_and_explanation(spark):
     exact = [r.score for r in answer(q, 6).orderBy("rank").collect()]
     near = [r.score for r in answer(q, 6, slack=0.3).orderBy("rank").collect()]
     assert len(near) == len(exact) and all(n >= e / 1.3 - 1e-9 for n, e in zip(near, exact))
-    got, log = explained(q, 6)
-    assert [round(r.score, 9) for r in got.orderBy("rank").collect()] == [round(s, 9) for s in exact]
-    assert len(log.passes) == 4 and len(log.opened) == 4 and all(n <= p for *_, n, p in log.opened)
+    logs = []
+    for small in (True, False):
+        planner = Planner(q, explain=True, small=small)
+        got, log = planner.answer(6), planner.log
+        assert [round(r.score, 9) for r in got.orderBy("rank").collect()] == [round(s, 9) for s in exact]
+        assert len(log.passes) == 4 and len(log.opened) == 4 and all(n <= p for *_, n, p in log.opened)
+        logs.append((log.starts, log.steps, log.thresholds, [x[:4] for x in log.opened]))
+    assert logs[0][:2] == logs[1][:2] and logs[0][2] == pytest.approx(logs[1][2])
+
+
+def test_plans_over_arrays_equal_frames(spark, monkeypatch):
+    """Scored tuples, equalities by text and by vector, constants and ties give the same rows either way."""
+    rng = random.Random(21)
+    frame = lambda n: spark.createDataFrame([(i, t, rng.choice([1.0, 0.5, 0.0]), rng.choice(["x y", "y x", "z", None])) for i, t in enumerate(random_texts(rng, n))], "id long, text string, s double, key string")
+    rels = {"a": TextRelation(frame(7), score="s"), "b": TextRelation(frame(9)), "c": TextRelation(frame(8), score="s")}
+    for by in ("text", "vector"):
+        q = SoftQuery(rels, [("$k", "a.text"), ("a.text", "b.text")], [("b.key", "c.key")], {"k": "a b c"}, by)
+        rows = [[(*r[:-2], round(r.score, 9)) for r in Planner(q, small=small).answer(30).orderBy("rank").collect()] for small in (True, False)]
+        assert rows[0] == rows[1] and rows[0]
+    monkeypatch.setattr("textrel.plans.local.MOST", 3)  # handed back when a step grows
+    assert [(*r[:-2], round(r.score, 9)) for r in Planner(q).answer(30).orderBy("rank").collect()] == rows[0]
 
 
 def test_search_in_tasks_by_blocks(monkeypatch):

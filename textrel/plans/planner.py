@@ -1,9 +1,11 @@
-"""Answers soft queries: literal order on the driver, bindings as rows of frames."""
+"""Answers soft queries: literal order on the driver, bindings as rows of frames, or of arrays if all relations are small."""
 
 from __future__ import annotations
 
+import contextlib
 from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,6 +15,8 @@ from textrel.functions.weights import borrowed, unit_vectors
 from textrel.operators.index import column_stats
 from textrel.operators.rank import top_r
 from textrel.operators.search_batch import SLACK, held, similar, staged_probes
+from textrel.plans import local
+from textrel.plans.local import LocalPlan
 from textrel.plans.query import SoftQuery, owner
 from textrel.scratch import Scratch
 
@@ -38,19 +42,61 @@ class PlanLog:
 
 
 class Planner:
-    """Runs one query; vectors, statistics and probes are staged once and used by every threshold."""
+    """Runs one query; vectors, statistics and probes are staged once and used by every threshold.
 
-    def __init__(self, query: SoftQuery, unseen: str = "drop", slack: float = 0.0, explain: bool = False):
+    With ``small``, relations that counts show to be small are searched in arrays on the driver.
+    """
+
+    def __init__(self, query: SoftQuery, unseen: str = "drop", slack: float = 0.0, explain: bool = False, small: bool = True):
         self.query, self.unseen, self.log = query.validate(), unseen, PlanLog()
-        self.slack, self.explain = slack, explain
+        self.slack, self.explain, self.small = slack, explain, small
         some = next(iter(query.relations.values()))
         self.scratch = Scratch(some.frame.sparkSession, "query")
-        self.sizes = {a: rel.frame.count() for a, rel in query.relations.items()}
+        self.bytes = 0
+        self.sizes = self._measured()
         self._vectors: dict = {}
         self._probes: dict = {}
         self.runs = 0
 
-    def vectors(self, end: str) -> DataFrame:
+    def _measured(self) -> dict[str, int]:
+        """Count each relation's rows and the bytes of the columns that literals use, a relation at a time."""
+        ends, sizes = {e for x in self.query.sims + self.query.eqs for e in x}, {}
+        frames: dict[tuple, tuple[int, int]] = {}
+        for alias, rel in self.query.relations.items():
+            used = sorted({e.partition(".")[2] for e in ends if owner(e) == alias})
+            key = (id(rel.frame), *used)
+            if key not in frames:
+                texts = [F.coalesce(F.sum(F.octet_length(F.col(c).cast("string"))), F.lit(0)) for c in used]
+                row = rel.frame.agg(F.count("*"), *texts).first()
+                frames[key] = row[0], sum(row[1:])
+            sizes[alias], held = frames[key]
+            self.bytes += held
+        return sizes
+
+    def _local(self) -> LocalPlan | None:
+        """Bring small relations to the driver, after the counts have shown them to be small."""
+        if not self.small or sum(self.sizes.values()) > local.MOST_ROWS or self.bytes > local.MOST_BYTES:
+            return None
+        ends = dict.fromkeys(e for x in self.query.sims for e in x)
+        compared = {e for x in self.query.eqs for e in x}
+        relations, positions = {}, {}
+        same = self._same()
+        for alias, rel in self.query.relations.items():
+            used = sorted(e.partition(".")[2] for e in compared if owner(e) == alias)
+            score = F.coalesce(F.col(rel.score).cast("double"), F.lit(0.0)) if rel.score else F.lit(1.0)
+            table = rel.frame.select(F.col(rel.key).alias("id"), score.alias("s"), *[same(c).cast("string").alias(f"t{k}") for k, c in enumerate(used)]).toArrow()
+            ids = table.column("id").to_pylist()
+            if len(set(ids)) < len(ids) or None in ids or not all(isinstance(i, int) for i in ids):
+                return None  # rows that share a key are told apart by the distributed plan alone
+            relations[alias] = local.Relation(np.array(ids, np.int64), table.column("s").to_numpy(), {c: table.column(f"t{k}").to_pylist() for k, c in enumerate(used)})
+            positions |= {e: {i: k for k, i in enumerate(ids)} for e in ends if owner(e) == alias}
+        for e in ends:
+            if e.startswith("$"):
+                relations[e], positions[e] = local.Relation(np.zeros(1, np.int64), np.ones(1), {}), {0: 0}
+        vectors = {e: self.vectors(e, staged=False).select("id", "term", "w").toArrow() for e in ends}
+        return local.LocalPlan(relations, local.columns_of(vectors, positions))
+
+    def vectors(self, end: str, staged: bool = True) -> DataFrame:
         """Return a variable's column vectors, or a constant's with weights borrowed from the first column it meets."""
         if end.startswith("$"):
             key = end
@@ -68,6 +114,8 @@ class Planner:
                 made = borrowed(one, self.query.relations[alias].column(column), self.unseen)
             else:
                 made = unit_vectors(self.query.relations[alias].column(column))
+            if not staged:
+                return made
             self._vectors[key] = self.scratch.table(made, f"vectors-{len(self._vectors)}")
         return self._vectors[key]
 
@@ -149,9 +197,13 @@ class Planner:
         row = opened.agg(F.count("*").alias("probes"), F.coalesce(F.sum("df"), F.lit(0)).alias("postings")).first()
         self.log.opened.append((tau, a, b, row["probes"], row["postings"]))
 
+    def _same(self):
+        """Return what texts must have in common to be equal."""
+        return (lambda t: F.array_join(F.array_sort(words(t)), " ")) if self.query.eq_by == "vector" else F.col
+
     def _equal(self, now: DataFrame, a: str, b: str, bound: set[str]) -> DataFrame:
         (u, _, ca), (v, _, cb) = a.partition("."), b.partition(".")
-        same = (lambda t: F.array_join(F.array_sort(words(t)), " ")) if self.query.eq_by == "vector" else F.col
+        same = self._same()
         left = self.query.relations[u].column(ca).select(F.col("id").alias("l"), same("text").alias("tl"))
         right = self.query.relations[v].column(cb).select(F.col("id").alias("r"), same("text").alias("tr"))
         met = now.join(left, now[u] == left["l"]).drop("l")
@@ -164,6 +216,11 @@ class Planner:
     def answer(self, r: int | None = None, min_score: float | None = None) -> DataFrame:
         """Return the r best bindings, or all of at least ``min_score``, or all of positive score."""
         aliases = list(self.query.relations)
+        if r is not None:
+            with contextlib.suppress(local.TooLarge):
+                if (plan := self._local()) is not None:
+                    return self._answer_local(plan, r)
+            self.log.starts, self.log.steps, self.log.thresholds, self.log.passes, self.log.opened = [], [], [], [], []
         parts = [self.order(p) for p in sorted(self.query.components(), key=min)]
         tops = []
         for n, (start, steps) in enumerate(parts):
@@ -191,6 +248,31 @@ class Planner:
         return out if min_score is None else out.where(F.col("score") >= min_score)
 
 
+    def _answer_local(self, plan: LocalPlan, r: int) -> DataFrame:
+        """Answer from arrays: each component's r best, then the r best of their product."""
+        aliases, rows = list(self.query.relations), [((), 1.0)]
+        order: list[str] = []
+        told = self.log if self.explain else None
+        for part in sorted(self.query.components(), key=min):
+            start, steps = self.order(part)
+            own = [a for a in aliases if a in part]
+            held, score = plan.run(start, steps, 0.0, max(BEAM, 2 * r), told)
+            tau = float(np.sort(score)[-r]) if len(score) >= r and steps else 0.0
+            self.log.thresholds.append(tau)
+            some = dict(zip(zip(*(plan.relations[a].ids[held[a]].tolist() for a in own)), score.tolist())) if self.slack else {}
+            held, score = plan.run(start, steps, tau * (1 + self.slack), None, told)
+            some |= dict(zip(zip(*(plan.relations[a].ids[held[a]].tolist() for a in own)), score.tolist()))
+            best = sorted(some.items(), key=lambda x: (-round(x[1], 9), x[0]))[:r]
+            local.checked(len(rows) * len(best))
+            rows, order = [(i + j, s * t) for i, s in rows for j, t in best], order + own
+            place = [order.index(a) for a in aliases if a in order]
+            rows = sorted(rows, key=lambda x: (-round(x[1], 9), [x[0][p] for p in place]))[:r]
+        place = [order.index(a) for a in aliases]
+        schema = ", ".join(f"`{a}` long" for a in aliases) + ", score double"
+        found = self.scratch.spark.createDataFrame([(*(i[p] for p in place), s) for i, s in rows], schema)
+        return top_r(found, r, aliases)
+
+
 def answer(query: SoftQuery, r: int | None = None, min_score: float | None = None, unseen: str = "drop", slack: float = 0.0) -> DataFrame:
     """Answer a soft query: ids by alias and score, with the rank if ``r`` is given.
 
