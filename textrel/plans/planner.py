@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import contextlib
+import time
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -31,6 +32,7 @@ class PlanLog:
     ``passes`` has a row for each literal of each pass: the threshold, the
     literal's ends, and the partial answers left; ``opened`` the probes and
     postings of each similarity literal that bound a column, if asked for.
+    ``search_seconds`` is what a search in arrays took once the vectors were there.
     """
 
     starts: list[str] = field(default_factory=list)
@@ -39,6 +41,7 @@ class PlanLog:
     borrowed: dict[str, str] = field(default_factory=dict)
     passes: list[tuple[float, str, str, int]] = field(default_factory=list)
     opened: list[tuple[float, str, str, int, int]] = field(default_factory=list)
+    search_seconds: float | None = None
 
 
 class Planner:
@@ -250,6 +253,7 @@ class Planner:
 
     def _answer_local(self, plan: LocalPlan, r: int) -> DataFrame:
         """Answer from arrays: each component's r best, then the r best of their product."""
+        began = time.perf_counter()
         aliases, rows = list(self.query.relations), [((), 1.0)]
         order: list[str] = []
         told = self.log if self.explain else None
@@ -267,6 +271,7 @@ class Planner:
             rows, order = [(i + j, s * t) for i, s in rows for j, t in best], order + own
             place = [order.index(a) for a in aliases if a in order]
             rows = sorted(rows, key=lambda x: (-round(x[1], 9), [x[0][p] for p in place]))[:r]
+        self.log.search_seconds = time.perf_counter() - began
         place = [order.index(a) for a in aliases]
         schema = ", ".join(f"`{a}` long" for a in aliases) + ", score double"
         found = self.scratch.spark.createDataFrame([(*(i[p] for p in place), s) for i, s in rows], schema)

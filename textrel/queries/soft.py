@@ -222,35 +222,41 @@ def _(spark, d):
     return baselines.key_chain(*_key_relations(spark, d))
 
 
-@register("five_way", query(*_TF[:4], rel("passages"), vec("passages"), rel("stories"), vec("stories"), const_vec("c", CONSTANT, "stories"), sims("s1", "c", "stories"), sims("s2", "passages", "stories"), sims("s3", "titles", "first_sentences"),
-    "found AS (SELECT s2.l AS item, s1.r AS doc, s3.r AS sent, s3.l AS page, s1.score * s2.score * s3.score * CASE WHEN quality = 1 THEN 1.0 ELSE 0.5 END AS score FROM s1 JOIN s2 ON s2.r = s1.r JOIN labels ON doc_id = s1.r JOIN s3 ON s3.r = s1.r)",
-    last=top("found", 10, "doc, item, sent, page")))
-def _(spark, d):
+def five_way(spark, d) -> SoftQuery:
     sent = R.first_sentences(spark, d).withColumn("key", F.col("id").cast("string"))
     docs = R.scored_stories(spark, d).withColumn("key", F.col("id").cast("string"))
     everything = R.stories(spark, d)
     # weights of the document column come from all documents, so that part of the query joins them by key
-    q = SoftQuery(
+    return SoftQuery(
         {"doc": TextRelation(everything.withColumn("key", F.col("id").cast("string"))), "mark": TextRelation(docs, score="score"), "item": TextRelation(R.passages(spark, d)), "sent": TextRelation(sent), "page": TextRelation(R.titles(spark, d))},
         sims=[("$c", "doc.text"), ("item.text", "doc.text"), ("page.text", "sent.text")],
         eqs=[("doc.key", "mark.key"), ("doc.key", "sent.key")],
         constants={"c": CONSTANT},
     )
-    return shown(answer(q, 10), "doc", "item", "sent", "page")
 
 
-@register("four_way", query(*_TF[:4], rel("passages"), vec("passages"), rel("stories"), vec("stories"), const_vec("c", CONSTANT, "stories"), sims("s1", "c", "stories"), sims("s2", "passages", "stories"), sims("s3", "titles", "first_sentences"),
-    "found AS (SELECT s2.l AS item, s1.r AS doc, s3.r AS sent, s3.l AS page, s1.score * s2.score * s3.score AS score FROM s1 JOIN s2 ON s2.r = s1.r JOIN s3 ON s3.r = s1.r)",
+@register("five_way", query(*_TF[:4], rel("passages"), vec("passages"), rel("stories"), vec("stories"), const_vec("c", CONSTANT, "stories"), sims("s1", "c", "stories"), sims("s2", "passages", "stories"), sims("s3", "titles", "first_sentences"),
+    "found AS (SELECT s2.l AS item, s1.r AS doc, s3.r AS sent, s3.l AS page, s1.score * s2.score * s3.score * CASE WHEN quality = 1 THEN 1.0 ELSE 0.5 END AS score FROM s1 JOIN s2 ON s2.r = s1.r JOIN labels ON doc_id = s1.r JOIN s3 ON s3.r = s1.r)",
     last=top("found", 10, "doc, item, sent, page")))
 def _(spark, d):
+    return shown(answer(five_way(spark, d), 10), "doc", "item", "sent", "page")
+
+
+def four_way(spark, d) -> SoftQuery:
     keyed = lambda column: TextRelation(column.withColumn("key", F.col("id").cast("string")))
-    q = SoftQuery(
+    return SoftQuery(
         {"doc": keyed(R.stories(spark, d)), "item": TextRelation(R.passages(spark, d)), "sent": keyed(R.first_sentences(spark, d)), "page": TextRelation(R.titles(spark, d))},
         sims=[("$c", "doc.text"), ("item.text", "doc.text"), ("page.text", "sent.text")],
         eqs=[("doc.key", "sent.key")],
         constants={"c": CONSTANT},
     )
-    return shown(answer(q, 10), "doc", "item", "sent", "page")
+
+
+@register("four_way", query(*_TF[:4], rel("passages"), vec("passages"), rel("stories"), vec("stories"), const_vec("c", CONSTANT, "stories"), sims("s1", "c", "stories"), sims("s2", "passages", "stories"), sims("s3", "titles", "first_sentences"),
+    "found AS (SELECT s2.l AS item, s1.r AS doc, s3.r AS sent, s3.l AS page, s1.score * s2.score * s3.score AS score FROM s1 JOIN s2 ON s2.r = s1.r JOIN s3 ON s3.r = s1.r)",
+    last=top("found", 10, "doc, item, sent, page")))
+def _(spark, d):
+    return shown(answer(four_way(spark, d), 10), "doc", "item", "sent", "page")
 
 
 @register("eq_by_vector", query(rel("names"), rel("variants"), f"a AS (SELECT id, list_sort({WORDS.format('text')}) AS bag FROM names)", f"b AS (SELECT id, list_sort({WORDS.format('text')}) AS bag FROM variants)",
