@@ -87,6 +87,23 @@ def global_key_join(left: DataFrame, right: DataFrame) -> DataFrame:
     return left.select(F.col("id").alias("l"), "key").join(right.select(F.col("id").alias("r"), "key"), "key").select("l", "r")
 
 
+def containment_join(left: DataFrame, right: DataFrame) -> DataFrame:
+    """Join (id, text) columns where the right text contains the left one.
+
+    The longest word that stands whole inside the left text must be a word of
+    the right one, so texts meet on it; one without such a word is tried against all.
+    """
+    inner = words("text")
+    inner = F.slice(inner, 2, F.greatest(F.size(inner) - 2, F.lit(0)))
+    longest = F.array_max(F.transform(inner, lambda w: F.struct(F.length(w).alias("n"), w.alias("w"))))["w"]
+    asked = left.select(F.col("id").alias("l"), F.col("text").alias("part"), longest.alias("word"))
+    texts = right.select(F.col("id").alias("r"), "text")
+    held = texts.select("r", F.explode(F.array_distinct(words("text"))).alias("word"))
+    met = asked.where("word IS NOT NULL").join(held, "word").select("l", "part", "r").join(texts, "r")
+    short = asked.where("word IS NULL").select("l", "part").crossJoin(texts).select("r", "l", "part", "text")
+    return met.unionByName(short).where(F.col("text").contains(F.col("part"))).select("l", "r")
+
+
 def key_chain(*columns: DataFrame) -> DataFrame:
     """Join k (id, text) columns on equal keys, as a conventional database would."""
     out = columns[0].select(F.col("id").alias("p1"), "text")

@@ -626,7 +626,7 @@ _workload("concat_join", "part_names", "part_texts", 20, R.part_names, R.part_te
 _workload("w3_noisy_key", "even", "odd", 100, lambda s, d: R.tailed(s, d, 0), lambda s, d: R.tailed(s, d, 1), "x.key = y.key", _key_truth)
 _workload("w3_noisy_key_1000", "even", "odd", 1000, lambda s, d: R.tailed(s, d, 0), lambda s, d: R.tailed(s, d, 1), "x.key = y.key", _key_truth)
 _workload("w4_passages", "passages", "stories", 100, R.passages, R.stories, "contains(y.text, substr(x.text, 20, 60))",
-    lambda a, b: a.select(F.col("id").alias("l"), F.substring("text", 20, 60).alias("w")).join(b.select(F.col("id").alias("r"), "text"), F.col("text").contains(F.col("w"))).select("l", "r"))
+    lambda a, b: baselines.containment_join(a.select("id", F.substring("text", 20, 60).alias("text")), b))
 _workload("w16_control", "user", "assistant", 1000, lambda s, d: R.turns(s, d, "user"), lambda s, d: R.turns(s, d, "assistant"), "x.key = y.key", _key_truth)
 
 _SCHEMATA = [("titles", "titles"), ("listings", "titles"), ("titles", "bodies"), ("listings", "bodies")]
