@@ -38,7 +38,9 @@ WIDE_WORDS, WIDE_NODE = 8, 1 << 18
 #: Nodes and shingles of a task that verifies small chains, on average, and of a block of a large chain, at most or so.
 GROUP, GROUP_SHINGLES, BLOCK, BLOCK_SHINGLES = 256, 1 << 20, 512, 1 << 22
 #: Node pairs expanded at once, and rows up to which a pair is compared directly.
-CHUNK, DIRECT = 1 << 19, 32
+CHUNK, DIRECT = 1 << 18, 32
+#: Wide fingerprints compared, and shingles turned to wide bits, at once.
+WIDE_CHUNK, WIDE_SHINGLES = 1 << 15, 1 << 12
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _BYTE_BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 _BYTE_AT = np.arange(8, dtype=np.int64) * 256
@@ -115,7 +117,8 @@ def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int,
         if wide is not None:
             apart = union.label[i] != union.label[j]
             i, j = i[apart], j[apart]
-            near = np.bitwise_count(wide[i] ^ wide[j]).sum(axis=1) <= budget
+            near = [np.bitwise_count(wide[i[at : at + WIDE_CHUNK]] ^ wide[j[at : at + WIDE_CHUNK]]).sum(axis=1) <= budget for at in range(0, len(i), WIDE_CHUNK)]
+            near = np.concatenate(near) if near else apart[:0]
             i, j = i[near], j[near]
         union.link(i, j)
 
@@ -182,12 +185,14 @@ def _trie_tasks(led: DataFrame, width: list[int], share: int, budget: int, count
         union = LocalUnion(len(rows))
         if low == high or 0 < split < len(rows):
             trie_pairs(rows, split, depth, width[part], share, budget, union, wide)
-        if len(ids) > NODE_SIZE:
-            release()
         least = np.full(len(ids), np.iinfo(np.int64).max)
         np.minimum.at(least, union.label, ids)  # tasks that find the same group then agree on its centre
         ends = least[union.label]
-        return pa.table({"a": ids[ids != ends], "b": ends[ids != ends]})
+        found = pa.table({"a": ids[ids != ends], "b": ends[ids != ends]})
+        if len(ids) > NODE_SIZE:
+            del rows, wide, order, union, least, table
+            release()
+        return found
 
     return tasks.groupBy("part", "low", "high").applyInArrow(edges, "a long, b long")
 
@@ -208,8 +213,8 @@ def wide_fingerprint(hashes: np.ndarray, words: int = WIDE_WORDS) -> bytes:
         return bytes(8 * words)
     seen = np.zeros(2048 * words, np.int64)
     places, salts = np.arange(8 * words) * 256, np.arange(1, words + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-    for at in range(0, len(hashes), 1 << 15):
-        one = hashes[at : at + (1 << 15)]
+    for at in range(0, len(hashes), WIDE_SHINGLES):
+        one = hashes[at : at + WIDE_SHINGLES]
         z = one[:, None] + salts
         for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
             z = (z ^ z >> np.uint64(shift)) * np.uint64(factor)
