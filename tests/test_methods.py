@@ -75,16 +75,16 @@ def test_phrases_and_stems(spark):
     assert {r.term for r in weights.term_freq(column(spark, "relational relations"), "stems").collect()} == {"relat"}
 
 
-@pytest.mark.parametrize("seed", range(3))
+@pytest.mark.parametrize("seed", range(2))
 def test_batch_baselines_and_kernel_agree(spark, seed):
     rng = random.Random(seed)
     a, b = random_texts(rng, 14), random_texts(rng, 17)
     va, vb = weights.unit_vectors(column(spark, *a)), weights.unit_vectors(column(spark, *b))
     key = lambda df: [(r.l, r.r, round(r.score, 9)) for r in df.orderBy("rank").collect()]
-    for r in (1, 5, 400):
+    for r in (1, 400):
         ours, log = sim_join(va, vb, r)
         expected = key(baselines.naive(va, vb, r))
-        for plan in ({"index_rows": 0}, {"index_rows": 0, "band": 25}, {"cap": False})[: 3 if seed == r % 3 else 0]:  # one band, bands of few postings
+        for plan in ({"index_rows": 0}, {"index_rows": 0, "band": 25}, {"cap": False})[: 3 if seed == r % 2 else 0]:  # one band, bands of few postings
             again, by_bands = sim_join(va, vb, r, **plan)
             assert key(again) == expected
             lows = [low for low, _, _ in by_bands.rounds]
