@@ -225,9 +225,9 @@ def _grams(rules) -> list[str]:
 
 def postings(docs: DataFrame, rules=BASE_RULES, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Return the inverted index (gram, key) of the trigrams that the rules need."""
-    folded = F.lower(F.col(text))
-    held = F.array_compact(F.array(*[F.when(folded.contains(g), F.lit(g)) for g in _grams(rules)]))
-    return docs.select(F.col(key).alias("key"), F.explode(held).alias("gram"))
+    folded = docs.select(F.col(key).alias("key"), F.lower(F.col(text)).alias("low"))  # once for all trigrams
+    held = F.array_compact(F.array(*[F.when(F.col("low").contains(g), F.lit(g)) for g in _grams(rules)]))
+    return folded.select("key", F.explode(held).alias("gram"))
 
 
 def candidates(index: DataFrame, rules=BASE_RULES) -> DataFrame:
