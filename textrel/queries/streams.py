@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from textrel.functions import weights
+from textrel.operators.rank import top_r
 from textrel.queries.sqlgen import query, rel, sims, top, vec, tf
 from textrel.scratch import Scratch
 from textrel.session import ship
@@ -38,11 +39,11 @@ def _soft_select(spark, d):
     scratch = Scratch(spark, "soft-select")
     snapshot = scratch.table(snapshot, "snapshot")
     queries = scratch.table(weights.unit_vectors(R.passages(spark, d)), "queries")
-    stream = S.file_stream(spark, d, _DOCUMENTS, "documents.parquet").select(F.col("doc_id").alias("id"), "text")
+    stream = S.table_stream(spark, d, "documents", _DOCUMENTS).select(F.col("doc_id").alias("id"), "text")
     put = lambda best, n: best.write.mode("overwrite").parquet(f"{scratch.path('best')}/batch={n}")
     S.soft_select(stream, queries, snapshot, 20, put, scratch.path("log")).awaitTermination()
     best = spark.read.schema("l long, r long, score double").parquet(f"{scratch.path('best')}/batch=*")
-    return best.select("l", "r", F.round("score", 6).alias("score"))
+    return top_r(best, 20, ["l", "r"]).select("l", "r", F.round("score", 6).alias("score"))  # of all batches
 
 
 def _late(spark, d):
@@ -52,7 +53,7 @@ def _late(spark, d):
 
 def _doc_freq(spark, d):
     """Document frequencies kept up over a stream of documents."""
-    stream = S.file_stream(ship(spark), d, _DOCUMENTS, "documents.parquet").select(F.col("doc_id").alias("id"), "text")
+    stream = S.table_stream(ship(spark), d, "documents", _DOCUMENTS).select(F.col("doc_id").alias("id"), "text")
     return S.drain(S.running_doc_freq(stream), "complete")
 
 

@@ -24,8 +24,16 @@ def file_stream(spark: SparkSession, folder: str, schema: str, glob: str = "*",
     return (reader.option("maxFilesPerTrigger", per_batch) if per_batch else reader).parquet(folder)
 
 
+def table_stream(spark: SparkSession, sf_dir: str, table: str, schema: str, per_batch: int | None = None) -> DataFrame:
+    """Read a given table as a stream, be it one parquet file or a folder of them."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/{table}.parquet")
+    if path.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(path).isDirectory():
+        return file_stream(spark, path.toString(), schema, "*.parquet", per_batch)
+    return file_stream(spark, sf_dir, schema, f"{table}.parquet", per_batch)
+
+
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raw = file_stream(spark, sf_dir, EVENTS, "events.parquet")
+    raw = table_stream(spark, sf_dir, "events", EVENTS)
     return raw.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
