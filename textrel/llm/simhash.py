@@ -33,7 +33,7 @@ SEED = 42
 BITS = 64
 #: Fingerprints a node of the cut trie holds on average.
 NODE_SIZE = 4096
-#: 64-bit words of a wide fingerprint, and wide fingerprints a node of the cut trie holds on average.
+#: 64-bit words of a wide fingerprint, and wide fingerprints that a part of a cut holds at most, on average.
 WIDE_WORDS, WIDE_NODE = 8, 1 << 18
 #: Nodes and shingles of a task that verifies small chains, on average, and of a block of a large chain, at most or so.
 GROUP, GROUP_SHINGLES, BLOCK, BLOCK_SHINGLES = 256, 1 << 20, 512, 1 << 22
@@ -41,6 +41,8 @@ GROUP, GROUP_SHINGLES, BLOCK, BLOCK_SHINGLES = 256, 1 << 20, 512, 1 << 22
 CHUNK, DIRECT = 1 << 18, 32
 #: Wide fingerprints compared, and shingles turned to wide bits, at once.
 WIDE_CHUNK, WIDE_SHINGLES = 1 << 15, 1 << 12
+#: Bits of a key of a table of wide fingerprints, nodes that are compared without tables, and tasks that cuts make at least.
+WIDE_LEAD, WIDE_FEW, WIDE_TASKS = 16, 512, 12
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _BYTE_BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 _BYTE_AT = np.arange(8, dtype=np.int64) * 256
@@ -78,13 +80,11 @@ def fingerprints(docs: DataFrame, size: int, key: str = "doc_id", text: str = "t
     return docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("binary")).mapInArrow(rows, "key long, fp long")
 
 
-def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int, budget: int, union: LocalUnion, wide: np.ndarray | None = None) -> None:
+def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int, budget: int, union: LocalUnion) -> None:
     """Link all rows within ``budget`` bits in ``union``.
 
     ``rows`` is sorted inside [0, split) and inside [split, n), which are two
-    nodes at ``depth``, or one node if split is 0 or n. With ``wide`` the rows
-    are only ``part`` bits that lead the way, and the budget is that of the
-    wide fingerprints (a matrix of words) of pairs within ``share``.
+    nodes at ``depth``, or one node if split is 0 or n.
     """
     n, one = len(rows), np.uint64(1)
     ones = {}
@@ -112,15 +112,8 @@ def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int,
         at = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
         t = np.repeat(tall, size)
         i, j = np.repeat(al, size) + at // t, np.repeat(bl, size) + at % t
-        near = (np.bitwise_count(rows[i] ^ rows[j]) <= (budget if wide is None else share)) & (i != j)
-        i, j = i[near], j[near]
-        if wide is not None:
-            apart = union.label[i] != union.label[j]
-            i, j = i[apart], j[apart]
-            near = [np.bitwise_count(wide[i[at : at + WIDE_CHUNK]] ^ wide[j[at : at + WIDE_CHUNK]]).sum(axis=1) <= budget for at in range(0, len(i), WIDE_CHUNK)]
-            near = np.concatenate(near) if near else apart[:0]
-            i, j = i[near], j[near]
-        union.link(i, j)
+        near = (np.bitwise_count(rows[i] ^ rows[j]) <= budget) & (i != j)
+        union.link(i[near], j[near])
 
     first = np.array([0]), np.array([split or n]), np.array([split if 0 < split < n else 0]), np.array([n]), np.array([0])
     if 0 < split < n and depth:
@@ -129,7 +122,7 @@ def trie_pairs(rows: np.ndarray, split: int, depth: int, part: int, share: int,
     while stack:
         d, (al, ah, bl, bh, used) = stack.pop()
         live = ~union.joined(al, ah, bl, bh)
-        small = live & ((ah - al) * (bh - bl) <= DIRECT) if d < (BITS if wide is None else part) else live
+        small = live & ((ah - al) * (bh - bl) <= DIRECT) if d < BITS else live
         if small.any():
             compare(al[small], ah[small], bl[small], bh[small])
         live &= ~small
@@ -166,31 +159,29 @@ def near_edges(nodes: DataFrame, budget: int, count: int, lead_errors: int = 1,
 
 
 def _trie_tasks(led: DataFrame, width: list[int], share: int, budget: int, count: int, node_size: int) -> DataFrame:
-    """Join each part's trie with itself: ``led`` is (id, part, fp[, wide]) with the part's bits leading fp."""
+    """Join each part's trie with itself: ``led`` is (id, part, fp) with the part's bits leading fp."""
     depth = min(min(width) - 1, max(0, (max(count, 1) // node_size).bit_length()))
     masks = [m for m in range(1 << depth) if m.bit_count() <= share]
-    more = [c for c in led.columns if c == "wide"]
     node = F.shiftrightunsigned("fp", BITS - depth) if depth else F.lit(0).cast("long")
-    tasks = led.withColumn("own", node).select("id", "fp", "part", "own", *more, F.explode(F.transform(F.array(*[F.lit(m).cast("long") for m in masks]), lambda m: F.col("own").bitwiseXOR(m))).alias("other"))
-    tasks = tasks.select("id", "fp", "part", *more, F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"))
+    tasks = led.withColumn("own", node).select("id", "fp", "part", "own", F.explode(F.transform(F.array(*[F.lit(m).cast("long") for m in masks]), lambda m: F.col("own").bitwiseXOR(m))).alias("other"))
+    tasks = tasks.select("id", "fp", "part", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"))
 
     def edges(key, table):
         part, ids = key[0].as_py(), table.column("id").to_numpy()
         rows = table.column("fp").to_numpy().view(np.uint64)
         order = np.argsort(rows, kind="stable")
-        wide = np.frombuffer(b"".join(table.column("wide").to_pylist()), np.uint64).reshape(len(ids), -1)[order] if more else None
         ids, rows = ids[order], rows[order]
         low, high = key[1].as_py(), key[2].as_py()
         split = int(np.searchsorted(rows, np.uint64(high << BITS - depth))) if low != high else 0
         union = LocalUnion(len(rows))
         if low == high or 0 < split < len(rows):
-            trie_pairs(rows, split, depth, width[part], share, budget, union, wide)
+            trie_pairs(rows, split, depth, width[part], share, budget, union)
         least = np.full(len(ids), np.iinfo(np.int64).max)
         np.minimum.at(least, union.label, ids)  # tasks that find the same group then agree on its centre
         ends = least[union.label]
         found = pa.table({"a": ids[ids != ends], "b": ends[ids != ends]})
         if len(ids) > NODE_SIZE:
-            del rows, wide, order, union, least, table
+            del rows, order, union, least, table
             release()
         return found
 
@@ -255,23 +246,112 @@ def link_bags(bags: list[np.ndarray], split: int, similarity: float) -> np.ndarr
     return union.label
 
 
-def wide_shape(count: int, similarity: float, miss: float, words: int = WIDE_WORDS) -> tuple[int, int, int, int]:
-    """Return the bits of a pair's budget, and the leading bits, their errors and the number of tables for so many nodes.
+def wide_cuts(count: int, similarity: float, miss: float, node_size: int = WIDE_NODE, words: int = WIDE_WORDS) -> tuple[int, int, int, int]:
+    """Return the bits of a pair's budget, the bits of a cut, the number of cuts, and the tables of each for so many nodes.
 
     A bit differs with the angle's share of a half turn; the budget lies 3.3
-    deviations above that. A table finds a pair if at most so many of its
-    leading bits differ that it finds a third of the pairs at ``similarity``;
-    the tables together miss such a pair with probability ``miss``, and one
-    above it more rarely.
+    deviations above that. A cut deals the nodes by some of their bits, so that
+    a part has ``node_size`` at most or so; in a part, a table brings those
+    together that agree in ``WIDE_LEAD`` bits. Over the bits in which pairs at
+    ``similarity`` differ, up to the budget, all cuts miss one with probability
+    ``miss`` at most, and one above it more rarely. Of such choices the one with
+    the least work is taken, a row sent being worth some 32 tables.
     """
-    lead = min(40, max(12, (max(count, 1) - 1).bit_length() + 2))
-    p = math.acos(similarity) / math.pi
-    budget = math.ceil(64 * words * p + 3.3 * math.sqrt(64 * words * p * (1 - p)))
-    found, share = (1 - p) ** lead, 0
-    while found < 1 / 3:
-        share += 1
-        found += math.comb(lead, share) * p**share * (1 - p) ** (lead - share)
-    return budget, lead, share, math.ceil(math.log(miss) / math.log(1 - found))
+    bits, p = 64 * words, math.acos(similarity) / math.pi
+    budget = math.ceil(bits * p + 3.3 * math.sqrt(bits * p * (1 - p)))
+    differ = np.arange(min(budget, bits) + 1)
+    chance = np.array([math.exp(math.lgamma(bits + 1) - math.lgamma(d + 1) - math.lgamma(bits - d + 1) + d * math.log(p) + (bits - d) * math.log1p(-p)) for d in differ.tolist()])
+    agree = lambda n: np.prod([np.maximum(bits - differ - k, 0) / (bits - k) for k in range(n)], axis=0)
+    depth, found = (max(1, count) // max(1, node_size)).bit_length(), []
+    for tables in (bits // WIDE_LEAD * k for k in (1, 2, 4, 8)):
+        lost, cuts = 1 - agree(depth) * (1 - (1 - agree(WIDE_LEAD)) ** tables), 1
+        while (chance * lost**cuts).sum() > miss * chance.sum() or cuts << depth < WIDE_TASKS:
+            cuts += 1
+        found.append((cuts * (tables + 32), cuts, tables))
+    return budget, depth, *min(found)[1:]
+
+
+def wide_shape(count: int, similarity: float, miss: float, words: int = WIDE_WORDS) -> tuple[int, int, int, int]:
+    """Return the bits of a pair's budget, and the bits in which a pair must agree, their errors (none) and the number of tables over all cuts."""
+    budget, depth, cuts, tables = wide_cuts(count, similarity, miss, words=words)
+    return budget, depth + WIDE_LEAD, 0, cuts * tables
+
+
+def table_pairs(keys: np.ndarray, wide: np.ndarray, budget: int, union: LocalUnion) -> None:
+    """Link the rows of one key within ``budget`` bits of ``wide`` in ``union``; those of one component are not compared again."""
+    order = np.argsort(union.label, kind="stable")
+    order = order[np.argsort(keys[order], kind="stable")]
+    key, label = keys[order], union.label[order]
+    new = np.diff(key) != 0
+
+    def ends(at):
+        at = np.concatenate((np.flatnonzero(at) + 1, [len(key)]))
+        return np.repeat(at, np.diff(at, prepend=0))
+
+    first, end = ends(new | (np.diff(label) != 0)), ends(new)  # partners: the rows of the key after those of the row's component
+    rows = np.flatnonzero(first < end)
+    read = np.cumsum(end[rows] - first[rows])
+    at = 0
+    while at < len(rows):
+        stop = max(at + 1, int(np.searchsorted(read, (read[at - 1] if at else 0) + WIDE_CHUNK, "right")))
+        some, at = rows[at:stop], stop
+        size = end[some] - first[some]
+        other = np.arange(int(size.sum())) + np.repeat(first[some] - (np.cumsum(size) - size), size)
+        i, j = order[np.repeat(some, size)], order[other]
+        apart = union.label[i] != union.label[j]
+        i, j = i[apart], j[apart]
+        for k in range(0, len(i), WIDE_CHUNK):
+            a, b = i[k : k + WIDE_CHUNK], j[k : k + WIDE_CHUNK]
+            near = np.bitwise_count(np.take(wide, a, axis=0) ^ np.take(wide, b, axis=0)).sum(axis=1, dtype=np.int64) <= budget
+            union.link(a[near], b[near])
+
+
+def wide_pairs(wide: np.ndarray, part: int, tables: int, budget: int, union: LocalUnion) -> None:
+    """Link the rows of a part of a cut in ``union``: all of a few, else those that meet in one of ``tables``."""
+    if len(wide) <= WIDE_FEW:
+        return table_pairs(np.zeros(len(wide), np.uint16), wide, budget, union)
+    bits = 64 * wide.shape[1]
+    for turn in range(tables * WIDE_LEAD // bits):  # an order of the bits gives tables of different bits
+        order, keys = np.random.default_rng([SEED, part, turn]).permutation(bits), np.zeros((bits // WIDE_LEAD, len(wide)), np.uint16)
+        for k in range(0, len(wide), WIDE_SHINGLES):
+            mixed = np.take(np.unpackbits(wide[k : k + WIDE_SHINGLES].view(np.uint8), axis=1), order, axis=1)
+            keys[:, k : k + WIDE_SHINGLES] = np.packbits(mixed, axis=1).view(np.uint16).T
+        for one in keys:
+            if not union.label.any():  # all are in one component
+                return None
+            table_pairs(one, wide, budget, union)
+    return None
+
+
+def _wide_edges(nodes: DataFrame, depth: int, cuts: int, tables: int, budget: int) -> DataFrame:
+    """Return edges (a, b) between ids of ``nodes`` (id, fp) that meet within ``budget``; a task takes a part of a cut."""
+    bits = 64 * WIDE_WORDS
+    chosen = [np.random.default_rng([SEED, t]).permutation(bits)[:depth] for t in range(cuts)]
+    weights = 1 << np.arange(depth, dtype=np.int64)
+
+    def dealt(batches):
+        for batch in batches:
+            found = np.unpackbits(np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint8).reshape(len(batch), -1), axis=1, bitorder="little")
+            for t, at in enumerate(chosen):
+                part = pa.array(found[:, at].astype(np.int64) @ weights)
+                yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(np.full(len(batch), t, np.int32)), part, batch.column(0)], ["id", "cut", "part", "wide"])
+        release()
+
+    def edges(key, table):
+        ids = table.column("id").to_numpy()
+        wide = np.frombuffer(b"".join(table.column("wide").to_pylist()), np.uint64).reshape(len(ids), -1)
+        union = LocalUnion(len(ids))
+        wide_pairs(wide, key[0].as_py(), tables, budget, union)
+        least = np.full(len(ids), np.iinfo(np.int64).max)
+        np.minimum.at(least, union.label, ids)  # tasks that find the same group then agree on its centre
+        to = least[union.label]
+        found = pa.table({"a": ids[ids != to], "b": to[ids != to]})
+        del wide, union, least, table
+        release()
+        return found
+
+    led = nodes.select("fp", "id").mapInArrow(dealt, "id long, cut int, part long, wide binary")
+    return led.groupBy("cut", "part").applyInArrow(edges, "a long, b long")
 
 
 def wide_near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, miss: float = 1e-3, key: str = "doc_id", text: str = "text", node_size: int = WIDE_NODE, block: int = BLOCK) -> DataFrame:
@@ -279,9 +359,9 @@ def wide_near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8
 
     The similarity is the cosine between counts of word shingles, which is what
     the bits of a SimHash estimate; a cosine of 0.8 is a Jaccard similarity of
-    two thirds between sets of equal size. Several tries, each over its own
-    choice of leading bits of a 512-bit fingerprint, find candidates; chains of
-    these are only groups of candidates, within which the counts themselves are
+    two thirds between sets of equal size. Cuts by a few bits of a 512-bit
+    fingerprint, and tables by 16 bits within their parts, find candidates (see
+    ``wide_cuts``); chains of these are only groups of candidates, within which the counts themselves are
     compared, so that no chain passes through a pair below ``similarity``.
 
     A document is told by its key and two hashes of its text, so a key may be
@@ -308,22 +388,8 @@ def wide_near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8
     nodes = prints.groupBy("fp", "same").agg(first, F.max("n").alias("n")).withColumn("id", F.monotonically_increasing_id())
     nodes = scratch.table(nodes, "nodes")
     count = nodes.count()
-    budget, lead, share, tables = wide_shape(count, similarity, miss)
-    chosen = [np.random.default_rng([SEED, t]).permutation(64 * WIDE_WORDS)[:lead] for t in range(tables)]
-
-    def leading(batches):
-        for batch in batches:
-            bits = np.unpackbits(np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint8).reshape(len(batch), -1), axis=1, bitorder="little")
-            for t, at in enumerate(chosen):
-                lifted = np.zeros((len(batch), 8), np.uint8)
-                packed = np.packbits(bits[:, at], axis=1)
-                lifted[:, : packed.shape[1]] = packed
-                fp = lifted.view(">u8").ravel().astype(np.uint64).view(np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(np.full(len(batch), t, np.int32)), pa.array(fp), batch.column(0)], ["id", "part", "fp", "wide"])
-        release()
-
-    led = nodes.select("fp", "id").mapInArrow(leading, "id long, part int, fp long, wide binary")
-    chains = connected_components(_trie_tasks(led, [lead] * tables, share, budget, count, node_size), scratch)
+    budget, depth, cuts, tables = wide_cuts(count, similarity, miss, node_size)
+    chains = connected_components(_wide_edges(nodes, depth, cuts, tables, budget), scratch)
     roots = connected_components(_verified(texts, nodes, chains, size, similarity, block, scratch), scratch, "verified")
     grouped = nodes.join(roots, nodes["id"] == roots["node"], "left").select("fp", "same", "first", F.coalesce("root", "id").alias("root"))
     least = grouped.groupBy("root").agg(F.min("first").alias("least"))
@@ -397,8 +463,14 @@ def one_of_each(docs: DataFrame, found: DataFrame, key: str = "doc_id", text: st
     """Keep the documents that ``found`` (key, h1, h2, kept) keeps, of rows equal in key and text one.
 
     Of equal rows the least by all columns stays. A document is never dropped
-    for another text that has its key.
+    for another text that has its key. Groups of keys alone, (key, component),
+    keep their least key; a key is then one document, and null keys all stay.
     """
+    if "kept" not in found.columns:
+        found = Scratch(docs.sparkSession, "simhash-kept").table(found.select(F.col(key).alias("k"), "component"), "found")
+        kept = docs.join(bounded(found.where("k <> component").select("k").distinct()), docs[key] == F.col("k"), "left_anti")
+        least = kept.where(F.col(key).isNotNull()).groupBy(F.col(key).alias("k")).agg(F.min(F.struct(*docs.columns)).alias("row"))
+        return least.select("row.*").unionByName(kept.where(F.col(key).isNull()))
     found = Scratch(docs.sparkSession, "simhash-kept").table(found.select(F.col(key).alias("k"), "h1", "h2", "kept"), "found")
     marked = docs.select("*", *[h.alias(f"__{n}") for n, h in zip(("h1", "h2"), text_marks(F.col(text).cast("binary")))])
 
